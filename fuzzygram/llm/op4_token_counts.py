@@ -23,7 +23,9 @@ from .common import table
 
 SPACE = "▁"
 #: Cached words of a worker process; beyond that the cache starts anew (bounded memory, same results).
-WORD_CACHE = 400_000
+WORD_CACHE = 1_000_000
+#: Kept states of word prefixes in a worker process, bounded in the same way.
+PREFIX_CACHE = 800_000
 
 
 class PrefixCounter:
@@ -44,6 +46,7 @@ class PrefixCounter:
             raise ValueError("the vocabulary joins characters across a word start; words can't be counted apart")
         self._words: dict[str, int] = {}
         self._pairs: dict[tuple[str, str], bool] = {}
+        self._prefixes: dict[str, tuple[int, str]] = {"": (0, "")}
         # A new word starts at a space mark that follows another character.
         self._cut = re.compile(f"{SPACE}+[^{SPACE}]*|[^{SPACE}]+")
 
@@ -66,27 +69,44 @@ class PrefixCounter:
         if known is None:
             if len(self._pairs) > 1_000_000:
                 self._pairs.clear()
-            known = self._pairs[left, right] = self.merge(left + right) == [left, right]
+            known = self._pairs[left, right] = left + right not in self.score and self.merge(left + right) == [left, right]
         return known
 
-    def prefix_counts(self, word: str) -> list[int]:
-        """Tokens of every prefix of a word, the empty one first."""
-        counts, last, score = [0], [""], self.score
-        for end in range(1, len(word) + 1):
+    def _state(self, word: str) -> tuple[int, str]:
+        """Count and last token of one word's encoding; the states of its prefixes are kept, so words that begin alike share them."""
+        states = self._prefixes
+        known = states.get(word)
+        if known is not None:
+            return known
+        if len(states) >= PREFIX_CACHE:
+            states.clear()
+            states[""] = (0, "")
+        score, longest, pairs = self.score, self.longest, self._pairs
+        done = len(word) - 1
+        while word[:done] not in states:
+            done -= 1
+        for end in range(done + 1, len(word) + 1):
             char = word[end - 1]
             if char not in score:  # written as its UTF-8 bytes, and nothing merges with it
-                counts.append(counts[-1] + len(char.encode("utf-8", "surrogatepass")))
-                last.append(char)
+                states[word[:end]] = (states[word[: end - 1]][0] + len(char.encode("utf-8", "surrogatepass")), char)
                 continue
-            for start in range(max(0, end - self.longest), end):
+            for start in range(end - longest if end > longest else 0, end):
                 token = word[start:end]
-                if token in score and (not start or self._may_follow(last[start], token)):
-                    counts.append(counts[start] + 1)
-                    last.append(token)
+                if token in score:
+                    count, last = states[word[:start]]
+                    if start:
+                        fits = pairs.get((last, token))
+                        if not (self._may_follow(last, token) if fits is None else fits):
+                            continue
+                    states[word[:end]] = (count + 1, token)
                     break
             else:
                 raise AssertionError(f"no encoding of {word[:end]!r}")
-        return counts
+        return states[word]
+
+    def prefix_counts(self, word: str) -> list[int]:
+        """Tokens of every prefix of a word, the empty one first."""
+        return [self._state(word[:end])[0] for end in range(len(word) + 1)]
 
     def words(self, text: str) -> list[str]:
         """The pieces whose encodings are independent, the leading space that the library adds included."""
@@ -102,7 +122,7 @@ class PrefixCounter:
         for word in (self.words(text) if mark else text.split(" ")):
             n = cache.get(word)
             if n is None:
-                n = -1 if not word and not mark else self.prefix_counts(word if mark else SPACE + word)[-1]
+                n = -1 if not word and not mark else self._state(word if mark else SPACE + word)[0]
                 if len(cache) >= WORD_CACHE:
                     cache.clear()
                 cache[word] = n
