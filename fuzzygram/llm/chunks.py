@@ -1,23 +1,69 @@
 """Cutting text where a byte-level BPE with the usual split pattern cuts it anyway.
 
 A single space between two characters that are not white space always starts a new pre-token, so the pieces between such spaces
-encode independently, and equal pieces (words) encode equally. Encoders keep the encodings of frequent pieces in memory.
+encode independently, and equal pieces encode equally. Encoders keep the encodings of pieces in memory, by the text after the space.
 """
 
 from __future__ import annotations
 
+import re
+from collections.abc import Callable
 
-def safe_pieces(text: str) -> list[str]:
-    """Pieces of ``text`` whose encodings, joined, are the encoding of the text; joined they are the text itself."""
+_BESIDE_WHITE = re.compile(r" \s|\s ").search
+
+
+def safe_pieces(text: str) -> tuple[str, list[str]]:
+    """(head, rest): the text is the head followed by each of the rest with a space before it, and they encode independently."""
     raw = text.split(" ")
-    if len(raw) == 1:
-        return [text] if text else []
+    if len(raw) == 1 or not _BESIDE_WHITE(text):
+        return raw[0], raw[1:]
     out = [raw[0]]
     open_end = not raw[0] or raw[0][-1].isspace()
     for piece in raw[1:]:
         if not piece or open_end or piece[0].isspace():
             out[-1] += " " + piece
         else:
-            out.append(" " + piece)
+            out.append(piece)
         open_end = not piece or piece[-1].isspace()
-    return out if out[0] else out[1:]
+    return out[0], out[1:]
+
+
+class PieceEncoder:
+    """Whole-text encoding by pieces, as ids packed into bytes.
+
+    ``encode_many`` maps pieces to such bytes; about ``limit`` pieces are kept. When there are more, the pieces of the next
+    few calls are marked, and then all others go.
+    """
+
+    MARKING = 8
+
+    def __init__(self, encode_many: Callable[[list[str]], list[bytes]], limit: int):
+        self._encode_many, self._limit = encode_many, limit
+        self._kept: dict[str, bytes] = {}
+        self._marked: set[str] = set()
+        self._calls = 0
+
+    def _tidy(self, cut: list[tuple[str, list[str]]]) -> None:
+        if self._calls < self.MARKING:
+            self._marked.update(*(rest for _, rest in cut))
+            self._calls += 1
+        else:
+            self._kept = {p: self._kept[p] for p in self._marked if p in self._kept} if len(self._marked) < self._limit else {}
+            self._marked, self._calls = set(), 0
+
+    def encode(self, texts: list[str]) -> list[bytes]:
+        """Ids of whole texts."""
+        cut = [safe_pieces(t) for t in texts]
+        if len(self._kept) > self._limit:
+            self._tidy(cut)
+        get = self._kept.get
+        known = [list(map(get, rest)) for _, rest in cut]
+        new = list({p for (_, rest), own in zip(cut, known, strict=True) if None in own for p, ids in zip(rest, own, strict=True) if ids is None})
+        found = self._encode_many([*(" " + p for p in new), *(head for head, _ in cut)])
+        self._kept.update(zip(new, found, strict=False))
+        out = []
+        for head, (_, rest), own in zip(found[len(new) :], cut, known, strict=True):
+            if None in own:
+                own = [get(p) if ids is None else ids for p, ids in zip(rest, own, strict=True)]
+            out.append(head + b"".join(own))
+        return out

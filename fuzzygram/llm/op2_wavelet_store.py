@@ -13,6 +13,7 @@ contents' ids; repeated rows are stored repeatedly; an empty table gives no shar
 
 from __future__ import annotations
 
+import json
 import os
 import struct
 import zlib
@@ -24,7 +25,7 @@ import zstandard
 from pyspark.sql import DataFrame, SparkSession, Window
 from pyspark.sql import functions as F
 
-from .chunks import safe_pieces
+from .chunks import PieceEncoder
 from .common import fresh_path, shard_of, shard_starts, table
 
 #: Bytes of text that a shard is cut at.
@@ -46,11 +47,13 @@ class WaveletMatrix:
         parts = [pack(np.array([d or 0 for d in doc_ids], np.int64).tobytes()), pack(np.array([d is None for d in doc_ids], np.uint8).tobytes()), pack(np.array(lengths, np.int64).tobytes())]
         row = ids
         for digit in range(levels - 1, -1, -1):
-            bits = (row >> digit).astype(np.uint8) & 1
-            packed = np.packbits(bits, bitorder="little")
-            blocks = np.add.reduceat(bits, np.arange(0, len(bits), BLOCK), dtype=np.uint32) if len(bits) else np.zeros(0, np.uint32)
-            ones = bits.view(bool)
-            row = np.concatenate([row[~ones], row[ones]])
+            ones = (row & row.dtype.type(1 << digit)).astype(bool)
+            packed = np.packbits(ones, bitorder="little")
+            whole = np.zeros(-(-len(row) // BLOCK) * (BLOCK // 64), np.uint64)
+            whole.view(np.uint8)[: len(packed)] = packed
+            blocks = np.bitwise_count(whole).reshape(-1, BLOCK // 64).sum(axis=1, dtype=np.uint32)
+            if digit:
+                row = np.concatenate([row[~ones], row[ones]])
             parts += [pack(packed.tobytes()), pack(blocks.tobytes())]
         head = cls.MAGIC + struct.pack("<QII", len(ids), len(doc_ids), levels) + struct.pack(f"<{len(parts)}Q", *map(len, parts))
         return head + b"".join(parts)
@@ -174,28 +177,40 @@ class LibraryEncoder:
         self._own.no_padding()
         wide = self._own.get_vocab_size() > 1 << 16
         self.kind = np.uint32 if wide else np.uint16
-        self._cache: dict[str, list[int]] = {}
-
-    def encode(self, texts: list[str]) -> list[np.ndarray]:
-        """Ids of whole texts, without added special tokens."""
-        cut = [safe_pieces(t) for t in texts]
-        new = {p for pieces in cut for p in pieces if p not in self._cache}
-        if len(self._cache) + len(new) > PIECE_CACHE:
-            self._cache.clear()
-            new = {p for pieces in cut for p in pieces}
-        ordered = list(new)
-        for k in range(0, len(ordered), 4096):
-            part = ordered[k : k + 4096]
-            for p, e in zip(part, self._own.encode_batch_fast(part, add_special_tokens=False), strict=True):
-                self._cache[p] = e.ids
-        out = []
-        for pieces in cut:
-            ids: list[int] = []
-            for own in map(self._cache.__getitem__, pieces):
-                ids += own
-            out.append(np.array(ids, self.kind))
+        spec = json.loads(self._own.to_str())
+        # Bytes of the text that each id stands for, where the file says that ids cover the text byte by byte.
+        plain = spec.get("normalizer") is None and (spec.get("pre_tokenizer") or {}).get("type") == "ByteLevel" and not spec["pre_tokenizer"].get("add_prefix_space")
+        self._bytes = None
+        if plain and not spec["model"].get("unk_token"):
+            self._bytes = np.zeros(self._own.get_vocab_size(), np.int64)
+            for token, i in self._own.get_vocab().items():
+                self._bytes[i] = len(token)
+            for a in spec["added_tokens"]:
+                self._bytes[a["id"]] = len(a["content"].encode())
+                plain = plain and not (a["lstrip"] or a["rstrip"] or a["single_word"] or a["normalized"])
+            self._bytes = self._bytes if plain else None
+        self._pieces = PieceEncoder(self._many, PIECE_CACHE)
+
+    def _many(self, pieces: list[str]) -> list[bytes]:
+        """Pieces through the library, thousands in one call where that encodes them alike: those from a space before a character to a character."""
+        joint = [k for k, p in enumerate(pieces) if self._bytes is not None and len(p) > 1 and p[0] == " " and not p[1].isspace() and not p[-1].isspace()]
+        out: list[bytes] = [b""] * len(pieces)
+        if joint:
+            ids = np.array(self._own.encode_batch_fast(["".join([pieces[k] for k in joint])], add_special_tokens=False)[0].ids, np.int64)
+            ends = np.searchsorted(np.cumsum(self._bytes[ids]), np.cumsum([len(pieces[k].encode()) for k in joint])) + 1
+            data, width = ids.astype(self.kind).tobytes(), self.kind().itemsize
+            for k, a, b in zip(joint, [0, *ends.tolist()], ends.tolist(), strict=False):
+                out[k] = data[a * width : b * width]
+        own = set(joint)
+        rest = [k for k in range(len(pieces)) if k not in own]
+        for k, e in zip(rest, self._own.encode_batch_fast([pieces[k] for k in rest], add_special_tokens=False), strict=True):
+            out[k] = np.array(e.ids, self.kind).tobytes()
         return out
 
+    def encode(self, texts: list[str]) -> list[bytes]:
+        """Ids of whole texts, without added special tokens, as ``kind``."""
+        return self._pieces.encode(texts)
+
 
 _ENCODERS: dict[str, LibraryEncoder] = {}
 
@@ -219,7 +234,8 @@ def write_shards(docs: DataFrame, tokenizer_path: str, out_path: str, end_id: in
             for k in range(0, batch.num_rows, 256):
                 part = batch.slice(k, 256)
                 keys = part.column("id").to_pylist()
-                ids = [np.append(x, x.dtype.type(end_id)).tobytes() for x in own.encode([t or "" for t in part.column("text").to_pylist()])]
+                end = own.kind(end_id).tobytes()
+                ids = [x + end for x in own.encode([t or "" for t in part.column("text").to_pylist()])]
                 yield pa.RecordBatch.from_arrays([pa.array([shard_of(shared.value, d) for d in keys], pa.int32()), part.column("id"), pa.array(ids, pa.binary())], names=["shard", "id", "ids"])
 
     def build(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:

@@ -17,6 +17,7 @@ import mmap
 import re
 import struct
 import tempfile
+from array import array
 from collections.abc import Iterable, Iterator
 
 import numpy as np
@@ -24,8 +25,8 @@ import pyarrow as pa
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
-from .chunks import safe_pieces
-from .common import table
+from .chunks import PieceEncoder
+from .common import stage_table, table
 
 #: Words in the compiled lexicon, and cached pieces in a worker process (either bounds memory only; results don't depend on them).
 LEXICON_WORDS = 40_000
@@ -145,17 +146,38 @@ class ByteBpe:
         self._vocab: dict[str, int] = model["vocab"]
         pairs = (m if isinstance(m, list) else m.split(" ") for m in model["merges"])
         self._rank = {(a, b): k for k, (a, b) in enumerate(pairs)}
+        self._none = len(self._rank)
         self.bytes_of = {i: bytes(map(back.__getitem__, t)) for t, i in self._vocab.items()}
         self._added = {a["content"]: a["id"] for a in spec["added_tokens"]}
         self.bytes_of.update((i, t.encode()) for t, i in self._added.items())
         self._added_cut = re.compile("(" + "|".join(map(re.escape, sorted(self._added, key=len, reverse=True))) + ")") if self._added else None
         self._words = regex.compile(SPLIT).findall
         self._lexicon = Transducer(lexicon) if lexicon else None
-        self._pieces: dict[str, list[int]] = {}
+        self._seen: dict[str, list[int]] = {}
+        self._pieces = PieceEncoder(lambda pieces: [array("I", self._piece(p)).tobytes() for p in pieces], PIECE_CACHE)
 
     def merge(self, word: str) -> list[int]:
         """Ids of one pre-token by merging the best-ranked pair, leftmost first, until none is left."""
-        parts: list = [self._alphabet[b] for b in word.encode()]
+        parts = [self._alphabet[b] for b in word.encode()]
+        if len(parts) > 64:
+            return self._merge_long(parts)
+        get, none = self._rank.get, self._none
+        ranks = [get(pair, none) for pair in zip(parts, parts[1:], strict=False)]
+        while ranks:
+            best = min(ranks)
+            if best == none:
+                break
+            i = ranks.index(best)
+            parts[i] += parts[i + 1]
+            del parts[i + 1], ranks[i]
+            if i:
+                ranks[i - 1] = get((parts[i - 1], parts[i]), none)
+            if i < len(ranks):
+                ranks[i] = get((parts[i], parts[i + 1]), none)
+        return [self._vocab[p] for p in parts]
+
+    def _merge_long(self, parts: list) -> list[int]:
+        """The same by a heap of pairs, in n log n."""
         after, before = [*range(1, len(parts)), -1], [*range(-1, len(parts) - 1)]
         rank = self._rank
         heap = [(r, i, parts[i] + parts[i + 1]) for i in range(len(parts) - 1) if (r := rank.get((parts[i], parts[i + 1]))) is not None]
@@ -176,31 +198,31 @@ class ByteBpe:
 
     def _word(self, word: str) -> list[int]:
         found = self._lexicon.ids(word.encode()) if self._lexicon else None
-        return self.merge(word) if found is None else found
+        found = self.merge(word) if found is None else found
+        if len(word) < 64:
+            if len(self._seen) >= PIECE_CACHE:
+                self._seen.clear()
+            self._seen[word] = found
+        return found
 
     def _piece(self, piece: str) -> list[int]:
         out: list[int] = []
+        seen = self._seen.get
         for k, part in enumerate(self._added_cut.split(piece) if self._added_cut else [piece]):
             if k % 2:
                 out.append(self._added[part])
             else:
                 for word in self._words(part):
-                    out += self._word(word)
+                    out += seen(word) or self._word(word)
         return out
 
+    def encode_many(self, texts: list[str]) -> list[list[int]]:
+        """Ids of whole texts."""
+        return [memoryview(x).cast("I").tolist() for x in self._pieces.encode(texts)]
+
     def encode(self, text: str) -> list[int]:
         """Ids of a whole text."""
-        cache, out = self._pieces, []
-        for piece in safe_pieces(text):
-            ids = cache.get(piece)
-            if ids is None:
-                ids = self._piece(piece)
-                if len(piece) < 64:
-                    if len(cache) >= PIECE_CACHE:
-                        cache.clear()
-                    cache[piece] = ids
-            out += ids
-        return out
+        return self.encode_many([text])[0]
 
     def decode(self, ids: Iterable[int]) -> str:
         """Text of ids, added tokens included."""
@@ -208,10 +230,21 @@ class ByteBpe:
 
 
 def frequent_words(docs: DataFrame, top: int = LEXICON_WORDS, text_col: str = "text") -> list[str]:
-    """The most frequent letter runs (with the space before them), counted over every whole text; ties by the word itself."""
+    """The most frequent letter runs (with the space before them), at most ``top``, counted over every whole text.
+
+    Words that occur once are not frequent. A histogram of counts (eight steps a doubling) tells how rare a word may be, so the
+    driver receives no more words than it keeps.
+    """
     words = docs.select(F.explode(F.regexp_extract_all(F.col(text_col), F.lit(r" ?\p{L}+"), F.lit(0))).alias("word"))
-    counted = words.groupBy("word").agg(F.count("*").alias("n"))
-    return [r.word for r in counted.where(F.length("word") <= 48).orderBy(F.desc("n"), "word").limit(top).collect()]
+    counted = words.groupBy("word").agg(F.count("*").alias("n")).where("n > 1 and length(word) <= 48")
+    kept = stage_table(docs.sparkSession, counted.select("word", F.floor(8 * F.log2("n")).cast("int").alias("step")), "words")
+    least, held = 1 << 20, 0
+    for row in sorted(kept.groupBy("step").count().collect(), reverse=True):  # a few hundred steps at most
+        held += row["count"]
+        if held > top:
+            break
+        least = row.step
+    return sorted(r.word for r in kept.where(F.col("step") >= least).select("word").collect())
 
 
 def build_lexicon(docs: DataFrame, path: str, top: int = LEXICON_WORDS, text_col: str = "text") -> bytes:
@@ -239,7 +272,7 @@ def encode_documents(docs: DataFrame, path: str, lexicon: bytes, id_col: str = "
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         own = codec(path, shared)
         for batch in batches:
-            yield pa.RecordBatch.from_arrays([batch.column("id"), pa.array([own.encode(t or "") for t in batch.column("text").to_pylist()], pa.list_(pa.int32()))], names=[id_col, "ids"])
+            yield pa.RecordBatch.from_arrays([batch.column("id"), pa.array(own.encode_many([t or "" for t in batch.column("text").to_pylist()]), pa.list_(pa.int32()))], names=[id_col, "ids"])
 
     kind = docs.schema[id_col].dataType.simpleString()
     return docs.select(F.col(id_col).alias("id"), F.col(text_col).alias("text")).mapInArrow(run, f"`{id_col}` {kind}, ids array<int>")
@@ -255,11 +288,11 @@ def codec_digests(docs: DataFrame, path: str, lexicon: bytes, id_col: str = "doc
         sha = lambda x: hashlib.sha256(x).hexdigest()
         for batch in batches:
             n, ids_sha, text_sha = [], [], []
-            for text in batch.column("text").to_pylist():
-                ids = own.encode(text or "")
-                n.append(len(ids))
-                ids_sha.append(sha(",".join(map(decimal, ids)).encode()))
-                text_sha.append(sha(own.decode(ids).encode()))
+            for k in range(0, batch.num_rows, 64):
+                for ids in own.encode_many([t or "" for t in batch.column("text").slice(k, 64).to_pylist()]):
+                    n.append(len(ids))
+                    ids_sha.append(sha(",".join(map(decimal, ids)).encode()))
+                    text_sha.append(sha(own.decode(ids).encode()))
             yield pa.RecordBatch.from_arrays([batch.column(k) for k in ("id", *(f"keep{i}" for i in range(len(keep))))] + [pa.array(n, pa.int64()), pa.array(ids_sha), pa.array(text_sha)], names=[id_col, *keep, "n_tokens", "ids_sha256", "decoded_sha256"])
 
     fields = [f"`{c}` {docs.schema[c].dataType.simpleString()}" for c in (id_col, *keep)]

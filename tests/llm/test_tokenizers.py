@@ -31,7 +31,7 @@ def library_ids(library, text):
 
 
 def test_pieces_join_to_the_text(odd_texts):
-    assert all("".join(safe_pieces(t)) == t for t in odd_texts)
+    assert all(" ".join([safe_pieces(t)[0], *safe_pieces(t)[1]]) == t for t in odd_texts)
 
 
 def test_counts_at_every_prefix_equal_the_library(odd_texts):
@@ -67,6 +67,14 @@ def test_transducer_accepts_exactly_its_words():
     assert empty.ids(b"a") is None and empty.ids(b"") is None
 
 
+def test_long_words_merge_alike():
+    own = op8.ByteBpe(BPE)
+    rng = random.Random(4)
+    for n in (2, 9, 63, 64):
+        word = "".join(rng.choice("theand") for _ in range(n))
+        assert own.merge(word) == own._merge_long([own._alphabet[b] for b in word.encode()])
+
+
 def test_codec_equals_the_library(spark, odd_docs, odd_texts, no_docs, library):
     lexicon = op8.build_lexicon(odd_docs, BPE, top=50)
     rows = op8.codec_digests(odd_docs, BPE, lexicon).collect()
