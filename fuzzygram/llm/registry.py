@@ -2,11 +2,13 @@
 
 from __future__ import annotations
 
+from .op1_quality import op1_quality
 from .op10_simhash_dedup import op10_simhash_dedup
 from .op2_wavelet_store import op2_wavelet_store
+from .op3_language import op3_language
 from .op4_token_counts import op4_token_counts
 from .op7_piecewise_hash import op7_piecewise_hash
 from .op8_bpe_codec import op8_bpe_codec
 
-QUERIES = {f.__name__: f for f in (op2_wavelet_store, op4_token_counts, op7_piecewise_hash, op8_bpe_codec, op10_simhash_dedup)}
+QUERIES = {f.__name__: f for f in (op1_quality, op2_wavelet_store, op3_language, op4_token_counts, op7_piecewise_hash, op8_bpe_codec, op10_simhash_dedup)}
 ORACLE_SQL: dict[str, str] = {}
