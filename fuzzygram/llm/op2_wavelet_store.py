@@ -30,7 +30,7 @@ from .common import fresh_path, shard_of, shard_starts, table
 
 #: Bytes of text that a shard is cut at.
 SHARD_BYTES = 4 << 20
-PIECE_CACHE = 500_000
+PIECE_CACHE = 900_000
 BLOCK = 512  # bits between two entries of a rank directory
 
 

@@ -18,6 +18,7 @@ import re
 import struct
 import tempfile
 from array import array
+from collections import Counter
 from collections.abc import Iterable, Iterator
 
 import numpy as np
@@ -30,7 +31,7 @@ from .common import stage_table, table
 
 #: Words in the compiled lexicon, and cached pieces in a worker process (either bounds memory only; results don't depend on them).
 LEXICON_WORDS = 40_000
-PIECE_CACHE = 500_000
+PIECE_CACHE, WORD_CACHE = 900_000, 200_000
 
 # Fixed value: the characters that the tokenizers library takes for white space in its split pattern.
 WHITE = r"\t\n\x0b\x0c\r \x85\xa0  -     　"
@@ -159,8 +160,9 @@ class ByteBpe:
     def merge(self, word: str) -> list[int]:
         """Ids of one pre-token by merging the best-ranked pair, leftmost first, until none is left."""
         parts = [self._alphabet[b] for b in word.encode()]
-        if len(parts) > 64:
-            return self._merge_long(parts)
+        return self._merge_long(parts) if len(parts) > 64 else [self._vocab[p] for p in self._merged(parts)]
+
+    def _merged(self, parts: list[str]) -> list[str]:
         get, none = self._rank.get, self._none
         ranks = [get(pair, none) for pair in zip(parts, parts[1:], strict=False)]
         while ranks:
@@ -174,7 +176,7 @@ class ByteBpe:
                 ranks[i - 1] = get((parts[i - 1], parts[i]), none)
             if i < len(ranks):
                 ranks[i] = get((parts[i], parts[i + 1]), none)
-        return [self._vocab[p] for p in parts]
+        return parts
 
     def _merge_long(self, parts: list) -> list[int]:
         """The same by a heap of pairs, in n log n."""
@@ -198,22 +200,32 @@ class ByteBpe:
 
     def _word(self, word: str) -> list[int]:
         found = self._lexicon.ids(word.encode()) if self._lexicon else None
-        found = self.merge(word) if found is None else found
-        if len(word) < 64:
-            if len(self._seen) >= PIECE_CACHE:
-                self._seen.clear()
-            self._seen[word] = found
+        return self.merge(word) if found is None else found
+
+    def _known(self, word: str) -> list[int]:
+        """Ids of a word, kept."""
+        found = self._seen.get(word)
+        if found is None:
+            found = self._word(word)
+            if len(word) < 64:
+                if len(self._seen) >= WORD_CACHE:
+                    self._seen.clear()
+                self._seen[word] = found
         return found
 
     def _piece(self, piece: str) -> list[int]:
+        body = piece[1:] if piece[:1] == " " else piece
+        if body.isalpha():  # one run of letters is one word
+            return self._word(piece)
+        if body[:-1].isalpha() and body[-1] in ".,;:!?":
+            return self._known(piece[:-1]) + self._known(piece[-1])
         out: list[int] = []
-        seen = self._seen.get
         for k, part in enumerate(self._added_cut.split(piece) if self._added_cut else [piece]):
             if k % 2:
                 out.append(self._added[part])
             else:
                 for word in self._words(part):
-                    out += seen(word) or self._word(word)
+                    out += self._known(word)
         return out
 
     def encode_many(self, texts: list[str]) -> list[list[int]]:
@@ -230,13 +242,30 @@ class ByteBpe:
 
 
 def frequent_words(docs: DataFrame, top: int = LEXICON_WORDS, text_col: str = "text") -> list[str]:
-    """The most frequent letter runs (with the space before them), at most ``top``, counted over every whole text.
+    """The most frequent words, at most ``top``: letter runs after a space or at a text's start, with the space that belongs to them.
 
-    Words that occur once are not frequent. A histogram of counts (eight steps a doubling) tells how rare a word may be, so the
-    driver receives no more words than it keeps.
+    Every whole text is counted; tasks send partial counts. Words that occur once are not frequent. A histogram of counts (eight
+    steps a doubling) tells how rare a word may be, so the driver receives no more words than it keeps.
     """
-    words = docs.select(F.explode(F.regexp_extract_all(F.col(text_col), F.lit(r" ?\p{L}+"), F.lit(0))).alias("word"))
-    counted = words.groupBy("word").agg(F.count("*").alias("n")).where("n > 1 and length(word) <= 48")
+
+    def count(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        seen: Counter[str] = Counter()
+
+        def flushed() -> pa.RecordBatch:
+            out = pa.RecordBatch.from_arrays([pa.array(list(seen), pa.string()), pa.array(list(seen.values()), pa.int64())], names=["piece", "n"])
+            seen.clear()
+            return out
+
+        for batch in batches:
+            for text in batch.column("text").to_pylist():
+                seen.update((text or "").split(" "))
+                if len(seen) > 300_000:
+                    yield flushed()
+        yield flushed()
+
+    pieces = docs.select(F.col(text_col).alias("text")).mapInArrow(count, "piece string, n long").groupBy("piece").agg(F.sum("n").alias("n"))
+    words = pieces.select(F.concat(F.lit(" "), F.regexp_extract("piece", r"^\p{L}+", 0)).alias("word"), "n").groupBy("word").agg(F.sum("n").alias("n"))
+    counted = words.where("n > 1 and length(word) between 2 and 48")
     kept = stage_table(docs.sparkSession, counted.select("word", F.floor(8 * F.log2("n")).cast("int").alias("step")), "words")
     least, held = 1 << 20, 0
     for row in sorted(kept.groupBy("step").count().collect(), reverse=True):  # a few hundred steps at most
