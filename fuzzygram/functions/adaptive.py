@@ -39,10 +39,10 @@ def decompose_rows(strings: DataFrame, grams: DataFrame, q_min: int, q_max: int)
     """
     lengths = F.sequence(F.lit(q_min), F.lit(q_max))
     places = strings.where(F.length("s") >= q_min).select("sid", "s", F.explode(F.sequence(F.lit(1), F.length("s") - F.lit(q_min - 1))).alias("pos"))
-    tried = places.select("sid", F.length("s").alias("slen"), F.col("pos").cast("int").alias("pos"), F.explode(F.transform(F.filter(lengths, lambda n: n <= F.length("s") - F.col("pos") + 1), lambda n: F.substring("s", F.col("pos"), n))).alias("gram"))
+    tried = places.select("sid", F.length("s").alias("slen"), "pos", F.explode(F.transform(F.filter(lengths, lambda n: n <= F.length("s") - F.col("pos") + 1), lambda n: F.substring("s", F.col("pos"), n))).alias("gram"))
     listed = grams.where(F.length("gram") > q_min).select("gram", F.lit(True).alias("listed")).distinct()
     found = tried.join(listed, "gram", "left").where(F.col("listed") | (F.length("gram") == q_min))
     longest = found.groupBy("sid", "slen", "pos").agg(F.max_by("gram", F.length("gram")).alias("gram"))
     earlier = Window.partitionBy("sid").orderBy("pos").rowsBetween(Window.unboundedPreceding, -1)
     ends = longest.withColumn("end", F.col("pos") + F.length("gram") - 1).withColumn("reach", F.coalesce(F.max("end").over(earlier), F.lit(0)))
-    return ends.where("end > reach").select("sid", "pos", "gram", "slen")
+    return ends.where("end > reach").select("sid", F.col("pos").cast("int").alias("pos"), "gram", "slen")

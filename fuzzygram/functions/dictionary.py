@@ -95,7 +95,7 @@ class GramDictionary:
         for i in range(1, len(s) + 1):
             low = next((j for j in range(max(1, i - span), i) if s[j - 1 : i - 1] in self.prefixes), i)
             high = next((j for j in range(min(len(s), i + span), i, -1) if s[i:j] in self.suffixes), i) if sides == "both" else i
-            hit = [(a, g) for a, g in grams if a <= i <= (b := a + len(g) - 1) or (low <= a and b < i) or (i < a and b <= high)]
+            hit = [(a, g) for a, g in grams if (a <= i < a + len(g)) or (low <= a and a + len(g) <= i) or (i < a and a + len(g) - 1 <= high)]
             out.append((low, high, hit))
         return out
 

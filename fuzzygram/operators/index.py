@@ -39,6 +39,12 @@ class GramIndex:
         """Fingerprint of the dictionary; queries cut with another one must not use these lists."""
         return zlib.crc32(json.dumps([self.dictionary.q_min, *sorted(self.dictionary.grams)]).encode())
 
+    def cached(self) -> GramIndex:
+        """The same index kept by the executors (memory first, then their disks) for several batches of queries; ``save`` it where it is used across sessions."""
+        self.postings, self.strings = self.postings.persist(), self.strings.persist()
+        self.lists = self.postings.groupBy("gram").agg(F.count("*").alias("n"))
+        return self
+
     def register(self, name: str) -> None:
         """Temporary views ``name_postings`` and ``name_strings``."""
         self.postings.createOrReplaceTempView(f"{name}_postings")
@@ -84,8 +90,8 @@ def complete(strings: DataFrame, grams: DataFrame) -> DataFrame:
     """(gram, sid, pos): all occurrences as substrings of the given grams (gram); one pass over places for each gram length."""
     lengths = [r.n for r in grams.select(F.length("gram").alias("n")).distinct().orderBy("n").collect()]
     places = strings.select("sid", "s", F.explode(F.sequence(F.lit(1), F.greatest(F.length("s"), F.lit(1)))).alias("pos"))
-    tried = places.select("sid", F.col("pos").cast("int").alias("pos"), F.explode(F.transform(F.filter(F.array(*map(F.lit, lengths)), lambda n: n <= F.length("s") - F.col("pos") + 1), lambda n: F.substring("s", F.col("pos"), n))).alias("gram"))
-    return tried.join(grams.select("gram").distinct(), "gram", "left_semi").select("gram", "sid", "pos")
+    tried = places.select("sid", "pos", F.explode(F.transform(F.filter(F.array(*map(F.lit, lengths)), lambda n: n <= F.length("s") - F.col("pos") + 1), lambda n: F.substring("s", F.col("pos"), n))).alias("gram"))
+    return tried.join(grams.select("gram").distinct(), "gram", "left_semi").select("gram", "sid", F.col("pos").cast("int").alias("pos"))
 
 
 def check_containment(local: DataFrame, complete_lists: DataFrame) -> bool:
