@@ -56,14 +56,12 @@ class PieceEncoder:
         cut = [safe_pieces(t) for t in texts]
         if len(self._kept) > self._limit:
             self._tidy(cut)
-        get = self._kept.get
-        known = [list(map(get, rest)) for _, rest in cut]
-        new = list({p for (_, rest), own in zip(cut, known, strict=True) if None in own for p, ids in zip(rest, own, strict=True) if ids is None})
+        # One look-up in the large table for each distinct piece of the batch; all occurrences use a small table that stays in the CPU's cache.
+        needed = set().union(*(rest for _, rest in cut))
+        local = dict(zip(needed, map(self._kept.get, needed), strict=True))
+        new = [p for p, ids in local.items() if ids is None]
         found = self._encode_many([*(" " + p for p in new), *(head for head, _ in cut)])
+        local.update(zip(new, found, strict=False))
         self._kept.update(zip(new, found, strict=False))
-        out = []
-        for head, (_, rest), own in zip(found[len(new) :], cut, known, strict=True):
-            if None in own:
-                own = [get(p) if ids is None else ids for p, ids in zip(rest, own, strict=True)]
-            out.append(head + b"".join(own))
-        return out
+        ids_of = local.__getitem__
+        return [head + b"".join(map(ids_of, rest)) for head, (_, rest) in zip(found[len(new) :], cut, strict=True)]

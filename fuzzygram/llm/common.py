@@ -4,6 +4,8 @@ from __future__ import annotations
 
 import atexit
 import bisect
+import contextlib
+import gc
 import shutil
 import tempfile
 import uuid
@@ -68,6 +70,18 @@ def slices(batches: Iterator[pa.RecordBatch], column: str, max_bytes: int) -> It
             yield batch.slice(start)
 
 
+@contextlib.contextmanager
+def collector_paused() -> Iterator[None]:
+    """No cycle collection while large caches of plain values are in use: it would walk them again and again and find nothing."""
+    was = gc.isenabled()
+    gc.disable()
+    try:
+        yield
+    finally:
+        if was:
+            gc.enable()
+
+
 def shard_starts(df: DataFrame, key: str, weight: Column, per_shard: int) -> list[int]:
     """First keys of consecutive key ranges that hold about ``per_shard`` weight each.
 

@@ -26,7 +26,7 @@ from pyspark.sql import DataFrame, SparkSession, Window
 from pyspark.sql import functions as F
 
 from .chunks import PieceEncoder
-from .common import fresh_path, shard_of, shard_starts, table
+from .common import collector_paused, fresh_path, shard_of, shard_starts, table
 
 #: Bytes of text that a shard is cut at.
 SHARD_BYTES = 4 << 20
@@ -235,7 +235,8 @@ def write_shards(docs: DataFrame, tokenizer_path: str, out_path: str, end_id: in
                 part = batch.slice(k, 256)
                 keys = part.column("id").to_pylist()
                 end = own.kind(end_id).tobytes()
-                ids = [x + end for x in own.encode([t or "" for t in part.column("text").to_pylist()])]
+                with collector_paused():
+                    ids = [x + end for x in own.encode([t or "" for t in part.column("text").to_pylist()])]
                 yield pa.RecordBatch.from_arrays([pa.array([shard_of(shared.value, d) for d in keys], pa.int32()), part.column("id"), pa.array(ids, pa.binary())], names=["shard", "id", "ids"])
 
     def build(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:

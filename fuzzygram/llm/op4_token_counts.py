@@ -19,7 +19,7 @@ import pyarrow as pa
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
-from .common import table
+from .common import collector_paused, table
 
 SPACE = "▁"
 #: Cached words of a worker process; beyond that the cache starts anew (bounded memory, same results).
@@ -114,22 +114,29 @@ class PrefixCounter:
 
     def count(self, text: str) -> int:
         """Tokens of a whole text."""
-        if not text:
-            return 0
+        return self.count_many([text])[0]
+
+    def count_many(self, texts: list[str]) -> list[int]:
+        """Tokens of whole texts; each distinct word of the batch is looked up once."""
+        plain = [k for k, t in enumerate(texts) if t and SPACE not in t and "  " not in t and t[0] != " " and t[-1] != " "]
+        out = [0] * len(texts)
+        own = set(plain)
+        for k, t in enumerate(texts):
+            if t and k not in own:  # runs of spaces, and space marks inside the text
+                out[k] = sum(self._state(w)[0] for w in self.words(t))
+        cut = [texts[k].split(" ") for k in plain]
+        needed = set().union(*cut)
         cache = self._words
-        total = 0
-        mark = SPACE in text
-        for word in (self.words(text) if mark else text.split(" ")):
-            n = cache.get(word)
-            if n is None:
-                n = -1 if not word and not mark else self._state(word if mark else SPACE + word)[0]
-                if len(cache) >= WORD_CACHE:
-                    cache.clear()
-                cache[word] = n
-            if n < 0:  # neighbouring spaces make one run
-                return sum(self.prefix_counts(w)[-1] for w in self.words(text))
-            total += n
-        return total
+        if len(cache) > WORD_CACHE:
+            cache.clear()
+        local = dict(zip(needed, map(cache.get, needed), strict=True))
+        new = {w: self._state(SPACE + w)[0] for w, n in local.items() if n is None}
+        cache.update(new)
+        local.update(new)
+        count_of = local.__getitem__
+        for k, words in zip(plain, cut, strict=True):
+            out[k] = sum(map(count_of, words))
+        return out
 
     def text_counts(self, text: str) -> list[int]:
         """Tokens of every prefix of a text (by characters, the empty prefix first)."""
@@ -163,7 +170,8 @@ def count_tokens(docs: DataFrame, model_path: str, limit: int = 4096, budget: in
         own = counter(model_path)
         for batch in batches:
             texts = [t or "" for t in batch.column("text").to_pylist()]
-            tokens = [own.count(t) for t in texts]
+            with collector_paused():
+                tokens = [n for k in range(0, len(texts), 256) for n in own.count_many(texts[k : k + 256])]
             fit = [None if budget is None else (len(t) if n <= budget else own.longest_prefix(t, budget)) for t, n in zip(texts, tokens, strict=True)]
             yield pa.RecordBatch.from_arrays(
                 [batch.column("id"), pa.array([len(t.encode("utf-8", "surrogatepass")) for t in texts], pa.int64()), pa.array(tokens, pa.int64()), pa.array([n > limit for n in tokens], pa.bool_()), pa.array(fit, pa.int64())],

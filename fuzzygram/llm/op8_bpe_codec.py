@@ -27,7 +27,7 @@ from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
 from .chunks import PieceEncoder
-from .common import stage_table, table
+from .common import collector_paused, stage_table, table
 
 #: Words in the compiled lexicon, and cached pieces in a worker process (either bounds memory only; results don't depend on them).
 LEXICON_WORDS = 40_000
@@ -148,6 +148,12 @@ class ByteBpe:
         pairs = (m if isinstance(m, list) else m.split(" ") for m in model["merges"])
         self._rank = {(a, b): k for k, (a, b) in enumerate(pairs)}
         self._none = len(self._rank)
+        byte_vocab = self._vocab
+        self._byte_ids = np.array([byte_vocab[c] for c in self._alphabet])
+        keys = np.array([byte_vocab[a] << 20 | byte_vocab[b] for a, b in self._rank])
+        order = np.argsort(keys)
+        self._pair_keys, self._pair_ranks = keys[order], np.fromiter(self._rank.values(), np.int64, len(keys))[order]
+        self._made = np.array([byte_vocab[a + b] for a, b in self._rank])
         self.bytes_of = {i: bytes(map(back.__getitem__, t)) for t, i in self._vocab.items()}
         self._added = {a["content"]: a["id"] for a in spec["added_tokens"]}
         self.bytes_of.update((i, t.encode()) for t, i in self._added.items())
@@ -155,7 +161,7 @@ class ByteBpe:
         self._words = regex.compile(SPLIT).findall
         self._lexicon = Transducer(lexicon) if lexicon else None
         self._seen: dict[str, list[int]] = {}
-        self._pieces = PieceEncoder(lambda pieces: [array("I", self._piece(p)).tobytes() for p in pieces], PIECE_CACHE)
+        self._pieces = PieceEncoder(self._many, PIECE_CACHE)
 
     def merge(self, word: str) -> list[int]:
         """Ids of one pre-token by merging the best-ranked pair, leftmost first, until none is left."""
@@ -198,34 +204,104 @@ class ByteBpe:
                 heapq.heappush(heap, (r, h, parts[h] + made))
         return [self._vocab[p] for p in parts if p is not None]
 
-    def _word(self, word: str) -> list[int]:
-        found = self._lexicon.ids(word.encode()) if self._lexicon else None
-        return self.merge(word) if found is None else found
-
-    def _known(self, word: str) -> list[int]:
-        """Ids of a word, kept."""
-        found = self._seen.get(word)
-        if found is None:
-            found = self._word(word)
-            if len(word) < 64:
-                if len(self._seen) >= WORD_CACHE:
-                    self._seen.clear()
-                self._seen[word] = found
-        return found
-
-    def _piece(self, piece: str) -> list[int]:
+    def merge_many(self, words: list[str]) -> list[list[int]]:
+        """The ids of many pre-tokens: each round merges the best pair of every word at once, in arrays of words of about one length."""
+        out: list[list[int]] = [[]] * len(words)
+        raw = [w.encode() for w in words]
+        groups: dict[int, list[int]] = {}
+        for k, r in enumerate(raw):
+            groups.setdefault(next((n for n in self.WIDTHS if len(r) <= n), 0), []).append(k)
+        for width, members in groups.items():
+            if not width or len(members) < 8:
+                for k in members:
+                    out[k] = self.merge(words[k])
+                continue
+            tokens = np.full((len(members), width + 1), -1, np.int64)
+            sizes = np.array([len(raw[k]) for k in members])
+            tokens[np.arange(width + 1) < sizes[:, None]] = self._byte_ids[np.frombuffer(b"".join([raw[k] for k in members]), np.uint8)]
+            done = self._merge_rows(tokens)
+            flat, cuts = done[done >= 0].tolist(), np.concatenate([[0], np.cumsum((done >= 0).sum(axis=1))]).tolist()
+            for k, x, y in zip(members, cuts, cuts[1:], strict=False):
+                out[k] = flat[x:y]
+        return out
+
+    #: Byte lengths of the arrays that words are merged in; longer words are merged one by one.
+    WIDTHS = (6, 9, 12, 16, 22, 32)
+
+    def _pair_rank(self, left: np.ndarray, right: np.ndarray) -> np.ndarray:
+        """Merge ranks of pairs of ids; the number of merges where a pair doesn't merge."""
+        key = np.where(right < 0, -1, left << 20 | right)
+        spot = np.minimum(np.searchsorted(self._pair_keys, key), len(self._pair_keys) - 1)
+        return np.where(self._pair_keys[spot] == key, self._pair_ranks[spot], self._none)
+
+    def _merge_rows(self, tokens: np.ndarray) -> np.ndarray:
+        """Rows of ids, -1 at their ends, with all merges done; every row has at least one -1."""
+        ranks = self._pair_rank(tokens[:, :-1], tokens[:, 1:])
+        done, place = tokens.copy(), np.arange(tokens.shape[1])
+        rows = np.arange(len(tokens))
+        while True:
+            at = ranks.argmin(axis=1)
+            own = np.arange(len(rows))
+            best = ranks[own, at]
+            live = best < self._none
+            if not live.all():
+                done[rows[~live]] = tokens[~live]
+                if not live.any():
+                    return done
+                tokens, ranks, rows, at, best = tokens[live], ranks[live], rows[live], at[live], best[live]
+                own = np.arange(len(rows))
+            later = place > at[:, None]
+            tokens = np.where(later, np.concatenate([tokens[:, 1:], np.full((len(rows), 1), -1)], axis=1), tokens)
+            tokens[own, at] = self._made[best]
+            ranks = np.where(later[:, :-1], np.concatenate([ranks[:, 1:], np.full((len(rows), 1), self._none)], axis=1), ranks)
+            ranks[own, at] = self._pair_rank(tokens[own, at], tokens[own, at + 1])
+            before = at > 0
+            ranks[own[before], at[before] - 1] = self._pair_rank(tokens[own[before], at[before] - 1], tokens[own[before], at[before]])
+
+    def _split(self, piece: str) -> list[str | int]:
+        """Words and added tokens' ids of a piece."""
         body = piece[1:] if piece[:1] == " " else piece
         if body.isalpha():  # one run of letters is one word
-            return self._word(piece)
+            return [piece]
         if body[:-1].isalpha() and body[-1] in ".,;:!?":
-            return self._known(piece[:-1]) + self._known(piece[-1])
-        out: list[int] = []
-        for k, part in enumerate(self._added_cut.split(piece) if self._added_cut else [piece]):
-            if k % 2:
-                out.append(self._added[part])
-            else:
-                for word in self._words(part):
-                    out += self._known(word)
+            return [piece[:-1], piece[-1]]
+        if "<" not in piece or not self._added_cut:
+            return self._words(piece)
+        out: list[str | int] = []
+        for k, part in enumerate(self._added_cut.split(piece)):
+            out += [self._added[part]] if k % 2 else self._words(part)
+        return out
+
+    def _many(self, pieces: list[str]) -> list[bytes]:
+        """Ids of pieces as bytes: words met lately, then the lexicon, then merging all others together."""
+        cut = [self._split(p) for p in pieces]
+        if len(self._seen) > WORD_CACHE:
+            self._seen.clear()
+        seen = self._seen
+        fresh = list({w for words in cut for w in words if w.__class__ is str and w not in seen})
+        look = self._lexicon.ids if self._lexicon else lambda _: None
+        found = [look(w.encode()) for w in fresh]
+        rest = [w for w, ids in zip(fresh, found, strict=True) if ids is None]
+        merged = iter(self.merge_many(rest))
+        batch = {w: next(merged) if ids is None else ids for w, ids in zip(fresh, found, strict=True)}
+        out = []
+        for words in cut:
+            if len(words) == 1 and words[0].__class__ is str:
+                w = words[0]
+                out.append(array("I", batch[w] if w in batch else seen[w]).tobytes())
+                continue
+            ids: list[int] = []
+            for w in words:
+                if w.__class__ is int:
+                    ids.append(w)
+                else:
+                    own = batch.get(w)
+                    if own is None:
+                        own = seen[w]
+                    elif len(w) < 64:
+                        seen[w] = own  # words beside marks recur in other pieces
+                    ids += own
+            out.append(array("I", ids).tobytes())
         return out
 
     def encode_many(self, texts: list[str]) -> list[list[int]]:
@@ -244,7 +320,8 @@ class ByteBpe:
 def frequent_words(docs: DataFrame, top: int = LEXICON_WORDS, text_col: str = "text") -> list[str]:
     """The most frequent words, at most ``top``: letter runs after a space or at a text's start, with the space that belongs to them.
 
-    Every whole text is counted; tasks send partial counts. Words that occur once are not frequent. A histogram of counts (eight
+    Every whole text is counted, by lossy counting: tasks send partial counts but for pieces that a table of some 300 000 held once, so a count is low by one for
+    each such table at most. Which words are compiled changes no result. A histogram of counts (eight
     steps a doubling) tells how rare a word may be, so the driver receives no more words than it keeps.
     """
 
@@ -252,9 +329,9 @@ def frequent_words(docs: DataFrame, top: int = LEXICON_WORDS, text_col: str = "t
         seen: Counter[str] = Counter()
 
         def flushed() -> pa.RecordBatch:
-            out = pa.RecordBatch.from_arrays([pa.array(list(seen), pa.string()), pa.array(list(seen.values()), pa.int64())], names=["piece", "n"])
+            often = [(w, n) for w, n in seen.items() if n > 1]
             seen.clear()
-            return out
+            return pa.RecordBatch.from_arrays([pa.array([w for w, _ in often], pa.string()), pa.array([n for _, n in often], pa.int64())], names=["piece", "n"])
 
         for batch in batches:
             for text in batch.column("text").to_pylist():
@@ -317,11 +394,12 @@ def codec_digests(docs: DataFrame, path: str, lexicon: bytes, id_col: str = "doc
         sha = lambda x: hashlib.sha256(x).hexdigest()
         for batch in batches:
             n, ids_sha, text_sha = [], [], []
-            for k in range(0, batch.num_rows, 64):
-                for ids in own.encode_many([t or "" for t in batch.column("text").slice(k, 64).to_pylist()]):
-                    n.append(len(ids))
-                    ids_sha.append(sha(",".join(map(decimal, ids)).encode()))
-                    text_sha.append(sha(own.decode(ids).encode()))
+            with collector_paused():
+                for k in range(0, batch.num_rows, 256):
+                    for ids in own.encode_many([t or "" for t in batch.column("text").slice(k, 256).to_pylist()]):
+                        n.append(len(ids))
+                        ids_sha.append(sha(",".join(map(decimal, ids)).encode()))
+                        text_sha.append(sha(own.decode(ids).encode()))
             yield pa.RecordBatch.from_arrays([batch.column(k) for k in ("id", *(f"keep{i}" for i in range(len(keep))))] + [pa.array(n, pa.int64()), pa.array(ids_sha), pa.array(text_sha)], names=[id_col, *keep, "n_tokens", "ids_sha256", "decoded_sha256"])
 
     fields = [f"`{c}` {docs.schema[c].dataType.simpleString()}" for c in (id_col, *keep)]

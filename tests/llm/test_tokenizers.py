@@ -75,6 +75,13 @@ def test_long_words_merge_alike():
         assert own.merge(word) == own._merge_long([own._alphabet[b] for b in word.encode()])
 
 
+def test_words_merge_alike_together():
+    own = op8.ByteBpe(BPE)
+    rng = random.Random(8)
+    words = [rng.choice(["", " "]) + "".join(rng.choice("theandiosrlé'日") for _ in range(rng.randrange(0, 30))) for _ in range(6000)]
+    assert own.merge_many(words) == [own.merge(w) for w in words]
+
+
 def test_codec_equals_the_library(spark, odd_docs, odd_texts, no_docs, library):
     lexicon = op8.build_lexicon(odd_docs, BPE, top=50)
     rows = op8.codec_digests(odd_docs, BPE, lexicon).collect()
