@@ -54,9 +54,11 @@ def query_grams(profiled: DataFrame) -> DataFrame:
     return rows.select("qid", "k", "slen", "threshold", F.col("g.gram").alias("gram"), F.col("g.pos").alias("pos"))
 
 
-def candidates(index: GramIndex, profiled: DataFrame, merge: str = "count", multiset: bool = False) -> DataFrame:
-    """(qid, sid, cnt) that reach the query's threshold."""
+def candidates(index: GramIndex, profiled: DataFrame, merge: str = "count", multiset: bool = False, length_filter: bool = True) -> DataFrame:
+    """(qid, sid, cnt) that reach the query's threshold, of fitting length unless told otherwise."""
     grams = query_grams(profiled.where("threshold > 0"))
+    if not length_filter:
+        grams = grams.withColumn("k", F.lit(1 << 30))
     if merge == "split":
         return merges.split_merge(grams, index.postings, index.lists)
     if multiset:

@@ -460,3 +460,12 @@ def sample_names(spark, sf):
 def enlarged_originals(spark, sf):
     """The unchanged strings of an enlarged collection."""
     return workload.enlarge(c.customer_names(spark, sf), 2).where("sid % 3 = 0")
+
+
+def _with_experiments() -> None:
+    from fuzzygram.plans.experiments import EXPERIMENTS
+
+    QUERIES.update(EXPERIMENTS)
+
+
+_with_experiments()
