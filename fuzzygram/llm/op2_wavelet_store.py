@@ -231,8 +231,8 @@ def write_shards(docs: DataFrame, tokenizer_path: str, out_path: str, end_id: in
     def tokenise(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         own = encoder(tokenizer_path)
         for batch in batches:
-            for k in range(0, batch.num_rows, 256):
-                part = batch.slice(k, 256)
+            for k in range(0, batch.num_rows, 1024):
+                part = batch.slice(k, 1024)
                 keys = part.column("id").to_pylist()
                 end = own.kind(end_id).tobytes()
                 with collector_paused():

@@ -171,7 +171,7 @@ def count_tokens(docs: DataFrame, model_path: str, limit: int = 4096, budget: in
         for batch in batches:
             texts = [t or "" for t in batch.column("text").to_pylist()]
             with collector_paused():
-                tokens = [n for k in range(0, len(texts), 256) for n in own.count_many(texts[k : k + 256])]
+                tokens = [n for k in range(0, len(texts), 1024) for n in own.count_many(texts[k : k + 1024])]
             fit = [None if budget is None else (len(t) if n <= budget else own.longest_prefix(t, budget)) for t, n in zip(texts, tokens, strict=True)]
             yield pa.RecordBatch.from_arrays(
                 [batch.column("id"), pa.array([len(t.encode("utf-8", "surrogatepass")) for t in texts], pa.int64()), pa.array(tokens, pa.int64()), pa.array([n > limit for n in tokens], pa.bool_()), pa.array(fit, pa.int64())],

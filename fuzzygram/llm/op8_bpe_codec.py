@@ -226,7 +226,7 @@ class ByteBpe:
         return out
 
     #: Byte lengths of the arrays that words are merged in; longer words are merged one by one.
-    WIDTHS = (6, 9, 12, 16, 22, 32)
+    WIDTHS = (10, 16, 32)
 
     def _pair_rank(self, left: np.ndarray, right: np.ndarray) -> np.ndarray:
         """Merge ranks of pairs of ids; the number of merges where a pair doesn't merge."""
@@ -395,8 +395,8 @@ def codec_digests(docs: DataFrame, path: str, lexicon: bytes, id_col: str = "doc
         for batch in batches:
             n, ids_sha, text_sha = [], [], []
             with collector_paused():
-                for k in range(0, batch.num_rows, 256):
-                    for ids in own.encode_many([t or "" for t in batch.column("text").slice(k, 256).to_pylist()]):
+                for k in range(0, batch.num_rows, 1024):
+                    for ids in own.encode_many([t or "" for t in batch.column("text").slice(k, 1024).to_pylist()]):
                         n.append(len(ids))
                         ids_sha.append(sha(",".join(map(decimal, ids)).encode()))
                         text_sha.append(sha(own.decode(ids).encode()))
