@@ -10,12 +10,20 @@ import re
 from collections.abc import Callable
 
 _BESIDE_WHITE = re.compile(r" \s|\s ").search
+_OTHER_WHITE = [chr(c) for c in range(0x3001) if chr(c).isspace() and chr(c) not in " \n"]
+
+
+def _white_beside_space(text: str) -> bool:
+    """Whether a space stands beside white space; plain substring searches for the usual characters, a pattern where others occur."""
+    if "  " in text or " \n" in text or "\n " in text:
+        return True
+    return any(c in text for c in _OTHER_WHITE) and _BESIDE_WHITE(text) is not None
 
 
 def safe_pieces(text: str) -> tuple[str, list[str]]:
     """(head, rest): the text is the head followed by each of the rest with a space before it, and they encode independently."""
     raw = text.split(" ")
-    if len(raw) == 1 or not _BESIDE_WHITE(text):
+    if len(raw) == 1 or not _white_beside_space(text):
         return raw[0], raw[1:]
     out = [raw[0]]
     open_end = not raw[0] or raw[0][-1].isspace()

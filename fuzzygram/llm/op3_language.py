@@ -66,7 +66,7 @@ class CompressionClassifier:
     def predict(self, text: str | None) -> tuple[str, float, bool]:
         """(language, score, rejected)."""
         data = letters(text)
-        if not data or not self._own:
+        if not data or not self._own or not any(map(str.isalpha, text)):
             return "und", 0.0, True
         for fine in (False, True):
             sizes = self._sizes(data, fine)

@@ -10,6 +10,7 @@ their ids, as the library does; a single word of any length is merged in n log n
 
 from __future__ import annotations
 
+import codecs
 import hashlib
 import heapq
 import json
@@ -27,11 +28,13 @@ from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
 from .chunks import PieceEncoder
-from .common import collector_paused, stage_table, table
+from .common import collector_paused, slices, stage_table, table
 
 #: Words in the compiled lexicon, and cached pieces in a worker process (either bounds memory only; results don't depend on them).
 LEXICON_WORDS = 40_000
 PIECE_CACHE, WORD_CACHE = 900_000, 200_000
+#: Bytes of text that are encoded together.
+TEXT_BYTES = 4 << 20
 
 # Fixed value: the characters that the tokenizers library takes for white space in its split pattern.
 WHITE = r"\t\n\x0b\x0c\r \x85\xa0  -     　"
@@ -133,6 +136,24 @@ class Transducer:
         return None if k < 0 else self._ids[self._offset[k] : self._offset[k + 1]].tolist()
 
 
+class ByteTable:
+    """Byte strings by id, joined for whole arrays of ids at once."""
+
+    def __init__(self, strings: dict[int, bytes]):
+        size = max(strings) + 1
+        ordered = [strings.get(i, b"") for i in range(size)]
+        self._length = np.array([len(x) for x in ordered])
+        self._start = np.cumsum(self._length) - self._length
+        self._flat = np.frombuffer(b"".join(ordered), np.uint8)
+
+    def join(self, ids: np.ndarray) -> tuple[bytes, np.ndarray]:
+        """(the strings one after the other, the place where each id's string begins and the end)."""
+        n = self._length[ids]
+        ends = np.concatenate([[0], np.cumsum(n)])
+        spot = np.repeat(self._start[ids] - ends[:-1], n) + np.arange(ends[-1])
+        return self._flat[spot].tobytes(), ends
+
+
 class ByteBpe:
     """A byte-level BPE read from a tokenizers file: exact encoding of any text, exact decoding of any ids."""
 
@@ -158,6 +179,8 @@ class ByteBpe:
         self._added = {a["content"]: a["id"] for a in spec["added_tokens"]}
         self.bytes_of.update((i, t.encode()) for t, i in self._added.items())
         self._added_cut = re.compile("(" + "|".join(map(re.escape, sorted(self._added, key=len, reverse=True))) + ")") if self._added else None
+        self._bytes = ByteTable(self.bytes_of)
+        self._decimals = ByteTable({i: b"%d," % i for i in self.bytes_of})
         self._words = regex.compile(SPLIT).findall
         self._lexicon = Transducer(lexicon) if lexicon else None
         self._seen: dict[str, list[int]] = {}
@@ -316,6 +339,33 @@ class ByteBpe:
         """Text of ids, added tokens included."""
         return b"".join(map(self.bytes_of.__getitem__, ids)).decode("utf-8", "replace")
 
+    #: Bytes of ids whose strings are put together in one go; more are hashed part by part.
+    TOGETHER = 16 << 20
+
+    def _digest(self, coded: bytes) -> tuple[int, str, str]:
+        written, decoded = hashlib.sha256(), hashlib.sha256()
+        decoder = codecs.getincrementaldecoder("utf-8")("replace")
+        ids = np.frombuffer(coded, np.uint32)
+        for k in range(0, len(ids), self.TOGETHER // 16):
+            part = ids[k : k + self.TOGETHER // 16].astype(np.int64)
+            last = k + len(part) == len(ids)
+            written.update(self._decimals.join(part)[0][: -1 if last else None])
+            decoded.update(decoder.decode(self._bytes.join(part)[0], last).encode())
+        return len(ids), written.hexdigest(), decoded.hexdigest()
+
+    def digests(self, texts: list[str]) -> tuple[list[int], list[str], list[str]]:
+        """For whole texts: number of ids, sha256 of the decimal ids joined by commas, sha256 of the text decoded from the ids."""
+        coded = self._pieces.encode(texts)
+        if sum(map(len, coded)) > self.TOGETHER:
+            return tuple(map(list, zip(*map(self._digest, coded), strict=True)))
+        ids = np.frombuffer(b"".join(coded), np.uint32).astype(np.int64)
+        cuts = np.concatenate([[0], np.cumsum([len(x) // 4 for x in coded])])
+        written, written_at = self._decimals.join(ids)
+        decoded, decoded_at = self._bytes.join(ids)
+        sha = lambda x: hashlib.sha256(x).hexdigest()
+        spans = list(zip(written_at[cuts].tolist(), written_at[cuts].tolist()[1:], decoded_at[cuts].tolist(), decoded_at[cuts].tolist()[1:], strict=False))
+        return np.diff(cuts).tolist(), [sha(written[a : max(a, b - 1)]) for a, b, _, _ in spans], [sha(decoded[a:b].decode("utf-8", "replace").encode()) for _, _, a, b in spans]
+
 
 def frequent_words(docs: DataFrame, top: int = LEXICON_WORDS, text_col: str = "text") -> list[str]:
     """The most frequent words, at most ``top``: letter runs after a space or at a text's start, with the space that belongs to them.
@@ -390,16 +440,9 @@ def codec_digests(docs: DataFrame, path: str, lexicon: bytes, id_col: str = "doc
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         own = codec(path, shared)
-        decimal = {i: str(i) for i in own.bytes_of}.__getitem__
-        sha = lambda x: hashlib.sha256(x).hexdigest()
-        for batch in batches:
-            n, ids_sha, text_sha = [], [], []
+        for batch in slices(batches, "text", TEXT_BYTES):
             with collector_paused():
-                for k in range(0, batch.num_rows, 1024):
-                    for ids in own.encode_many([t or "" for t in batch.column("text").slice(k, 1024).to_pylist()]):
-                        n.append(len(ids))
-                        ids_sha.append(sha(",".join(map(decimal, ids)).encode()))
-                        text_sha.append(sha(own.decode(ids).encode()))
+                n, ids_sha, text_sha = own.digests([t or "" for t in batch.column("text").to_pylist()])
             yield pa.RecordBatch.from_arrays([batch.column(k) for k in ("id", *(f"keep{i}" for i in range(len(keep))))] + [pa.array(n, pa.int64()), pa.array(ids_sha), pa.array(text_sha)], names=[id_col, *keep, "n_tokens", "ids_sha256", "decoded_sha256"])
 
     fields = [f"`{c}` {docs.schema[c].dataType.simpleString()}" for c in (id_col, *keep)]

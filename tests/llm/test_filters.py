@@ -95,7 +95,7 @@ def test_language_on_held_out_rows(spark):
 
 def test_language_edges(spark, odd_docs, no_docs):
     learned = [("aa", b"the cat sat on the mat with the hat " * 20), ("bb", b"der hund und die katze sind im haus " * 20)]
-    docs = odd_docs.union(spark.createDataFrame([(9001, "12 34 !!", "x"), (9002, "der hund und die katze", "x")], odd_docs.schema))
+    docs = odd_docs.union(spark.createDataFrame([(9001, "12 34 !! ½ ²", "x"), (9002, "der hund und die katze", "x")], odd_docs.schema))
     rows = {r.doc_id: r for r in op3.identify(docs, learned).collect()}
     assert (rows[5000].lang_pred, rows[5000].score, rows[5000].rejected) == ("und", 0.0, True)
     assert rows[9001].lang_pred == "und" and rows[9002].lang_pred == "bb" and not rows[9002].rejected
@@ -243,4 +243,9 @@ def test_pipeline_equals_its_stages_by_brute_force(spark):
     copied = {d for d in kept for b in bench if f" {' '.join(b)} " in f" {' '.join(words(rows[d].text))} "}
     out = corpus_pipeline.run(spark, SF)
     assert {r.doc_id for r in out.collect()} == set(kept) - copied
+    # Other columns stay, whatever their names.
+    clash = docs.withColumns({c: F.lit(7) for c in ("score", "leaks", "rejected", "lang_pred", "component_id", "key")})
+    for _, stage in corpus_pipeline.STAGES[:-1]:
+        made = stage(spark, clash.limit(60), SF)
+        assert made.columns == clash.columns and {r.leaks for r in made.collect()} <= {7}
     assert [s[0] for s in corpus_pipeline.STAGES] == ["quality", "language", "near_duplicates", "decontamination", "token_ids"]

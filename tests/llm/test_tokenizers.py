@@ -97,6 +97,13 @@ def test_codec_equals_the_library(spark, odd_docs, odd_texts, no_docs, library):
     assert op8.codec_digests(no_docs, BPE, op8.build_lexicon(no_docs, BPE)).count() == 0
 
 
+def test_digests_part_by_part(odd_texts, monkeypatch):
+    own = op8.ByteBpe(BPE)
+    whole = own.digests(odd_texts)
+    monkeypatch.setattr(op8.ByteBpe, "TOGETHER", 64)
+    assert own.digests(odd_texts) == whole
+
+
 def test_wavelet_matrix_answers():
     rng = np.random.default_rng(5)
     ids = np.concatenate([rng.integers(0, 50257, 3000), rng.integers(0, 5, 2500)]).astype(np.uint16)
