@@ -6,6 +6,7 @@ DataFrame form is the source of truth for joins.
 
 from __future__ import annotations
 
+from bisect import bisect_left, bisect_right
 from collections.abc import Iterable, Sequence
 from functools import cached_property
 
@@ -102,11 +103,25 @@ class GramDictionary:
     def damage(self, s: str, grams: Sequence[tuple[int, str]] | None = None, sides: str = "both") -> tuple[list[int], list[int]]:
         """(most grams destroyed by edits at each position, largest start before the position of a gram that such edits leave alone)."""
         grams = self.decompose(s) if grams is None else grams
+        starts = [p for p, _ in grams]
+        ends = [p + len(g) - 1 for p, g in grams]
+        prefixes, suffixes, span, n = self.prefixes, self.suffixes, self.q_max - 1, len(s)
         counts, reach = [], []
-        for i, (_, _, hit) in enumerate(self.affected(s, grams, sides), 1):
-            gone = {a for a, _ in hit}
-            counts.append(len(hit))
-            reach.append(max((a for a, _ in grams if a < i and a not in gone), default=0))
+        for i in range(1, n + 1):
+            # Starts and ends both ascend, so what an edit may destroy is one run of grams.
+            first = bisect_left(ends, i)
+            for j in range(max(1, i - span), i):
+                if s[j - 1 : i - 1] in prefixes:
+                    first = min(first, bisect_left(starts, j))
+                    break
+            last = bisect_right(starts, i)
+            if sides == "both":
+                for j in range(min(n, i + span), i, -1):
+                    if s[i:j] in suffixes:
+                        last = max(last, bisect_right(ends, j))
+                        break
+            counts.append(max(0, last - first))
+            reach.append(starts[first - 1] if first else 0)
         return counts, reach
 
     def profile(self, s: str, k_max: int) -> tuple[list[tuple[int, str]], list[int], list[int], list[int], list[int]]:
