@@ -148,11 +148,11 @@ def collisions(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
 
 def whole_balls(hot: DataFrame) -> DataFrame:
     """Edges (a, b) among the given fingerprints by balls of one and two bits, as stars around each value's smallest member."""
-    spark = hot.sparkSession
-    flips = [0, *(signed(1 << b) for b in range(64))]
-    twos = [signed(1 << a | 1 << b) for a in range(64) for b in range(a)]
-    near = hot.select("fp", F.explode(F.array(*(F.lit(f).cast("long") for f in flips))).alias("flip"), F.lit(1).alias("near"))
-    ring = hot.crossJoin(F.broadcast(spark.createDataFrame([(t,) for t in twos], "flip long"))).select("fp", "flip", F.lit(0).alias("near"))  # a fixed list of 2 016 masks
+    bits = F.transform(F.sequence(F.lit(0), F.lit(63)), lambda b: F.call_function("shiftleft", F.lit(1).cast("long"), b))
+    one = F.concat(F.array(F.lit(0).cast("long")), bits)
+    two = F.flatten(F.transform(F.sequence(F.lit(1), F.lit(63)), lambda a: F.transform(F.sequence(F.lit(0), a - 1), lambda b: F.call_function("shiftleft", F.lit(1).cast("long"), a).bitwiseOR(F.call_function("shiftleft", F.lit(1).cast("long"), b)))))
+    near = hot.select("fp", F.explode(one).alias("flip"), F.lit(1).alias("near"))
+    ring = hot.select("fp", F.explode(two).alias("flip"), F.lit(0).alias("near"))
     rows = near.union(ring).select(F.col("fp").bitwiseXOR(F.col("flip")).alias("value"), "fp", "near")
     centre = rows.groupBy("value").agg(F.min("fp").alias("b"), F.max("near").alias("near"), F.count("*").alias("n")).where("near = 1 and n > 1").select("value", "b")
     return rows.select("value", F.col("fp").alias("a")).join(centre, "value").where("a <> b").select("a", "b")
