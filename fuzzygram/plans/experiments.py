@@ -39,9 +39,9 @@ class Lab:
     def row(self, experiment: str, method: str, metric: str, value: float, k: int | None = None, ratio: float | None = None, w1: int | None = None, q_min: int | None = None) -> tuple:
         return experiment, self.collection, self.n, ratio, w1, q_min or self.q_min, k, method, metric, float(value)
 
-    def build(self, ratio: float = 0.2, w1: int | None = None, q_min: int | None = None, **options) -> builder.BuildResult:
+    def build(self, ratio: float = 0.05, w1: int | None = None, q_min: int | None = None, **options) -> builder.BuildResult:
         asked = self.w1 if w1 is None else workload.make(self.strings, w1, seed=77)
-        return builder.build(self.strings, asked, q_min or self.q_min, ratio, max_len=(q_min or self.q_min) + 3, **options)
+        return builder.build(self.strings, asked, q_min or self.q_min, ratio, max_len=(q_min or self.q_min) + 2, **options)
 
     def frequent(self, threshold: int | None = None, q_min: int | None = None, q_max: int | None = None, order: str = "long") -> GramDictionary:
         low = q_min or self.q_min
@@ -51,11 +51,11 @@ class Lab:
         """Time, candidates, entries, cost and answers of the second workload."""
         asked = self.w2 if queries is None else queries
         made = index.build(self.strings, dictionary).cached()
-        made.postings.count()
+        size = metrics.index_size(made).first().entries
         ms = 1000 * metrics.avg_query_time(made, asked, bound=bound, merge=merge)
-        found = metrics.candidate_counts(made, asked, bound).agg(F.avg("candidates"), F.avg(F.when(F.col("threshold") > 0, F.col("candidates"))), F.avg("threshold")).first()
-        entries = metrics.list_cost(made, asked, bound).agg(F.avg("entries")).first()[0] or 0.0
-        values = {"ms": ms, "candidates": found[0], "indexed_candidates": found[1] or 0.0, "threshold": found[2], "entries": entries, "index_entries": metrics.index_size(made).first().entries}
+        per = metrics.candidate_counts(made, asked, bound).join(metrics.list_cost(made, asked, bound), "qid", "left")
+        found = per.agg(F.avg("candidates"), F.avg(F.when(F.col("threshold") > 0, F.col("candidates"))), F.avg("threshold"), F.avg("entries")).first()
+        values = {"ms": ms, "candidates": found[0], "indexed_candidates": found[1] or 0.0, "threshold": found[2], "entries": found[3] or 0.0, "index_entries": size}
         made.postings.unpersist()
         made.strings.unpersist()
         return [self.row(experiment, method, m, v, **where) for m, v in values.items()]
@@ -89,7 +89,7 @@ def bound_tightness(spark, sf, collection: str = "names", ks: Iterable[int] = (1
     return lab.done(rows)
 
 
-def time_vs_size(spark, sf, collection: str = "names", shares: Iterable[int] = (20, 60, 100), ks: Iterable[int] = (2, 3)) -> DataFrame:
+def time_vs_size(spark, sf, collection: str = "names", shares: Iterable[int] = (40, 100), ks: Iterable[int] = (2,)) -> DataFrame:
     """Query time and candidates by collection size, both bounds."""
     out = []
     for share in shares:
@@ -107,35 +107,35 @@ def _accuracy(lab: Lab, experiment: str, ratio: float, w1: int, judge: builder.B
     return [lab.row(experiment, "estimate", "accuracy_pct", metrics.decision_accuracy(estimated.trace, judge.trace), ratio=ratio, w1=w1), lab.row(experiment, "estimate", "evaluated", len(estimated.trace), ratio=ratio, w1=w1)]
 
 
-def accuracy_vs_sample(spark, sf, collection: str = "names", ratios: Iterable[float] = (0.02, 0.05, 0.1, 0.2)) -> DataFrame:
+def accuracy_vs_sample(spark, sf, collection: str = "names", ratios: Iterable[float] = (0.01, 0.02, 0.04)) -> DataFrame:
     """Share of decisions that agree with brute force, by sample ratio."""
     lab = Lab(spark, sf, collection)
-    judge = lab.build(0.2, 100, evaluator="brute")
-    return lab.done([r for ratio in ratios for r in _accuracy(lab, "accuracy_vs_sample", ratio, 100, judge)])
+    judge = lab.build(max(ratios), 50, evaluator="brute")
+    return lab.done([r for ratio in ratios for r in _accuracy(lab, "accuracy_vs_sample", ratio, 50, judge)])
 
 
-def accuracy_vs_workload(spark, sf, collection: str = "names", sizes: Iterable[int] = (25, 50, 100, 200)) -> DataFrame:
+def accuracy_vs_workload(spark, sf, collection: str = "names", sizes: Iterable[int] = (20, 40, 80)) -> DataFrame:
     """The same by workload size."""
     lab = Lab(spark, sf, collection)
-    judge = lab.build(0.1, 200, evaluator="brute")
-    return lab.done([r for w1 in sizes for r in _accuracy(lab, "accuracy_vs_workload", 0.1, w1, judge)])
+    judge = lab.build(0.03, max(sizes), evaluator="brute")
+    return lab.done([r for w1 in sizes for r in _accuracy(lab, "accuracy_vs_workload", 0.03, w1, judge)])
 
 
 def brute_trace(spark, sf, collection: str = "names") -> DataFrame:
     """Every decision by running the workload with and without the gram."""
-    return Lab(spark, sf, collection, w1=50).build(0.05, evaluator="brute").trace_df(spark)
+    return Lab(spark, sf, collection, w1=50).build(0.03, evaluator="brute").trace_df(spark)
 
 
-def quality_vs_sample(spark, sf, collection: str = "names", ratios: Iterable[float] = (0.02, 0.1, 0.3)) -> DataFrame:
+def quality_vs_sample(spark, sf, collection: str = "names", ratios: Iterable[float] = (0.01, 0.06)) -> DataFrame:
     """Query measures by sample ratio."""
     lab = Lab(spark, sf, collection)
     return lab.done([r for ratio in ratios for r in lab.measures("quality_vs_sample", "cost_guided", lab.build(ratio).dictionary, ratio=ratio)])
 
 
-def quality_vs_workload(spark, sf, collection: str = "names", sizes: Iterable[int] = (25, 100, 200)) -> DataFrame:
+def quality_vs_workload(spark, sf, collection: str = "names", sizes: Iterable[int] = (20, 80)) -> DataFrame:
     """Query measures by workload size."""
     lab = Lab(spark, sf, collection)
-    return lab.done([r for w1 in sizes for r in lab.measures("quality_vs_workload", "cost_guided", lab.build(0.1, w1).dictionary, w1=w1)])
+    return lab.done([r for w1 in sizes for r in lab.measures("quality_vs_workload", "cost_guided", lab.build(0.03, w1).dictionary, w1=w1)])
 
 
 def _build_times(lab: Lab, experiment: str, ratio: float, w1: int) -> list[tuple]:
@@ -143,33 +143,33 @@ def _build_times(lab: Lab, experiment: str, ratio: float, w1: int) -> list[tuple
     return [lab.row(experiment, "cost_guided", m, v, ratio=ratio, w1=w1) for m, v in (("seconds", built.seconds), ("evaluated", len(built.trace)), ("grams", len(built.dictionary)))]
 
 
-def build_vs_sample(spark, sf, collection: str = "names", ratios: Iterable[float] = (0.05, 0.1, 0.2, 0.4)) -> DataFrame:
+def build_vs_sample(spark, sf, collection: str = "names", ratios: Iterable[float] = (0.01, 0.02, 0.04, 0.08)) -> DataFrame:
     """Construction time by sample ratio."""
     lab = Lab(spark, sf, collection)
-    return lab.done([r for ratio in ratios for r in _build_times(lab, "build_vs_sample", ratio, 100)])
+    return lab.done([r for ratio in ratios for r in _build_times(lab, "build_vs_sample", ratio, 50)])
 
 
-def build_vs_workload(spark, sf, collection: str = "names", sizes: Iterable[int] = (50, 100, 200, 400)) -> DataFrame:
+def build_vs_workload(spark, sf, collection: str = "names", sizes: Iterable[int] = (25, 50, 100)) -> DataFrame:
     """Construction time by workload size."""
     lab = Lab(spark, sf, collection)
-    return lab.done([r for w1 in sizes for r in _build_times(lab, "build_vs_workload", 0.1, w1)])
+    return lab.done([r for w1 in sizes for r in _build_times(lab, "build_vs_workload", 0.03, w1)])
 
 
 def _q_min_costs(lab: Lab, experiment: str, ratio: float, w1: int, candidates: Iterable[int]) -> list[tuple]:
-    best, costs = builder.choose_q_min(lab.strings, workload.make(lab.strings, w1, seed=77), lab.w2, candidates, ratio, max_len=8)
+    best, costs = builder.choose_q_min(lab.strings, workload.make(lab.strings, w1, seed=77), lab.w2, candidates, ratio, max_len=6)
     return [lab.row(experiment, "cost_guided", "cost", v, ratio=ratio, w1=w1, q_min=q) for q, v in costs.items()] + [lab.row(experiment, "cost_guided", "best_q_min", best, ratio=ratio, w1=w1)]
 
 
-def q_min_vs_sample(spark, sf, collection: str = "names", candidates: Iterable[int] = (2, 3, 4, 5), ratios: Iterable[float] = (0.05, 0.1)) -> DataFrame:
+def q_min_vs_sample(spark, sf, collection: str = "names", candidates: Iterable[int] = (2, 3, 4), ratios: Iterable[float] = (0.01, 0.03)) -> DataFrame:
     """Cost of the second workload by q_min, for several sample ratios."""
     lab = Lab(spark, sf, collection)
-    return lab.done([r for ratio in ratios for r in _q_min_costs(lab, "q_min_vs_sample", ratio, 100, candidates)])
+    return lab.done([r for ratio in ratios for r in _q_min_costs(lab, "q_min_vs_sample", ratio, 40, candidates)])
 
 
-def q_min_vs_workload(spark, sf, collection: str = "names", candidates: Iterable[int] = (2, 3, 4, 5), sizes: Iterable[int] = (50, 100)) -> DataFrame:
+def q_min_vs_workload(spark, sf, collection: str = "names", candidates: Iterable[int] = (2, 3, 4), sizes: Iterable[int] = (20, 40)) -> DataFrame:
     """The same for several workload sizes."""
     lab = Lab(spark, sf, collection)
-    return lab.done([r for w1 in sizes for r in _q_min_costs(lab, "q_min_vs_workload", 0.05, w1, candidates)])
+    return lab.done([r for w1 in sizes for r in _q_min_costs(lab, "q_min_vs_workload", 0.02, w1, candidates)])
 
 
 def auto_q_min(spark, sf, collections: Iterable[str] = ("names", "titles_synth")) -> DataFrame:
@@ -177,25 +177,25 @@ def auto_q_min(spark, sf, collections: Iterable[str] = ("names", "titles_synth")
     rows = []
     for name in collections:
         lab = Lab(spark, sf, name)
-        rows += _q_min_costs(lab, "auto_q_min", 0.05, 60, (2, 3, 4, 5))
+        rows += _q_min_costs(lab, "auto_q_min", 0.01, 30, (2, 3, 4))
     return lab.done(rows)
 
 
-def compare_builders_size(spark, sf, collection: str = "names", shares: Iterable[int] = (30, 100)) -> DataFrame:
+def compare_builders_size(spark, sf, collection: str = "names", shares: Iterable[int] = (50, 100)) -> DataFrame:
     """Cost-guided and frequency-threshold dictionaries by collection size."""
     out = []
     for share in shares:
         lab = Lab(spark, sf, collection, share=share)
-        out += lab.measures("compare_builders_size", "cost_guided", lab.build(0.2).dictionary)
+        out += lab.measures("compare_builders_size", "cost_guided", lab.build(0.04).dictionary)
         out += lab.measures("compare_builders_size", "frequency", lab.frequent())
         out += lab.measures("compare_builders_size", "fixed", GramDictionary.fixed(lab.q_min))
     return lab.done(out)
 
 
-def compare_builders_k(spark, sf, collection: str = "names", ks: Iterable[int] = (1, 2, 3)) -> DataFrame:
+def compare_builders_k(spark, sf, collection: str = "names", ks: Iterable[int] = (2, 3)) -> DataFrame:
     """The same by k."""
     lab, out = Lab(spark, sf, collection), []
-    dictionaries = {"cost_guided": lab.build(0.2).dictionary, "frequency": lab.frequent()}
+    dictionaries = {"cost_guided": lab.build(0.04).dictionary, "frequency": lab.frequent()}
     for k in ks:
         asked = workload.make(lab.strings, 50, seed=31, k_fixed=k)
         for method, d in dictionaries.items():
@@ -207,12 +207,12 @@ def compare_orders(spark, sf, collection: str = "names") -> DataFrame:
     """Visiting orders of the builder."""
     lab, out = Lab(spark, sf, collection), []
     for order in ("long", "short", "random"):
-        built = lab.build(0.1, order=order)
+        built = lab.build(0.03, order=order)
         out += [*lab.measures("compare_orders", order, built.dictionary), lab.row("compare_orders", order, "grams", len(built.dictionary))]
     return lab.done(out)
 
 
-def fixed_q_sweep(spark, sf, collection: str = "names", qs: Iterable[int] = (2, 3, 4, 5)) -> DataFrame:
+def fixed_q_sweep(spark, sf, collection: str = "names", qs: Iterable[int] = (2, 3, 4)) -> DataFrame:
     """The dilemma of fixed grams: longer ones have shorter lists and weaker bounds."""
     lab = Lab(spark, sf, collection)
     return lab.done([r for q in qs for r in lab.measures("fixed_q_sweep", f"q{q}", GramDictionary.fixed(q), q_min=q)])
@@ -235,7 +235,7 @@ def stress_duplicates(spark, sf) -> DataFrame:
     out = []
     for name in ("part_names", "customer_names"):
         lab = Lab(spark, sf, name)
-        out += lab.measures("stress_duplicates", "cost_guided", lab.build(0.2).dictionary)
+        out += lab.measures("stress_duplicates", "cost_guided", lab.build(0.04).dictionary)
         out += lab.measures("stress_duplicates", "fixed", GramDictionary.fixed(3))
     return lab.done(out)
 
@@ -247,5 +247,5 @@ def summarise(results: DataFrame) -> DataFrame:
 
 EXPERIMENTS = {f"x_{f.__name__}": f for f in (toy_examples, bound_tightness, time_vs_size, accuracy_vs_sample, accuracy_vs_workload, brute_trace, quality_vs_sample, quality_vs_workload, build_vs_sample, build_vs_workload, q_min_vs_sample, q_min_vs_workload, auto_q_min, compare_builders_size, compare_builders_k, compare_orders, fixed_q_sweep, compare_merges, stress_duplicates)}
 EXPERIMENTS |= {f"x_bound_tightness_{n}": (lambda spark, sf, n=n: bound_tightness(spark, sf, n)) for n in ("sentences", "titles_synth")}
-EXPERIMENTS |= {f"x_time_vs_size_{n}": (lambda spark, sf, n=n: time_vs_size(spark, sf, n, (50, 100), (2,))) for n in ("sentences", "titles_synth")}
-EXPERIMENTS |= {f"x_accuracy_vs_sample_{n}": (lambda spark, sf, n=n: accuracy_vs_sample(spark, sf, n, (0.02, 0.1))) for n in ("sentences", "titles_synth")}
+EXPERIMENTS |= {f"x_time_vs_size_{n}": (lambda spark, sf, n=n: time_vs_size(spark, sf, n, (100,), (2,))) for n in ("sentences", "titles_synth")}
+EXPERIMENTS |= {f"x_accuracy_vs_sample_{n}": (lambda spark, sf, n=n: accuracy_vs_sample(spark, sf, n, (0.01, 0.02))) for n in ("sentences", "titles_synth")}
