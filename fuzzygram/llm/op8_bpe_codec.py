@@ -32,9 +32,9 @@ from .common import collector_paused, slices, stage_table, table
 
 #: Words in the compiled lexicon, and cached pieces in a worker process (either bounds memory only; results don't depend on them).
 LEXICON_WORDS = 40_000
-PIECE_CACHE, WORD_CACHE = 900_000, 200_000
+PIECE_CACHE, WORD_CACHE = 700_000, 100_000
 #: Bytes of text that are encoded together.
-TEXT_BYTES = 4 << 20
+TEXT_BYTES = 3 << 20
 
 # Fixed value: the characters that the tokenizers library takes for white space in its split pattern.
 WHITE = r"\t\n\x0b\x0c\r \x85\xa0  -     　"
@@ -340,14 +340,14 @@ class ByteBpe:
         return b"".join(map(self.bytes_of.__getitem__, ids)).decode("utf-8", "replace")
 
     #: Bytes of ids whose strings are put together in one go; more are hashed part by part.
-    TOGETHER = 16 << 20
+    TOGETHER = 1 << 20
 
     def _digest(self, coded: bytes) -> tuple[int, str, str]:
         written, decoded = hashlib.sha256(), hashlib.sha256()
         decoder = codecs.getincrementaldecoder("utf-8")("replace")
         ids = np.frombuffer(coded, np.uint32)
-        for k in range(0, len(ids), self.TOGETHER // 16):
-            part = ids[k : k + self.TOGETHER // 16].astype(np.int64)
+        for k in range(0, len(ids), max(1, self.TOGETHER // 4)):
+            part = ids[k : k + max(1, self.TOGETHER // 4)].astype(np.int64)
             last = k + len(part) == len(ids)
             written.update(self._decimals.join(part)[0][: -1 if last else None])
             decoded.update(decoder.decode(self._bytes.join(part)[0], last).encode())
@@ -355,16 +355,29 @@ class ByteBpe:
 
     def digests(self, texts: list[str]) -> tuple[list[int], list[str], list[str]]:
         """For whole texts: number of ids, sha256 of the decimal ids joined by commas, sha256 of the text decoded from the ids."""
-        coded = self._pieces.encode(texts)
-        if sum(map(len, coded)) > self.TOGETHER:
-            return tuple(map(list, zip(*map(self._digest, coded), strict=True)))
+        out: tuple[list, list, list] = ([], [], [])
+        group: list[bytes] = []
+        size = 0
+        for coded in [*self._pieces.encode(texts), None]:
+            if group and (coded is None or size + len(coded) > self.TOGETHER):
+                for mine, found in zip(out, self._digest_group(group) if size <= self.TOGETHER else zip(*map(self._digest, group), strict=True), strict=True):
+                    mine += found
+                group, size = [], 0
+            if coded is not None:
+                group.append(coded)
+                size += len(coded)
+        return out
+
+    def _digest_group(self, coded: list[bytes]) -> tuple[list[int], list[str], list[str]]:
         ids = np.frombuffer(b"".join(coded), np.uint32).astype(np.int64)
         cuts = np.concatenate([[0], np.cumsum([len(x) // 4 for x in coded])])
-        written, written_at = self._decimals.join(ids)
-        decoded, decoded_at = self._bytes.join(ids)
         sha = lambda x: hashlib.sha256(x).hexdigest()
-        spans = list(zip(written_at[cuts].tolist(), written_at[cuts].tolist()[1:], decoded_at[cuts].tolist(), decoded_at[cuts].tolist()[1:], strict=False))
-        return np.diff(cuts).tolist(), [sha(written[a : max(a, b - 1)]) for a, b, _, _ in spans], [sha(decoded[a:b].decode("utf-8", "replace").encode()) for _, _, a, b in spans]
+        written, at = self._decimals.join(ids)
+        spans = at[cuts].tolist()
+        decimal = [sha(written[a : max(a, b - 1)]) for a, b in zip(spans, spans[1:], strict=False)]
+        decoded, at = self._bytes.join(ids)
+        spans = at[cuts].tolist()
+        return np.diff(cuts).tolist(), decimal, [sha(decoded[a:b].decode("utf-8", "replace").encode()) for a, b in zip(spans, spans[1:], strict=False)]
 
 
 def frequent_words(docs: DataFrame, top: int = LEXICON_WORDS, text_col: str = "text") -> list[str]:
