@@ -32,7 +32,7 @@ from .common import collector_paused, slices, stage_table, table
 
 #: Words in the compiled lexicon, and cached pieces in a worker process (either bounds memory only; results don't depend on them).
 LEXICON_WORDS = 40_000
-PIECE_CACHE, WORD_CACHE = 700_000, 100_000
+PIECE_CACHE, WORD_CACHE = 600_000, 100_000
 #: Bytes of text that are encoded together.
 TEXT_BYTES = 3 << 20
 
