@@ -447,8 +447,11 @@ def encode_documents(docs: DataFrame, path: str, lexicon: bytes, id_col: str = "
     return docs.select(F.col(id_col).alias("id"), F.col(text_col).alias("text")).mapInArrow(run, f"`{id_col}` {kind}, ids array<int>")
 
 
-def codec_digests(docs: DataFrame, path: str, lexicon: bytes, id_col: str = "doc_id", text_col: str = "text", keep: tuple[str, ...] = ()) -> DataFrame:
-    """Encode, then decode those ids: (id, n_tokens, ids_sha256, decoded_sha256), and the named other columns as they were."""
+def codec_digests(docs: DataFrame, path: str, lexicon: bytes, id_col: str = "doc_id", text_col: str = "text", keep: tuple[str, ...] = (), stay: bool = True) -> DataFrame:
+    """Encode, then decode those ids: (id, n_tokens, ids_sha256, decoded_sha256), and the named other columns as they were.
+
+    Without ``stay`` a task drops its codec at its end, which costs time and frees the worker's memory for other stages.
+    """
     shared = docs.sparkSession.sparkContext.broadcast(lexicon)
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
@@ -457,6 +460,8 @@ def codec_digests(docs: DataFrame, path: str, lexicon: bytes, id_col: str = "doc
             with collector_paused():
                 n, ids_sha, text_sha = own.digests([t or "" for t in batch.column("text").to_pylist()])
             yield pa.RecordBatch.from_arrays([batch.column(k) for k in ("id", *(f"keep{i}" for i in range(len(keep))))] + [pa.array(n, pa.int64()), pa.array(ids_sha), pa.array(text_sha)], names=[id_col, *keep, "n_tokens", "ids_sha256", "decoded_sha256"])
+        if not stay:
+            _CODECS.clear()
 
     fields = [f"`{c}` {docs.schema[c].dataType.simpleString()}" for c in (id_col, *keep)]
     picked = docs.select(F.col(id_col).alias("id"), F.col(text_col).alias("text"), *(F.col(c).alias(f"keep{i}") for i, c in enumerate(keep)))
