@@ -23,6 +23,7 @@ import pyarrow as pa
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
+from . import shingles
 from .common import stage_table, table
 from .components import connected_components
 
@@ -168,6 +169,12 @@ def near_duplicates(docs: DataFrame, id_col: str = "doc_id", text_col: str = "te
     edges = found.where("a <> b")
     if not hot.isEmpty():
         edges = edges.union(whole_balls(hot))
+    return grouped(rows, edges, id_col)
+
+
+def grouped(rows: DataFrame, edges: DataFrame, id_col: str) -> DataFrame:
+    """(id, fingerprint, component_id) of the rows (id, fp), by the edges between their fingerprints."""
+    distinct = rows.groupBy("fp").agg(F.min("id").alias("least_id"))
     stars = connected_components(edges)
     rooted = distinct.join(stars.withColumnRenamed("node", "fp"), "fp", "left").select("fp", F.coalesce("root", "fp").alias("root"), "least_id")
     linked = rooted.join(stars.select("root").distinct(), "root", "left_semi")
@@ -177,18 +184,38 @@ def near_duplicates(docs: DataFrame, id_col: str = "doc_id", text_col: str = "te
     return rows.join(named, "fp").select(F.col("id").alias(id_col), F.lower(F.lpad(F.hex("fp"), 16, "0")).alias("fingerprint"), "component_id")
 
 
-def keep_one(docs: DataFrame, id_col: str = "doc_id", text_col: str = "text") -> DataFrame:
-    """The rows of ``docs`` that represent their group: the one with the smallest id; of repeated rows with that id one, rows without id only if their group has none."""
-    ids = near_duplicates(docs, id_col, text_col)
+def similar_texts(docs: DataFrame, id_col: str = "doc_id", text_col: str = "text") -> DataFrame:
+    """(id, fingerprint, component_id) by the similarity of five-word shingle sets; the fingerprint is the set's hash."""
+    sketched = stage_table(docs.sparkSession, shingles.sketches(docs, id_col, text_col), "sketches")
+    return grouped(sketched.select("id", "fp"), shingles.similar_sets(sketched), id_col)
+
+
+def keep_one(docs: DataFrame, id_col: str = "doc_id", text_col: str = "text", by_words: bool = False) -> DataFrame:
+    """The rows of ``docs`` that represent their group: the one with the smallest id; of repeated rows with that id one, rows without id only if their group has none.
+
+    Groups are those of ``near_duplicates``, or with ``by_words`` those of ``similar_texts``.
+    """
+    ids = (similar_texts if by_words else near_duplicates)(docs, id_col, text_col)
+    print_of = _native_set if by_words else _native_fp
     kept = ids.where(F.col(id_col) == F.col("component_id")).select(id_col).distinct()
     with_id = docs.where(F.col(id_col).isNotNull()).join(kept, id_col, "left_semi").dropDuplicates([id_col])
     nameless = ids.where(f"`{id_col}` is null and component_id is null")
     if nameless.isEmpty():
         return with_id.select(docs.columns)
-    alone = docs.where(F.col(id_col).isNull()).join(nameless.select("fingerprint").distinct(), F.lower(F.lpad(F.hex(_native_fp(F.col(text_col))), 16, "0")) == F.col("fingerprint"), "left_semi").dropDuplicates([text_col])
+    alone = docs.where(F.col(id_col).isNull()).join(nameless.select("fingerprint").distinct(), F.lower(F.lpad(F.hex(print_of(F.col(text_col))), 16, "0")) == F.col("fingerprint"), "left_semi").dropDuplicates([text_col])
     return with_id.select(docs.columns).union(alone.select(docs.columns))
 
 
+def _native_set(text):
+    @F.pandas_udf("long")
+    def fp(texts):
+        import pandas as pd
+
+        return pd.Series([shingles.set_hash(shingles.shingle_set(t)) for t in texts], dtype="int64")
+
+    return fp(text)
+
+
 def _native_fp(text):
     @F.pandas_udf("long")
     def fp(texts):
