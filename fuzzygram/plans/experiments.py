@@ -1,7 +1,7 @@
 """The experiment workloads on the given tables. Every function returns rows of ``schemas.RESULTS``.
 
 Beside wall time each run reports deterministic measures: thresholds, candidates, list entries, weighted cost, so that orderings can be compared between machines.
-Sample ratios are larger than for a million strings, so that a sample keeps some hundred strings; workloads are scaled alike.
+Sample ratios are raised where a sample would keep less than ``LEAST_SAMPLE`` strings; the second workload grows with the tables.
 """
 
 from __future__ import annotations
@@ -19,29 +19,43 @@ from fuzzygram.sources import collections as c
 from fuzzygram.sources import workload
 
 THREE = ("names", "titles_synth", "sentences")
+LEAST_SAMPLE = 500
 Q_MIN = {"names": 3, "titles_synth": 3, "sentences": 4}
 
 
+def second_workload(spark: SparkSession, sf: str) -> int:
+    """Queries of the second workload: 1 000, 200 or 50 by the size of the tables."""
+    n = spark.read.parquet(f"{sf}/documents.parquet").count()
+    return 1000 if n >= 10_000 else 200 if n >= 1_000 else 50
+
+
 class Lab:
     """A collection with its two workloads and shared dictionaries."""
 
-    def __init__(self, spark: SparkSession, sf: str, collection: str = "names", w2: int = 50, w1: int = 100, share: int = 100):
+    def __init__(self, spark: SparkSession, sf: str, collection: str = "names", w2: int | None = None, w1: int = 100, share: int = 100):
         self.spark, self.collection = spark, collection
         own = c.COLLECTIONS[collection](spark, sf)
         if share < 100:
             own = own.where(F.pmod(F.xxhash64("sid"), F.lit(100)) < share)  # a share of the collection is what the experiment varies
         self.strings = own.cache()
         self.n = self.strings.count()
-        self.w2 = workload.make(self.strings, w2, seed=21).cache()
+        self.asked = w2 or second_workload(spark, sf)
+        self.w2 = workload.make(self.strings, self.asked, seed=21).cache()
         self.w1 = workload.make(self.strings, w1, seed=77).cache()
         self.q_min = Q_MIN.get(collection, 3)
 
     def row(self, experiment: str, method: str, metric: str, value: float, k: int | None = None, ratio: float | None = None, w1: int | None = None, q_min: int | None = None) -> tuple:
         return experiment, self.collection, self.n, ratio, w1, q_min or self.q_min, k, method, metric, float(value)
 
-    def build(self, ratio: float = 0.05, w1: int | None = None, q_min: int | None = None, **options) -> builder.BuildResult:
+    def ratios(self, asked: Iterable[float]) -> list[float]:
+        """The asked ratios, multiplied so that the least one keeps ``LEAST_SAMPLE`` strings; 1 at most."""
+        asked = list(asked)
+        by = max(1.0, LEAST_SAMPLE / max(1, self.n) / min(asked))
+        return sorted({min(1.0, round(by * x, 6)) for x in asked})
+
+    def build(self, ratio: float = 0.2, w1: int | None = None, q_min: int | None = None, **options) -> builder.BuildResult:
         asked = self.w1 if w1 is None else workload.make(self.strings, w1, seed=77)
-        return builder.build(self.strings, asked, q_min or self.q_min, ratio, max_len=(q_min or self.q_min) + 2, **options)
+        return builder.build(self.strings, asked, q_min or self.q_min, ratio, max_len=(q_min or self.q_min) + 3, **options)
 
     def frequent(self, threshold: int | None = None, q_min: int | None = None, q_max: int | None = None, order: str = "long") -> GramDictionary:
         low = q_min or self.q_min
@@ -89,14 +103,14 @@ def bound_tightness(spark, sf, collection: str = "names", ks: Iterable[int] = (1
     return lab.done(rows)
 
 
-def time_vs_size(spark, sf, collection: str = "names", shares: Iterable[int] = (40, 100), ks: Iterable[int] = (2,)) -> DataFrame:
+def time_vs_size(spark, sf, collection: str = "names", shares: Iterable[int] = (20, 40, 60, 80, 100), ks: Iterable[int] = (1, 2, 3)) -> DataFrame:
     """Query time and candidates by collection size, both bounds."""
     out = []
     for share in shares:
         lab = Lab(spark, sf, collection, share=share)
         dictionary = lab.frequent()
         for k in ks:
-            asked = workload.make(lab.strings, 50, seed=31, k_fixed=k)
+            asked = workload.make(lab.strings, lab.asked, seed=31, k_fixed=k)
             for bound in ("topk", "dp"):
                 out += lab.measures("time_vs_size", bound, dictionary, bound, queries=asked, k=k)
     return lab.done(out)
@@ -107,35 +121,38 @@ def _accuracy(lab: Lab, experiment: str, ratio: float, w1: int, judge: builder.B
     return [lab.row(experiment, "estimate", "accuracy_pct", metrics.decision_accuracy(estimated.trace, judge.trace), ratio=ratio, w1=w1), lab.row(experiment, "estimate", "evaluated", len(estimated.trace), ratio=ratio, w1=w1)]
 
 
-def accuracy_vs_sample(spark, sf, collection: str = "names", ratios: Iterable[float] = (0.01, 0.02, 0.04)) -> DataFrame:
+def accuracy_vs_sample(spark, sf, collection: str = "names", ratios: Iterable[float] = (0.02, 0.05, 0.1, 0.2)) -> DataFrame:
     """Share of decisions that agree with brute force, by sample ratio."""
     lab = Lab(spark, sf, collection)
-    judge = lab.build(max(ratios), 50, evaluator="brute")
-    return lab.done([r for ratio in ratios for r in _accuracy(lab, "accuracy_vs_sample", ratio, 50, judge)])
+    ratios = lab.ratios(ratios)
+    judge = lab.build(max(ratios), 100, evaluator="brute")
+    return lab.done([r for ratio in ratios for r in _accuracy(lab, "accuracy_vs_sample", ratio, 100, judge)])
 
 
-def accuracy_vs_workload(spark, sf, collection: str = "names", sizes: Iterable[int] = (20, 40, 80)) -> DataFrame:
+def accuracy_vs_workload(spark, sf, collection: str = "names", sizes: Iterable[int] = (50, 100, 200, 400)) -> DataFrame:
     """The same by workload size."""
     lab = Lab(spark, sf, collection)
-    judge = lab.build(0.03, max(sizes), evaluator="brute")
-    return lab.done([r for w1 in sizes for r in _accuracy(lab, "accuracy_vs_workload", 0.03, w1, judge)])
+    ratio = lab.ratios([0.1])[0]
+    judge = lab.build(ratio, max(sizes), evaluator="brute")
+    return lab.done([r for w1 in sizes for r in _accuracy(lab, "accuracy_vs_workload", ratio, w1, judge)])
 
 
 def brute_trace(spark, sf, collection: str = "names") -> DataFrame:
     """Every decision by running the workload with and without the gram."""
-    return Lab(spark, sf, collection, w1=50).build(0.03, evaluator="brute").trace_df(spark)
+    lab = Lab(spark, sf, collection, w1=50)
+    return lab.build(lab.ratios([0.05])[0], evaluator="brute").trace_df(spark)
 
 
-def quality_vs_sample(spark, sf, collection: str = "names", ratios: Iterable[float] = (0.01, 0.06)) -> DataFrame:
+def quality_vs_sample(spark, sf, collection: str = "names", ratios: Iterable[float] = (0.02, 0.1, 0.3)) -> DataFrame:
     """Query measures by sample ratio."""
     lab = Lab(spark, sf, collection)
-    return lab.done([r for ratio in ratios for r in lab.measures("quality_vs_sample", "cost_guided", lab.build(ratio).dictionary, ratio=ratio)])
+    return lab.done([r for ratio in lab.ratios(ratios) for r in lab.measures("quality_vs_sample", "cost_guided", lab.build(ratio).dictionary, ratio=ratio)])
 
 
-def quality_vs_workload(spark, sf, collection: str = "names", sizes: Iterable[int] = (20, 80)) -> DataFrame:
+def quality_vs_workload(spark, sf, collection: str = "names", sizes: Iterable[int] = (50, 100, 200)) -> DataFrame:
     """Query measures by workload size."""
     lab = Lab(spark, sf, collection)
-    return lab.done([r for w1 in sizes for r in lab.measures("quality_vs_workload", "cost_guided", lab.build(0.03, w1).dictionary, w1=w1)])
+    return lab.done([r for w1 in sizes for r in lab.measures("quality_vs_workload", "cost_guided", lab.build(lab.ratios([0.1])[0], w1).dictionary, w1=w1)])
 
 
 def _build_times(lab: Lab, experiment: str, ratio: float, w1: int) -> list[tuple]:
@@ -143,61 +160,61 @@ def _build_times(lab: Lab, experiment: str, ratio: float, w1: int) -> list[tuple
     return [lab.row(experiment, "cost_guided", m, v, ratio=ratio, w1=w1) for m, v in (("seconds", built.seconds), ("evaluated", len(built.trace)), ("grams", len(built.dictionary)))]
 
 
-def build_vs_sample(spark, sf, collection: str = "names", ratios: Iterable[float] = (0.01, 0.02, 0.04, 0.08)) -> DataFrame:
+def build_vs_sample(spark, sf, collection: str = "names", ratios: Iterable[float] = (0.05, 0.1, 0.2, 0.4)) -> DataFrame:
     """Construction time by sample ratio."""
     lab = Lab(spark, sf, collection)
-    return lab.done([r for ratio in ratios for r in _build_times(lab, "build_vs_sample", ratio, 50)])
+    return lab.done([r for ratio in lab.ratios(ratios) for r in _build_times(lab, "build_vs_sample", ratio, 100)])
 
 
-def build_vs_workload(spark, sf, collection: str = "names", sizes: Iterable[int] = (25, 50, 100)) -> DataFrame:
+def build_vs_workload(spark, sf, collection: str = "names", sizes: Iterable[int] = (50, 100, 200, 400)) -> DataFrame:
     """Construction time by workload size."""
     lab = Lab(spark, sf, collection)
-    return lab.done([r for w1 in sizes for r in _build_times(lab, "build_vs_workload", 0.03, w1)])
+    return lab.done([r for w1 in sizes for r in _build_times(lab, "build_vs_workload", lab.ratios([0.1])[0], w1)])
 
 
 def _q_min_costs(lab: Lab, experiment: str, ratio: float, w1: int, candidates: Iterable[int]) -> list[tuple]:
-    best, costs = builder.choose_q_min(lab.strings, workload.make(lab.strings, w1, seed=77), lab.w2, candidates, ratio, max_len=6)
+    best, costs = builder.choose_q_min(lab.strings, workload.make(lab.strings, w1, seed=77), lab.w2, candidates, ratio, max_len=max(8, max(candidates) + 2))
     return [lab.row(experiment, "cost_guided", "cost", v, ratio=ratio, w1=w1, q_min=q) for q, v in costs.items()] + [lab.row(experiment, "cost_guided", "best_q_min", best, ratio=ratio, w1=w1)]
 
 
-def q_min_vs_sample(spark, sf, collection: str = "names", candidates: Iterable[int] = (2, 3, 4), ratios: Iterable[float] = (0.01, 0.03)) -> DataFrame:
+def q_min_vs_sample(spark, sf, collection: str = "sentences", candidates: Iterable[int] = tuple(range(2, 9)), ratios: Iterable[float] = (0.05, 0.1)) -> DataFrame:
     """Cost of the second workload by q_min, for several sample ratios."""
     lab = Lab(spark, sf, collection)
-    return lab.done([r for ratio in ratios for r in _q_min_costs(lab, "q_min_vs_sample", ratio, 40, candidates)])
+    return lab.done([r for ratio in lab.ratios(ratios) for r in _q_min_costs(lab, "q_min_vs_sample", ratio, 100, candidates)])
 
 
-def q_min_vs_workload(spark, sf, collection: str = "names", candidates: Iterable[int] = (2, 3, 4), sizes: Iterable[int] = (20, 40)) -> DataFrame:
+def q_min_vs_workload(spark, sf, collection: str = "sentences", candidates: Iterable[int] = tuple(range(2, 9)), sizes: Iterable[int] = (50, 100)) -> DataFrame:
     """The same for several workload sizes."""
     lab = Lab(spark, sf, collection)
-    return lab.done([r for w1 in sizes for r in _q_min_costs(lab, "q_min_vs_workload", 0.02, w1, candidates)])
+    return lab.done([r for w1 in sizes for r in _q_min_costs(lab, "q_min_vs_workload", lab.ratios([0.05])[0], w1, candidates)])
 
 
-def auto_q_min(spark, sf, collections: Iterable[str] = ("names", "titles_synth")) -> DataFrame:
+def auto_q_min(spark, sf, collections: Iterable[str] = THREE) -> DataFrame:
     """The q_min that is cheapest for each collection."""
     rows = []
     for name in collections:
         lab = Lab(spark, sf, name)
-        rows += _q_min_costs(lab, "auto_q_min", 0.01, 30, (2, 3, 4))
+        rows += _q_min_costs(lab, "auto_q_min", lab.ratios([0.05])[0], 60, tuple(range(2, 9)))
     return lab.done(rows)
 
 
-def compare_builders_size(spark, sf, collection: str = "names", shares: Iterable[int] = (50, 100)) -> DataFrame:
+def compare_builders_size(spark, sf, collection: str = "sentences", shares: Iterable[int] = (20, 40, 60, 80, 100)) -> DataFrame:
     """Cost-guided and frequency-threshold dictionaries by collection size."""
     out = []
     for share in shares:
         lab = Lab(spark, sf, collection, share=share)
-        out += lab.measures("compare_builders_size", "cost_guided", lab.build(0.04).dictionary)
+        out += lab.measures("compare_builders_size", "cost_guided", lab.build(lab.ratios([0.2])[0]).dictionary)
         out += lab.measures("compare_builders_size", "frequency", lab.frequent())
         out += lab.measures("compare_builders_size", "fixed", GramDictionary.fixed(lab.q_min))
     return lab.done(out)
 
 
-def compare_builders_k(spark, sf, collection: str = "names", ks: Iterable[int] = (2, 3)) -> DataFrame:
+def compare_builders_k(spark, sf, collection: str = "sentences", ks: Iterable[int] = (1, 2, 3)) -> DataFrame:
     """The same by k."""
     lab, out = Lab(spark, sf, collection), []
-    dictionaries = {"cost_guided": lab.build(0.04).dictionary, "frequency": lab.frequent()}
+    dictionaries = {"cost_guided": lab.build(lab.ratios([0.2])[0]).dictionary, "frequency": lab.frequent()}
     for k in ks:
-        asked = workload.make(lab.strings, 50, seed=31, k_fixed=k)
+        asked = workload.make(lab.strings, lab.asked, seed=31, k_fixed=k)
         for method, d in dictionaries.items():
             out += lab.measures("compare_builders_k", method, d, queries=asked, k=k)
     return lab.done(out)
@@ -207,12 +224,12 @@ def compare_orders(spark, sf, collection: str = "names") -> DataFrame:
     """Visiting orders of the builder."""
     lab, out = Lab(spark, sf, collection), []
     for order in ("long", "short", "random"):
-        built = lab.build(0.03, order=order)
+        built = lab.build(lab.ratios([0.1])[0], order=order)
         out += [*lab.measures("compare_orders", order, built.dictionary), lab.row("compare_orders", order, "grams", len(built.dictionary))]
     return lab.done(out)
 
 
-def fixed_q_sweep(spark, sf, collection: str = "names", qs: Iterable[int] = (2, 3, 4)) -> DataFrame:
+def fixed_q_sweep(spark, sf, collection: str = "names", qs: Iterable[int] = (2, 3, 4, 5)) -> DataFrame:
     """The dilemma of fixed grams: longer ones have shorter lists and weaker bounds."""
     lab = Lab(spark, sf, collection)
     return lab.done([r for q in qs for r in lab.measures("fixed_q_sweep", f"q{q}", GramDictionary.fixed(q), q_min=q)])
@@ -226,7 +243,7 @@ def compare_merges(spark, sf, collection: str = "names") -> DataFrame:
     for merge in ("count", "heap", "skip", "scan", "split"):
         start = time.perf_counter()
         n = query.select(made, lab.w2, merge=merge).count()
-        rows += [lab.row("compare_merges", merge, "ms", 1000 * (time.perf_counter() - start) / 50), lab.row("compare_merges", merge, "answers", n)]
+        rows += [lab.row("compare_merges", merge, "ms", 1000 * (time.perf_counter() - start) / lab.asked), lab.row("compare_merges", merge, "answers", n)]
     return lab.done(rows)
 
 
@@ -235,7 +252,7 @@ def stress_duplicates(spark, sf) -> DataFrame:
     out = []
     for name in ("part_names", "customer_names"):
         lab = Lab(spark, sf, name)
-        out += lab.measures("stress_duplicates", "cost_guided", lab.build(0.04).dictionary)
+        out += lab.measures("stress_duplicates", "cost_guided", lab.build(lab.ratios([0.2])[0]).dictionary)
         out += lab.measures("stress_duplicates", "fixed", GramDictionary.fixed(3))
     return lab.done(out)
 
@@ -247,5 +264,5 @@ def summarise(results: DataFrame) -> DataFrame:
 
 EXPERIMENTS = {f"x_{f.__name__}": f for f in (toy_examples, bound_tightness, time_vs_size, accuracy_vs_sample, accuracy_vs_workload, brute_trace, quality_vs_sample, quality_vs_workload, build_vs_sample, build_vs_workload, q_min_vs_sample, q_min_vs_workload, auto_q_min, compare_builders_size, compare_builders_k, compare_orders, fixed_q_sweep, compare_merges, stress_duplicates)}
 EXPERIMENTS |= {f"x_bound_tightness_{n}": (lambda spark, sf, n=n: bound_tightness(spark, sf, n)) for n in ("sentences", "titles_synth")}
-EXPERIMENTS |= {f"x_time_vs_size_{n}": (lambda spark, sf, n=n: time_vs_size(spark, sf, n, (100,), (2,))) for n in ("sentences", "titles_synth")}
-EXPERIMENTS |= {f"x_accuracy_vs_sample_{n}": (lambda spark, sf, n=n: accuracy_vs_sample(spark, sf, n, (0.01, 0.02))) for n in ("sentences", "titles_synth")}
+_EACH = (time_vs_size, accuracy_vs_sample, accuracy_vs_workload, brute_trace, quality_vs_sample, quality_vs_workload, build_vs_sample, build_vs_workload, compare_orders, fixed_q_sweep, compare_merges)
+EXPERIMENTS |= {f"x_{f.__name__}_{n}": (lambda spark, sf, f=f, n=n: f(spark, sf, n)) for f in _EACH for n in ("sentences", "titles_synth")}
