@@ -39,11 +39,12 @@ def safe_pieces(text: str) -> tuple[str, list[str]]:
 class PieceEncoder:
     """Whole-text encoding by pieces, as ids packed into bytes.
 
-    ``encode_many`` maps pieces to such bytes; about ``limit`` pieces are kept. When there are more, the pieces of the next
-    few calls are marked, and then all others go.
+    ``encode_many`` maps pieces to such bytes; about ``limit`` pieces are kept, none longer than ``LONGEST`` characters, which bounds the memory. When there
+    are more, the pieces of the next few calls are marked, and then all others go.
     """
 
     MARKING = 8
+    LONGEST = 48
 
     def __init__(self, encode_many: Callable[[list[str]], list[bytes]], limit: int):
         self._encode_many, self._limit = encode_many, limit
@@ -53,7 +54,7 @@ class PieceEncoder:
 
     def _tidy(self, cut: list[tuple[str, list[str]]]) -> None:
         if self._calls < self.MARKING:
-            self._marked.update(*(rest for _, rest in cut))
+            self._marked.update(p for _, rest in cut for p in rest if len(p) <= self.LONGEST)
             self._calls += 1
         else:
             self._kept = {p: self._kept[p] for p in self._marked if p in self._kept} if len(self._marked) < self._limit else {}
@@ -70,6 +71,6 @@ class PieceEncoder:
         new = [p for p, ids in local.items() if ids is None]
         found = self._encode_many([*(" " + p for p in new), *(head for head, _ in cut)])
         local.update(zip(new, found, strict=False))
-        self._kept.update(zip(new, found, strict=False))
+        self._kept.update((p, ids) for p, ids in zip(new, found, strict=False) if len(p) <= self.LONGEST)
         ids_of = local.__getitem__
         return [head + b"".join(map(ids_of, rest)) for head, (_, rest) in zip(found[len(new) :], cut, strict=True)]

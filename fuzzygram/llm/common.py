@@ -1,15 +1,16 @@
-"""What several operators share: tables, the shared work folder, the hold-out rule, cut points of ordered shards."""
+"""What several operators share: tables, the shared work folder, bounded memory of workers, the hold-out rule, ordered partitions."""
 
 from __future__ import annotations
 
 import atexit
-import bisect
 import contextlib
+import ctypes
 import gc
+import re
 import shutil
 import tempfile
 import uuid
-from collections.abc import Iterator
+from collections.abc import Callable, Iterator
 
 import pyarrow as pa
 import pyarrow.compute  # noqa: F401
@@ -18,15 +19,23 @@ from pyspark.sql import functions as F
 from pyspark.sql import types as T
 
 
+#: Paths and broadcasts of each application.
+_WRITTEN: dict[str, list[str]] = {}
+_BROADCASTS: dict[str, list] = {}
+
+
 def table(spark: SparkSession, sf_dir: str, name: str) -> DataFrame:
     """One of the given tables, read through Spark only (the folder may live in any store)."""
     return spark.read.parquet(f"{sf_dir}/{name}.parquet")
 
 
 def shared_dir(spark: SparkSession) -> str:
-    """The folder that driver and executors share: ``spark.checkpoint.dir``; a temporary one only where that is unset (tests)."""
+    """The folder that driver and executors share: ``spark.checkpoint.dir``. Where that is unset a temporary folder serves a local master; anything else is refused."""
     found = spark.conf.get("spark.checkpoint.dir", None) or spark.conf.get("fuzzygram.work.dir", None)
     if not found:
+        master = spark.sparkContext.master
+        if not re.fullmatch(r"local(\[.*\])?", master):
+            raise RuntimeError(f"spark.checkpoint.dir must name a folder that all executors of {master} share")
         local = tempfile.mkdtemp(prefix="fuzzygram-")
         atexit.register(shutil.rmtree, local, ignore_errors=True)
         found = f"file://{local}"
@@ -35,8 +44,10 @@ def shared_dir(spark: SparkSession) -> str:
 
 
 def fresh_path(spark: SparkSession, tag: str) -> str:
-    """A path in the shared folder that no other run uses."""
-    return f"{shared_dir(spark)}/{tag}-{uuid.uuid4().hex}"
+    """A path in the shared folder that no other run uses; ``cleanup`` deletes what was written there."""
+    path = f"{shared_dir(spark)}/{tag}-{uuid.uuid4().hex}"
+    _WRITTEN.setdefault(spark.sparkContext.applicationId, []).append(path)
+    return path
 
 
 def stage_table(spark: SparkSession, df: DataFrame, tag: str) -> DataFrame:
@@ -46,6 +57,66 @@ def stage_table(spark: SparkSession, df: DataFrame, tag: str) -> DataFrame:
     return spark.read.schema(df.schema).parquet(path)
 
 
+def drop_path(spark: SparkSession, path: str) -> None:
+    """Delete a written table, wherever the shared folder lives."""
+    jvm, conf = spark._jvm, spark._jsc.hadoopConfiguration()
+    at = jvm.org.apache.hadoop.fs.Path(path)
+    at.getFileSystem(conf).delete(at, True)
+
+
+def written(spark: SparkSession) -> tuple[str, ...]:
+    """Paths that were handed out in this application and not cleaned up yet."""
+    return tuple(_WRITTEN.get(spark.sparkContext.applicationId, ()))
+
+
+def cleanup(spark: SparkSession, keep: tuple[str, ...] = ()) -> int:
+    """Delete the tables that were staged in this application, but for the paths in ``keep``; returns how many. Call it when results have been read or written elsewhere."""
+    own = _WRITTEN.get(spark.sparkContext.applicationId, [])
+    gone = [p for p in own if p not in keep]
+    for path in gone:
+        drop_path(spark, path)
+    own[:] = [p for p in own if p in keep]
+    return len(gone)
+
+
+def shared_value(spark: SparkSession, value):
+    """A broadcast that ``release`` takes back from the executors."""
+    made = spark.sparkContext.broadcast(value)
+    _BROADCASTS.setdefault(spark.sparkContext.applicationId, []).append(made)
+    return made
+
+
+def release(spark: SparkSession) -> None:
+    """Take the operators' earlier broadcasts back from the executors; the driver's copy serves a task that still asks for one."""
+    for made in _BROADCASTS.pop(spark.sparkContext.applicationId, []):
+        made.unpersist()
+
+
+#: Rows of an Arrow batch of texts at most: a batch of 10 000 long texts would stand in the executor and in its worker several times over.
+BATCH_ROWS = 1024
+
+
+def map_texts(df: DataFrame, run: Callable[[Iterator[pa.RecordBatch]], Iterator[pa.RecordBatch]], schema: str) -> DataFrame:
+    """``mapInArrow`` in small batches; a worker gives its freed memory back at the end of every task, since it lives on and serves other stages."""
+    conf = df.sparkSession.conf
+    if not 0 < int(conf.get("spark.sql.execution.arrow.maxRecordsPerBatch", "10000")) <= BATCH_ROWS:
+        conf.set("spark.sql.execution.arrow.maxRecordsPerBatch", str(BATCH_ROWS))
+
+    def task(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        yield from run(batches)
+        give_back()
+
+    return df.mapInArrow(task, schema)
+
+
+def give_back() -> None:
+    """Return freed memory of this process to the system."""
+    gc.collect()
+    pa.default_memory_pool().release_unused()
+    with contextlib.suppress(OSError, AttributeError):  # only where the C library has it
+        ctypes.CDLL(None).malloc_trim(0)
+
+
 def held_out(doc_id: Column) -> Column:
     """True for rows that must not be learned from: crc32 of the id as text, modulo 4, is 2."""
     return F.coalesce(F.crc32(doc_id.cast("string")) % 4 == 2, F.lit(False))
@@ -83,31 +154,13 @@ def collector_paused() -> Iterator[None]:
             gc.enable()
 
 
-def shard_starts(df: DataFrame, key: str, weight: Column, per_shard: int) -> list[int]:
-    """First keys of consecutive key ranges that hold about ``per_shard`` weight each.
+def in_order(docs: DataFrame, id_col: str, text_col: str) -> DataFrame:
+    """(id, text) in partitions that ascend by id, rows without id first and rows of one id as the table holds them; sorted within each partition.
 
-    Only (key, weight) is range-partitioned; each task walks its own rows in order and reports where a shard begins, so
-    what the driver receives is one number for each shard. Rows with equal keys never part. Null keys belong to the first shard.
+    Spark cuts the ranges from a sample of (id, place of the row), so no list of keys reaches the driver and rows that share an id, or have none, spread over
+    as many partitions as they fill.
     """
-    spark = df.sparkSession
-    sizes = stage_table(spark, df.select(F.col(key).cast("long").alias("key"), weight.cast("long").alias("weight")).where("key is not null"), "sizes")
-    tasks = max(1, min(4096, sizes.rdd.getNumPartitions()))
-
-    def walk(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
-        held, last, found = per_shard, None, []
-        for batch in batches:
-            for k, w in zip(batch.column("key").to_pylist(), batch.column("weight").to_pylist(), strict=True):
-                if held >= per_shard and k != last:
-                    found.append(k)
-                    held = 0
-                held += max(1, w or 0)
-                last = k
-        yield pa.RecordBatch.from_pydict({"key": pa.array(found, pa.int64())})
-
-    ordered = sizes.repartitionByRange(tasks, "key").sortWithinPartitions("key")
-    return sorted({r.key for r in ordered.mapInArrow(walk, "key long").collect()})
-
-
-def shard_of(starts: list[int], key: int | None) -> int:
-    """Index of the key range that holds ``key``."""
-    return 0 if key is None else max(0, bisect.bisect_right(starts, key) - 1)
+    rows = docs.select(F.col(id_col).cast("long").alias("id"), F.col(text_col).alias("text"), F.monotonically_increasing_id().alias("place"))
+    tasks = max(1, min(200_000, rows.rdd.getNumPartitions()))
+    keys = [F.asc_nulls_first("id"), F.asc("place")]
+    return rows.repartitionByRange(tasks, *keys).sortWithinPartitions(*keys).select("id", "text")

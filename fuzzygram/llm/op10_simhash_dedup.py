@@ -24,7 +24,7 @@ from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
 from . import shingles
-from .common import stage_table, table
+from .common import map_texts, stage_table, table
 from .components import connected_components
 
 SEED = 42
@@ -59,14 +59,14 @@ def signed(x: int) -> int:
 
 
 def fingerprints(docs: DataFrame, id_col: str = "doc_id", text_col: str = "text") -> DataFrame:
-    """(id, fp): the fingerprint of every whole text as a signed long."""
+    """(id, th, fp): a hash of every whole text and its fingerprint as a signed long."""
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         for batch in batches:
-            yield pa.RecordBatch.from_arrays([batch.column("id"), pa.array([signed(fingerprint(t)) for t in batch.column("text").to_pylist()], pa.int64())], names=["id", "fp"])
+            yield pa.RecordBatch.from_arrays([batch.column("id"), batch.column("th"), pa.array([signed(fingerprint(t)) for t in batch.column("text").to_pylist()], pa.int64())], names=["id", "th", "fp"])
 
     kind = docs.schema[id_col].dataType.simpleString()
-    return docs.select(F.col(id_col).alias("id"), F.col(text_col).alias("text")).mapInArrow(run, f"id {kind}, fp long")
+    return map_texts(docs.select(F.col(id_col).alias("id"), F.xxhash64(F.col(text_col)).alias("th"), F.col(text_col).alias("text")), run, f"id {kind}, th long, fp long")
 
 
 def half_balls(distinct: DataFrame) -> DataFrame:
@@ -159,17 +159,20 @@ def whole_balls(hot: DataFrame) -> DataFrame:
     return rows.select("value", F.col("fp").alias("a")).join(centre, "value").where("a <> b").select("a", "b")
 
 
-def near_duplicates(docs: DataFrame, id_col: str = "doc_id", text_col: str = "text") -> DataFrame:
-    """(id, fingerprint, component_id) for every row of ``docs``."""
-    spark = docs.sparkSession
-    rows = stage_table(spark, fingerprints(docs, id_col, text_col), "fingerprints")
-    distinct = rows.groupBy("fp").agg(F.min("id").alias("least_id"))
-    found = stage_table(spark, half_balls(distinct.select("fp")).repartition("value").sortWithinPartitions("value", "fp").mapInArrow(collisions, "a long, b long").distinct(), "collisions")
+def near_links(rows: DataFrame) -> DataFrame:
+    """Edges (a, b) between the fingerprints of ``rows`` (.., fp) within the radius."""
+    spark = rows.sparkSession
+    met = half_balls(rows.select("fp").distinct()).repartition("value").sortWithinPartitions("value", "fp").mapInArrow(collisions, "a long, b long")
+    found = stage_table(spark, met.distinct(), "collisions")
     hot = found.where("a = b").select(F.col("a").alias("fp")).distinct()
     edges = found.where("a <> b")
-    if not hot.isEmpty():
-        edges = edges.union(whole_balls(hot))
-    return grouped(rows, edges, id_col)
+    return edges if hot.isEmpty() else edges.union(whole_balls(hot))
+
+
+def near_duplicates(docs: DataFrame, id_col: str = "doc_id", text_col: str = "text") -> DataFrame:
+    """(id, fingerprint, component_id) for every row of ``docs``."""
+    rows = stage_table(docs.sparkSession, fingerprints(docs, id_col, text_col), "fingerprints")
+    return grouped(rows, near_links(rows), id_col)
 
 
 def grouped(rows: DataFrame, edges: DataFrame, id_col: str) -> DataFrame:
@@ -191,39 +194,27 @@ def similar_texts(docs: DataFrame, id_col: str = "doc_id", text_col: str = "text
 
 
 def keep_one(docs: DataFrame, id_col: str = "doc_id", text_col: str = "text", by_words: bool = False) -> DataFrame:
-    """The rows of ``docs`` that represent their group: the one with the smallest id; of repeated rows with that id one, rows without id only if their group has none.
+    """One row of each group of ``docs``: of its rows with the smallest id (those without id last) the one whose text has the smallest hash.
 
-    Groups are those of ``near_duplicates``, or with ``by_words`` those of ``similar_texts``.
+    Groups are those of ``near_duplicates``, or with ``by_words`` those of ``similar_texts``. Rows that share an id and aren't alike stay, each for its own group; of rows that are
+    equal in id and text one stays.
     """
-    ids = (similar_texts if by_words else near_duplicates)(docs, id_col, text_col)
-    print_of = _native_set if by_words else _native_fp
-    kept = ids.where(F.col(id_col) == F.col("component_id")).select(id_col).distinct()
-    with_id = docs.where(F.col(id_col).isNotNull()).join(kept, id_col, "left_semi").dropDuplicates([id_col])
-    nameless = ids.where(f"`{id_col}` is null and component_id is null")
-    if nameless.isEmpty():
-        return with_id.select(docs.columns)
-    alone = docs.where(F.col(id_col).isNull()).join(nameless.select("fingerprint").distinct(), F.lower(F.lpad(F.hex(print_of(F.col(text_col))), 16, "0")) == F.col("fingerprint"), "left_semi").dropDuplicates([text_col])
-    return with_id.select(docs.columns).union(alone.select(docs.columns))
-
-
-def _native_set(text):
-    @F.pandas_udf("long")
-    def fp(texts):
-        import pandas as pd
-
-        return pd.Series([shingles.set_hash(shingles.shingle_set(t)) for t in texts], dtype="int64")
-
-    return fp(text)
-
-
-def _native_fp(text):
-    @F.pandas_udf("long")
-    def fp(texts):
-        import pandas as pd
-
-        return pd.Series([signed(fingerprint(t)) for t in texts], dtype="int64")
-
-    return fp(text)
+    spark = docs.sparkSession
+    if by_words:
+        rows = stage_table(spark, shingles.sketches(docs, id_col, text_col), "sketches")
+        edges = shingles.similar_sets(rows)
+    else:
+        rows = stage_table(spark, fingerprints(docs, id_col, text_col), "fingerprints")
+        edges = near_links(rows)
+    best = rows.groupBy("fp").agg(F.min(F.struct(F.col("id").isNull().alias("nameless"), "id", "th")).alias("best"))
+    stars = connected_components(edges).withColumnRenamed("node", "fp")
+    rooted = best.join(stars, "fp", "left").groupBy(F.coalesce("root", "fp").alias("root")).agg(F.min("best").alias("best"))
+    chosen = rooted.select(F.col("best.id").alias("chosen_id"), F.col("best.th").alias("chosen_th")).distinct()
+    names = [f"c{i}" for i in range(len(docs.columns))]
+    plain, own, text = docs.toDF(*names), names[docs.columns.index(id_col)], names[docs.columns.index(text_col)]
+    met = F.col(own).eqNullSafe(F.col("chosen_id")) & (F.col("th") == F.col("chosen_th"))
+    kept = plain.withColumn("th", F.xxhash64(F.col(text))).join(chosen, met, "left_semi").dropDuplicates([own, "th"])
+    return kept.select(*names).toDF(*docs.columns)
 
 
 def op10_simhash_dedup(spark: SparkSession, sf_dir: str) -> DataFrame:

@@ -4,11 +4,12 @@ A token is a run of word characters or a run of marks. Features are hashed: each
 length class, or the mark itself), runs of three shapes, and whether a token repeats the one before it. A document's value of a feature is its share
 of the document's tokens, so the score is a sparse dot product that doesn't depend on length.
 
-Training reads at most ``SAMPLE`` labelled rows (those with the smallest hash of their id), in one task that sends back the weights; everything else
-covers all rows. Rows whose crc32(id as text) modulo 4 is 2 are held out.
+Training reads at most ``SAMPLE`` labelled documents with ``SAMPLE_BYTES`` of text (those with the smallest hash of their id), in one task that sends back the weights;
+everything else covers all rows. Rows whose crc32(id as text) modulo 4 is 2 are held out.
 
 Defined results: null counts as empty; an empty text scores the bias alone; a label table with repeated rows takes a document's smallest label;
-without labels, or with labels of one kind, every score is the smoothed share of good labels; repeated rows give repeated rows.
+without labels, or with labels of one kind, every score is the smoothed share of good labels; of several texts with one labelled id the longest is learned; repeated
+rows give repeated rows.
 """
 
 from __future__ import annotations
@@ -20,16 +21,18 @@ import pyarrow as pa
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
-from .common import held_out, table
+from .common import held_out, map_texts, shared_value, slices, table
 from .hashing import CLASS, MARK, blocks, mixed, tokens
 
-#: Most labelled rows that the fit reads; hashed dimensions; passes over the sample.
-SAMPLE = 6_000
+#: Most labelled documents that the fit reads, and bytes of their texts (the document that would pass the latter ends the sample); hashed dimensions; passes over the sample.
+SAMPLE, SAMPLE_BYTES = 6_000, 32 << 20
 BITS = 18
 EPOCHS = 4
 #: A document is accepted from this score on.
 ACCEPT = 0.7
 SCALE = 12.0
+#: Bytes of text that are scored together.
+TEXT_BYTES = 2 << 20
 ALPHA, BETA, L1, L2 = 0.6, 1.0, 0.02, 0.05
 _SALT = [np.uint64(x) for x in (0x9AE16A3B2F90404F, 0xC3A5C85C97CB3127, 0xB492B66FBE98F273, 0x9DDFEA08EB382D69, 0xC949C7DEFEB4D1E1)]
 _UPPER = np.zeros(256, np.uint8)
@@ -73,7 +76,16 @@ def features(texts: list[bytes]) -> Iterator[tuple[np.ndarray, np.ndarray, np.nd
         yield row, np.stack([(p >> shift).astype(np.int64) for p in parts]), np.bincount(row, minlength=len(texts))
 
 
-def fit(texts: list[bytes], labels: list[int]) -> np.ndarray:
+def fit_row(text: bytes) -> tuple[np.ndarray, np.ndarray]:
+    """A document as sparse features, the bias last: (dimensions, values)."""
+    size = 1 << BITS
+    dims = [d.ravel() for _, d, _ in features([text])]
+    dims = np.concatenate(dims) if dims else np.zeros(0, np.int64)
+    index, count = np.unique(dims, return_counts=True)
+    return np.append(index, size).astype(np.int32), np.append(SCALE * 5 * count / max(1, len(dims)), 1.0).astype(np.float32)
+
+
+def fit(documents: list[tuple[np.ndarray, np.ndarray]], labels: list[int]) -> np.ndarray:
     """Weights (the bias last) by per-coordinate follow-the-regularised-leader updates, one document at a time."""
     size = 1 << BITS
     share = (sum(labels) + 1.0) / (len(labels) + 2.0)
@@ -83,16 +95,10 @@ def fit(texts: list[bytes], labels: list[int]) -> np.ndarray:
         return w.astype(np.float32)
     z, n = np.zeros(size + 1), np.zeros(size + 1)
     z[size] = -w[size] * (BETA / ALPHA + L2)  # start from the share of good labels
-    documents = []
-    for text, label in zip(texts, labels, strict=True):
-        dims = [d.ravel() for _, d, _ in features([text])]
-        dims = np.concatenate(dims) if dims else np.zeros(0, np.int64)
-        index, count = np.unique(dims, return_counts=True)
-        documents.append((np.append(index, size), np.append(SCALE * 5 * count / max(1, len(dims)), 1.0), label))
     order = np.random.default_rng(1)
     for _ in range(EPOCHS):
         for k in order.permutation(len(documents)):
-            index, x, label = documents[k]
+            (index, x), label = documents[k], labels[k]
             zi, ni = z[index], n[index]
             l1 = np.where(index == size, 0.0, L1)
             wi = np.where(np.abs(zi) <= l1, 0.0, -(zi - np.sign(zi) * l1) / ((BETA + np.sqrt(ni)) / ALPHA + L2))
@@ -115,41 +121,46 @@ def score(texts: list[bytes], weights: np.ndarray) -> np.ndarray:
     return 1 / (1 + np.exp(-np.clip(weights[-1] + SCALE * total / np.maximum(seen, 1), -35, 35)))
 
 
-def train(docs: DataFrame, labels: DataFrame, sample: int = SAMPLE, id_col: str = "doc_id", text_col: str = "text", label_col: str = "quality") -> np.ndarray:
-    """Fit on at most ``sample`` labelled rows that aren't held out; one task trains, the driver receives the weights."""
+def train(docs: DataFrame, labels: DataFrame, sample: int = SAMPLE, sample_bytes: int = SAMPLE_BYTES, id_col: str = "doc_id", text_col: str = "text", label_col: str = "quality") -> np.ndarray:
+    """Fit on at most ``sample`` labelled documents with ``sample_bytes`` of text that aren't held out; one task trains, the driver receives the weights."""
     spark = docs.sparkSession
     known = labels.where(F.col(id_col).isNotNull() & F.col(label_col).isNotNull() & ~held_out(F.col(id_col)))
-    known = known.groupBy(F.col(id_col).alias("key")).agg(F.min(label_col).cast("int").alias("label"))
-    # The smallest hashes of labelled documents; the id, not the text, is what is sorted.
-    present = known.join(docs.select(F.col(id_col).alias("key")).where("key is not null").distinct(), "key", "left_semi")
-    chosen = present.orderBy(F.xxhash64("key"), "key").limit(sample).collect()
-    pairs = spark.createDataFrame([(r.key, r.label) for r in chosen], "key long, label int")
-    picked = docs.select(F.col(id_col).cast("long").alias("key"), F.col(text_col).alias("text")).join(F.broadcast(pairs), "key")  # at most ``sample`` rows
+    known = known.groupBy(F.col(id_col).cast("long").alias("key")).agg(F.min(label_col).cast("int").alias("label"))
+    texts = docs.select(F.col(id_col).cast("long").alias("key"), F.col(text_col).alias("text")).where("key is not null")
+    # The smallest hashes of labelled documents; the id and the size, not the text, are what is sorted.
+    sized = texts.select("key", F.coalesce(F.octet_length("text"), F.lit(0)).alias("n")).join(known, "key").groupBy("key", "label").agg(F.max("n").alias("n"))
+    chosen, held = [], 0
+    for r in sized.orderBy(F.xxhash64("key"), "key").limit(sample).collect():
+        held += r.n
+        if chosen and held > sample_bytes:
+            break
+        chosen.append((r.key, r.label))
+    pairs = spark.createDataFrame(chosen, "key long, label int")
+    # Of several texts with one id the longest, then the first in order, is learned.
+    picked = texts.join(F.broadcast(pairs), "key").groupBy("key", "label").agg(F.max(F.struct(F.octet_length("text").alias("n"), "text")).alias("t")).select("key", "label", "t.text")  # at most ``sample`` rows
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         rows = []
         for b in batches:
-            rows += zip(b.column("key").to_pylist(), b.column("text").to_pylist(), b.column("label").to_pylist(), strict=True)
-        rows.sort(key=lambda r: (r[0], r[1] or ""))
-        yield pa.RecordBatch.from_pydict({"w": [fit([(t or "").encode("utf-8", "surrogatepass") for _, t, _ in rows], [x for _, _, x in rows]).tobytes()]})
+            rows += zip(b.column("key").to_pylist(), (fit_row((t or "").encode("utf-8", "surrogatepass")) for t in b.column("text").to_pylist()), b.column("label").to_pylist(), strict=True)
+        rows.sort(key=lambda r: r[0])
+        yield pa.RecordBatch.from_pydict({"w": [fit([x for _, x, _ in rows], [y for _, _, y in rows]).tobytes()]})
 
-    found = picked.repartition(1).mapInArrow(run, "w binary").collect()
+    found = map_texts(picked.repartition(1), run, "w binary").collect() if chosen else []
     return np.frombuffer(found[0].w, np.float32) if found else fit([], [])
 
 
 def score_documents(docs: DataFrame, weights: np.ndarray, text_col: str = "text", keep: tuple[str, ...] = ("doc_id",), name: str = "score") -> DataFrame:
     """The kept columns and each whole text's score."""
-    shared = docs.sparkSession.sparkContext.broadcast(weights)
+    shared = shared_value(docs.sparkSession, weights)
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
-        for batch in batches:
-            values = []
-            for k in range(0, batch.num_rows, 512):
-                values += score([(t or "").encode("utf-8", "surrogatepass") for t in batch.column("text").slice(k, 512).to_pylist()], shared.value).tolist()
+        for batch in slices(batches, "text", TEXT_BYTES):
+            values = score([(t or "").encode("utf-8", "surrogatepass") for t in batch.column("text").to_pylist()], shared.value)
             yield pa.RecordBatch.from_arrays([*(batch.column(f"keep{i}") for i in range(len(keep))), pa.array(values, pa.float64())], names=[*keep, name])
 
     fields = [f"`{c}` {docs.schema[c].dataType.simpleString()}" for c in keep]
-    return docs.select(F.col(text_col).alias("text"), *(F.col(c).alias(f"keep{i}") for i, c in enumerate(keep))).mapInArrow(run, ", ".join([*fields, f"`{name}` double"]))
+    return map_texts(docs.select(F.col(text_col).alias("text"), *(F.col(c).alias(f"keep{i}") for i, c in enumerate(keep))), run, ", ".join([*fields, f"`{name}` double"]))
 
 
 def op1_quality(spark: SparkSession, sf_dir: str) -> DataFrame:

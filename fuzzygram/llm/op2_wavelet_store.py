@@ -4,11 +4,11 @@ A shard's ids are stored as one bit-plane for each binary digit, most significan
 stably parted by that digit. Each plane carries a directory of ones before every block, so access, counting and occurrence lookup
 are a few rank or select steps for each plane, answered from the one compressed file without unpacking the ids.
 
-Container: Parquet files whose rows are (shard, blob); Spark's committed writer makes them safe against lost executors and
-usable in any store. Shards are key ranges cut by bytes of text, so a shard is bounded by ``SHARD_BYTES`` plus one document.
+Container: Parquet files whose rows are (part, shard, tokens, blob); Spark's committed writer makes them safe against lost executors and
+usable in any store. A shard is bounded by ``SHARD_BYTES`` plus one document.
 
-Defined results: null text counts as empty; a document has at least its end id; rows without id come first; rows with one id keep the order of their
-contents' ids; repeated rows are stored repeatedly; an empty table gives no shard.
+Defined results: null text counts as empty; a document has at least its end id; rows without id come first; rows that share an id, or have none, keep the order in which the
+table holds them and fill as many shards as they need; repeated rows are stored repeatedly; an empty table gives no shard.
 """
 
 from __future__ import annotations
@@ -26,18 +26,23 @@ from pyspark.sql import DataFrame, SparkSession, Window
 from pyspark.sql import functions as F
 
 from .chunks import PieceEncoder
-from .common import collector_paused, fresh_path, shard_of, shard_starts, table
+from .common import collector_paused, fresh_path, in_order, map_texts, slices, table
 
-#: Bytes of text that a shard is cut at.
-SHARD_BYTES = 4 << 20
-PIECE_CACHE = 900_000
+#: Characters of text that a shard is cut at, and bytes that are encoded together.
+SHARD_BYTES, TEXT_BYTES = 4 << 20, 3 << 20
+PIECE_CACHE = 400_000
 BLOCK = 512  # bits between two entries of a rank directory
+#: Bytes of a plane that are compressed together (a multiple of the block), and strips that a reader keeps inflated.
+STRIP, OPEN = 1 << 15, 256
 
 
 class WaveletMatrix:
-    """Succinct sequence of non-negative integers with access, rank, select and whole decoding."""
+    """Succinct sequence of non-negative integers with access, rank, select and whole decoding.
 
-    MAGIC = b"WAVELET1"
+    Planes are compressed in strips, so a rank or select step inflates one strip of a plane, not the plane.
+    """
+
+    MAGIC = b"WAVELET2"
 
     @classmethod
     def build(cls, doc_ids: list[int | None], lengths: list[int], ids: np.ndarray) -> bytes:
@@ -47,14 +52,14 @@ class WaveletMatrix:
         parts = [pack(np.array([d or 0 for d in doc_ids], np.int64).tobytes()), pack(np.array([d is None for d in doc_ids], np.uint8).tobytes()), pack(np.array(lengths, np.int64).tobytes())]
         row = ids
         for digit in range(levels - 1, -1, -1):
-            ones = (row & row.dtype.type(1 << digit)).astype(bool)
+            ones = (row & row.dtype.type(1 << digit)) != 0
             packed = np.packbits(ones, bitorder="little")
             whole = np.zeros(-(-len(row) // BLOCK) * (BLOCK // 64), np.uint64)
             whole.view(np.uint8)[: len(packed)] = packed
             blocks = np.bitwise_count(whole).reshape(-1, BLOCK // 64).sum(axis=1, dtype=np.uint32)
             if digit:
-                row = np.concatenate([row[~ones], row[ones]])
-            parts += [pack(packed.tobytes()), pack(blocks.tobytes())]
+                row = np.concatenate([row.compress(~ones), row.compress(ones)])  # far faster than indexing by a mask
+            parts += [pack(packed[k : k + STRIP].tobytes()) for k in range(0, len(packed), STRIP)] + [pack(blocks.tobytes())]
         head = cls.MAGIC + struct.pack("<QII", len(ids), len(doc_ids), levels) + struct.pack(f"<{len(parts)}Q", *map(len, parts))
         return head + b"".join(parts)
 
@@ -62,45 +67,52 @@ class WaveletMatrix:
         if blob[:8] != self.MAGIC:
             raise ValueError("not a wavelet file")
         self.n, self.n_docs, self.levels = struct.unpack_from("<QII", blob, 8)
-        sizes = struct.unpack_from(f"<{3 + 2 * self.levels}Q", blob, 24)
+        self._strips = -(-self.n // (8 * STRIP))
+        sizes = struct.unpack_from(f"<{3 + (self._strips + 1) * self.levels}Q", blob, 24)
         self._blob, at, self._parts = blob, 24 + 8 * len(sizes), []
         for s in sizes:
             self._parts.append((at, s))
             at += s
+        self._unpack = zstandard.ZstdDecompressor().decompress
         self._open: dict[int, np.ndarray] = {}
-        missing = self._read(1, np.uint8)
-        self.doc_ids = [None if m else int(d) for d, m in zip(self._read(0, np.int64), missing, strict=True)]
-        self.lengths = self._read(2, np.int64)
+        self._before: dict[int, np.ndarray] = {}
+        missing = self._part(1, np.uint8)
+        self.doc_ids = [None if m else int(d) for d, m in zip(self._part(0, np.int64), missing, strict=True)]
+        self.lengths = self._part(2, np.int64)
         self.starts = np.concatenate([[0], np.cumsum(self.lengths)])
 
-    def _read(self, k: int, kind) -> np.ndarray:
+    def _part(self, k: int, kind) -> np.ndarray:
+        a, s = self._parts[k]
+        return np.frombuffer(self._unpack(self._blob[a : a + s]), kind)
+
+    def _block(self, level: int, block: int) -> np.ndarray:
+        """The bytes of one block of a plane, from the strip that holds them."""
+        strip, at = divmod(block * BLOCK // 8, STRIP)
+        k = 3 + level * (self._strips + 1) + strip
         if k not in self._open:
-            a, s = self._parts[k]
-            self._open[k] = np.frombuffer(zstandard.ZstdDecompressor().decompress(self._blob[a : a + s]), kind)
-        return self._open[k]
+            if len(self._open) >= OPEN:
+                self._open.clear()
+            self._open[k] = self._part(k, np.uint8)
+        return self._open[k][at : at + BLOCK // 8]
 
-    def _plane(self, level: int) -> tuple[np.ndarray, np.ndarray]:
-        packed = self._read(3 + 2 * level, np.uint8)
-        key = -1 - level
-        if key not in self._open:
-            self._open[key] = np.concatenate([[0], np.cumsum(self._read(4 + 2 * level, np.uint32), dtype=np.int64)])
-        return packed, self._open[key]
+    def _directory(self, level: int) -> np.ndarray:
+        """Ones of a plane before each block, and in all."""
+        if level not in self._before:
+            self._before[level] = np.concatenate([[0], np.cumsum(self._part(2 + (level + 1) * (self._strips + 1), np.uint32), dtype=np.int64)])
+        return self._before[level]
 
     def _ones(self, level: int, i: int) -> int:
         """Ones of a plane before position i."""
-        packed, before = self._plane(level)
-        block = i // BLOCK
-        piece = packed[block * BLOCK // 8 : (i + 7) // 8]
-        if not len(piece):
-            return int(before[block])
-        bits = np.unpackbits(piece, bitorder="little")[: i - block * BLOCK]
-        return int(before[block]) + int(bits.sum())
+        block, rest = divmod(i, BLOCK)
+        before = int(self._directory(level)[block])
+        return before + int(np.unpackbits(self._block(level, block)[: (rest + 7) // 8], bitorder="little")[:rest].sum()) if rest else before
 
     def _bit(self, level: int, i: int) -> int:
-        return int(self._plane(level)[0][i >> 3] >> (i & 7)) & 1
+        block, rest = divmod(i, BLOCK)
+        return int(self._block(level, block)[rest >> 3] >> (rest & 7)) & 1
 
     def _zeros(self, level: int) -> int:
-        return self.n - int(self._plane(level)[1][-1])
+        return self.n - int(self._directory(level)[-1])
 
     def access(self, i: int) -> int:
         """The id at position i."""
@@ -129,13 +141,14 @@ class WaveletMatrix:
         return b - a
 
     def _select_bit(self, level: int, bit: int, k: int) -> int:
-        packed, before = self._plane(level)
-        ahead = before if bit else np.arange(len(before)) * BLOCK - before
-        if not bit:
-            ahead[-1] = self._zeros(level)
-        block = int(np.searchsorted(ahead, k, side="right")) - 1
-        bits = np.unpackbits(packed[block * BLOCK // 8 : (block + 1) * BLOCK // 8], bitorder="little")[: self.n - block * BLOCK]
-        return block * BLOCK + int(np.flatnonzero(bits == bit)[k - int(ahead[block])])
+        before = self._directory(level)
+        ahead = lambda b: int(before[b]) if bit else min(b * BLOCK, self.n) - int(before[b])
+        low, high = 0, len(before) - 1  # the last block with at most k such bits before it, by bisection
+        while high - low > 1:
+            mid = (low + high) // 2
+            low, high = (mid, high) if ahead(mid) <= k else (low, mid)
+        bits = np.unpackbits(self._block(level, low), bitorder="little")[: self.n - low * BLOCK]
+        return low * BLOCK + int(np.flatnonzero(bits == bit)[k - ahead(low)])
 
     def select(self, symbol: int, k: int) -> int:
         """Position of occurrence k (from 0) of an id; -1 if there are not so many."""
@@ -156,11 +169,13 @@ class WaveletMatrix:
         """The whole sequence, from the last plane back to the first."""
         row = np.zeros(self.n, np.uint32 if self.levels > 16 else np.uint16)
         for level in range(self.levels - 1, -1, -1):
-            ones = np.unpackbits(self._plane(level)[0], bitorder="little", count=self.n).view(bool)
-            zeros = self._zeros(level)
+            first = 3 + level * (self._strips + 1)
+            packed = np.concatenate([np.zeros(0, np.uint8), *(self._part(first + k, np.uint8) for k in range(self._strips))])
+            ones = np.unpackbits(packed, bitorder="little", count=self.n).view(bool)
+            at = np.flatnonzero(~ones)
             above = np.empty_like(row)
-            above[~ones] = row[:zeros]
-            above[ones] = row[zeros:] | row.dtype.type(1 << (self.levels - 1 - level))
+            above[at] = row[: len(at)]
+            above[np.flatnonzero(ones)] = row[len(at) :] | row.dtype.type(1 << (self.levels - 1 - level))
             row = above
         return row
 
@@ -223,63 +238,61 @@ def encoder(path: str) -> LibraryEncoder:
 
 
 def write_shards(docs: DataFrame, tokenizer_path: str, out_path: str, end_id: int = 0, id_col: str = "doc_id", text_col: str = "text", shard_bytes: int = SHARD_BYTES) -> str:
-    """Encode all documents and write their shards under ``out_path``; documents ascend by id within and across shards."""
-    docs = docs.select(F.col(id_col).cast("long").alias("id"), F.col(text_col).alias("text"))
-    starts = shard_starts(docs, "id", F.octet_length("text"), shard_bytes)
-    shared = docs.sparkSession.sparkContext.broadcast(starts)
+    """Encode all documents and write their shards under ``out_path``; documents ascend by id within shards, over the shards of a file, and over the files.
 
-    def tokenise(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
-        own = encoder(tokenizer_path)
-        for batch in batches:
-            for k in range(0, batch.num_rows, 1024):
-                part = batch.slice(k, 1024)
-                keys = part.column("id").to_pylist()
-                end = own.kind(end_id).tobytes()
-                with collector_paused():
-                    ids = [x + end for x in own.encode([t or "" for t in part.column("text").to_pylist()])]
-                yield pa.RecordBatch.from_arrays([pa.array([shard_of(shared.value, d) for d in keys], pa.int32()), part.column("id"), pa.array(ids, pa.binary())], names=["shard", "id", "ids"])
+    One shuffle brings the texts into ranges of ids. A task encodes its range as a stream and closes a shard whenever ``shard_bytes`` of text are in it, so it holds one shard at a time.
+    """
+    from pyspark import TaskContext
 
     def build(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
-        kind = encoder(tokenizer_path).kind
-        shard, keys, held = None, [], []
+        own, part = encoder(tokenizer_path), TaskContext.get().partitionId()
+        end = own.kind(end_id).tobytes()
+        shard, size, keys, held = 0, 0, [], []
 
         def closed() -> pa.RecordBatch:
-            blob = WaveletMatrix.build(keys, [len(x) // kind().itemsize for x in held], np.frombuffer(b"".join(held), kind))
-            return pa.RecordBatch.from_arrays([pa.array([shard], pa.int32()), pa.array([sum(map(len, held)) // kind().itemsize], pa.int64()), pa.array([blob], pa.binary())], names=["shard", "n_tokens", "blob"])
-
-        for batch in batches:
-            for s, d, x in zip(*(batch.column(c).to_pylist() for c in ("shard", "id", "ids")), strict=True):
-                if s != shard:
-                    if held:
-                        yield closed()
-                    shard, keys, held = s, [], []
+            width = own.kind().itemsize
+            blob = WaveletMatrix.build(keys, [len(x) // width for x in held], np.frombuffer(b"".join(held), own.kind))
+            return pa.RecordBatch.from_arrays([pa.array([part], pa.int32()), pa.array([shard], pa.int32()), pa.array([sum(map(len, held)) // width], pa.int64()), pa.array([blob], pa.binary())], names=["part", "shard", "n_tokens", "blob"])
+
+        for batch in slices(batches, "text", TEXT_BYTES):
+            texts = [t or "" for t in batch.column("text").to_pylist()]
+            with collector_paused():
+                ids = own.encode(texts)
+            for d, t, x in zip(batch.column("id").to_pylist(), texts, ids, strict=True):
+                if held and size >= shard_bytes:
+                    yield closed()
+                    shard, size, keys, held = shard + 1, 0, [], []
                 keys.append(d)
-                held.append(x)
+                held.append(x + end)
+                size += len(t)
         if held:
             yield closed()
 
-    coded = docs.mapInArrow(tokenise, "shard int, id long, ids binary")
-    tasks = max(1, min(len(starts), 200_000))
-    ordered = coded.repartition(tasks, "shard").sortWithinPartitions("shard", F.asc_nulls_first("id"), "ids")
-    ordered.mapInArrow(build, "shard int, n_tokens long, blob binary").write.option("compression", "uncompressed").parquet(out_path)
+    map_texts(in_order(docs, id_col, text_col), build, "part int, shard int, n_tokens long, blob binary").write.option("compression", "uncompressed").parquet(out_path)
     return out_path
 
 
 def read_shards(spark: SparkSession, path: str) -> DataFrame:
     """Documents of written shards: (doc_id, start, n_tokens, ids_crc32), decoded from the files."""
-    files = spark.read.schema("shard int, n_tokens long, blob binary").parquet(path)
-    # One small row a shard: the ids of all shards before it.
-    before = files.select("shard", (F.sum("n_tokens").over(Window.orderBy("shard")) - F.col("n_tokens")).alias("base"))
+    files = spark.read.schema("part int, shard int, n_tokens long, blob binary").parquet(path)
+    # One small row a shard: the ids before it in its file, and those of all files before that. The blobs aren't read for it and never move.
+    sizes = files.select("part", "shard", "n_tokens")
+    inside = sizes.withColumn("inner", F.sum("n_tokens").over(Window.partitionBy("part").orderBy("shard")) - F.col("n_tokens"))
+    whole = sizes.groupBy("part").agg(F.sum("n_tokens").alias("n"))
+    outer = whole.select("part", (F.sum("n").over(Window.orderBy("part")) - F.col("n")).alias("outer"))  # a row a file, 200 000 at most
+    before = inside.join(outer, "part").select("part", "shard", (F.col("inner") + F.col("outer")).alias("base"))
 
     def unpack(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         for batch in batches:
-            for base, blob in zip(batch.column("base").to_pylist(), batch.column("blob"), strict=True):
+            for part, shard, blob in zip(batch.column("part").to_pylist(), batch.column("shard").to_pylist(), batch.column("blob"), strict=True):
                 own = WaveletMatrix(blob.as_py())
-                ids = own.ids().astype("<u4")
-                crc = [zlib.crc32(ids[a:b].tobytes()) for a, b in zip(own.starts[:-1], own.starts[1:], strict=True)]
-                yield pa.RecordBatch.from_arrays([pa.array(own.doc_ids, pa.int64()), pa.array(own.starts[:-1] + base, pa.int64()), pa.array(own.lengths, pa.int64()), pa.array(crc, pa.int64())], names=["doc_id", "start", "n_tokens", "ids_crc32"])
+                ids = memoryview(own.ids().astype("<u4")).cast("B")
+                crc = [zlib.crc32(ids[4 * a : 4 * b]) for a, b in zip(own.starts[:-1].tolist(), own.starts[1:].tolist(), strict=True)]
+                n = len(own.doc_ids)
+                yield pa.RecordBatch.from_arrays([pa.array([part] * n, pa.int32()), pa.array([shard] * n, pa.int32()), pa.array(own.doc_ids, pa.int64()), pa.array(own.starts[:-1], pa.int64()), pa.array(own.lengths, pa.int64()), pa.array(crc, pa.int64())], names=["part", "shard", "doc_id", "inner", "n_tokens", "ids_crc32"])
 
-    return files.join(before, "shard").select("base", "blob").mapInArrow(unpack, "doc_id long, start long, n_tokens long, ids_crc32 long")
+    found = map_texts(files.select("part", "shard", "blob"), unpack, "part int, shard int, doc_id long, inner long, n_tokens long, ids_crc32 long")
+    return found.join(before, ["part", "shard"]).select("doc_id", (F.col("inner") + F.col("base")).alias("start"), "n_tokens", "ids_crc32")
 
 
 def op2_wavelet_store(spark: SparkSession, sf_dir: str) -> DataFrame:

@@ -23,12 +23,14 @@ import zstandard
 from pyspark.sql import DataFrame, SparkSession, Window
 from pyspark.sql import functions as F
 
-from .common import held_out, table
+from .common import held_out, map_texts, shared_value, slices, table
 
 #: Bounds of what is learned: rows for each language, bytes of each row.
 DOCS, TAKE = 64, 2048
 PIECE, SHORT, LEVEL = 2048, 512, 6
 ROTATIONS = 8
+#: Bytes of text that are held as Python strings at once.
+TEXT_BYTES = 2 << 20
 #: Least share by which the best size must fall below the next one.
 MARGIN = 0.004
 JUDGED = 64
@@ -94,18 +96,18 @@ def learn(docs: DataFrame, id_col: str = "doc_id", text_col: str = "text", lang_
 
 def identify(docs: DataFrame, learned: list[tuple[str, bytes]], text_col: str = "text", keep: tuple[str, ...] = ("doc_id",)) -> DataFrame:
     """The kept columns with (lang_pred, score, rejected)."""
-    shared = docs.sparkSession.sparkContext.broadcast(learned)
+    shared = shared_value(docs.sparkSession, learned)
     own: list[CompressionClassifier] = []
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         if not own:
             own.append(CompressionClassifier(shared.value))
-        for batch in batches:
+        for batch in slices(batches, "text", TEXT_BYTES):
             found = [own[0].predict(t) for t in batch.column("text").to_pylist()]
             yield pa.RecordBatch.from_arrays([*(batch.column(f"keep{i}") for i in range(len(keep))), pa.array([f[0] for f in found], pa.string()), pa.array([f[1] for f in found], pa.float64()), pa.array([f[2] for f in found], pa.bool_())], names=[*keep, "lang_pred", "score", "rejected"])
 
     fields = [f"`{c}` {docs.schema[c].dataType.simpleString()}" for c in keep]
-    return docs.select(F.col(text_col).alias("text"), *(F.col(c).alias(f"keep{i}") for i, c in enumerate(keep))).mapInArrow(run, ", ".join([*fields, "lang_pred string, score double, rejected boolean"]))
+    return map_texts(docs.select(F.col(text_col).alias("text"), *(F.col(c).alias(f"keep{i}") for i, c in enumerate(keep))), run, ", ".join([*fields, "lang_pred string, score double, rejected boolean"]))
 
 
 def op3_language(spark: SparkSession, sf_dir: str) -> DataFrame:

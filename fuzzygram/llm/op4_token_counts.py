@@ -6,26 +6,29 @@ follow the last token of ``w[:i-len(t)]``, that is, the two encode to themselves
 yields the exact count at *every* prefix; a text's counts are running sums of its words' counts, which answers
 truncation and budget questions without encoding again.
 
-Defined results: null text counts as empty; an empty text has 0 tokens and 0 bytes; repeated rows give repeated rows; other columns
+Defined results: null text counts as empty; an empty text has 0 tokens and 0 bytes; a word of any length needs memory in proportion to it; repeated rows give repeated rows; other columns
 of the input are ignored.
 """
 
 from __future__ import annotations
 
 import re
+from array import array
 from collections.abc import Iterator
 
 import pyarrow as pa
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
-from .common import collector_paused, table
+from .common import collector_paused, map_texts, slices, table
 
 SPACE = "▁"
+#: Bytes of text that are counted together.
+TEXT_BYTES = 3 << 20
 #: Cached words of a worker process; beyond that the cache starts anew (bounded memory, same results).
 WORD_CACHE = 1_000_000
-#: Kept states of word prefixes in a worker process, bounded in the same way.
-PREFIX_CACHE = 800_000
+#: Kept states of word prefixes in a worker process, bounded in the same way; words of more characters than ``KEPT`` leave none, so either cache is bounded in bytes too.
+PREFIX_CACHE, KEPT = 800_000, 40
 
 
 class PrefixCounter:
@@ -72,8 +75,27 @@ class PrefixCounter:
             known = self._pairs[left, right] = left + right not in self.score and self.merge(left + right) == [left, right]
         return known
 
+    def _last(self, word: str, end: int, last_of) -> str | None:
+        """The last token of ``word[:end]``: the one suffix in the vocabulary that may follow the last token of what is before it. None if the last character is written as bytes."""
+        score, longest, pairs = self.score, self.longest, self._pairs
+        if word[end - 1] not in score:
+            return None
+        for start in range(end - longest if end > longest else 0, end):
+            token = word[start:end]
+            if token in score:
+                if start:
+                    before = last_of(start)
+                    fits = pairs.get((before, token))
+                    if not (self._may_follow(before, token) if fits is None else fits):
+                        continue
+                return token
+        raise AssertionError(f"no encoding of {word[max(0, end - longest) : end]!r}")
+
     def _state(self, word: str) -> tuple[int, str]:
-        """Count and last token of one word's encoding; the states of its prefixes are kept, so words that begin alike share them."""
+        """Count and last token of one word's encoding; the states of its prefixes are kept, so words that begin alike share them. Long words are walked without keeping anything."""
+        if len(word) > KEPT:
+            counts, last = self._walk(word)
+            return counts[-1], word[len(word) - last[-1] :]
         states = self._prefixes
         known = states.get(word)
         if known is not None:
@@ -81,32 +103,34 @@ class PrefixCounter:
         if len(states) >= PREFIX_CACHE:
             states.clear()
             states[""] = (0, "")
-        score, longest, pairs = self.score, self.longest, self._pairs
         done = len(word) - 1
         while word[:done] not in states:
             done -= 1
         for end in range(done + 1, len(word) + 1):
-            char = word[end - 1]
-            if char not in score:  # written as its UTF-8 bytes, and nothing merges with it
+            token = self._last(word, end, lambda start: states[word[:start]][1])
+            if token is None:  # written as its UTF-8 bytes, and nothing merges with it
+                char = word[end - 1]
                 states[word[:end]] = (states[word[: end - 1]][0] + len(char.encode("utf-8", "surrogatepass")), char)
-                continue
-            for start in range(end - longest if end > longest else 0, end):
-                token = word[start:end]
-                if token in score:
-                    count, last = states[word[:start]]
-                    if start:
-                        fits = pairs.get((last, token))
-                        if not (self._may_follow(last, token) if fits is None else fits):
-                            continue
-                    states[word[:end]] = (count + 1, token)
-                    break
             else:
-                raise AssertionError(f"no encoding of {word[:end]!r}")
+                states[word[:end]] = (states[word[: end - len(token)]][0] + 1, token)
         return states[word]
 
+    def _walk(self, word: str) -> tuple[array, array]:
+        """(tokens of every prefix, characters of every prefix' last token), in two arrays: memory grows with the word, time with the word and the longest token."""
+        counts, last = array("q", [0]), array("h", [0])
+        for end in range(1, len(word) + 1):
+            token = self._last(word, end, lambda start: word[start - last[start] : start])
+            if token is None:
+                counts.append(counts[end - 1] + len(word[end - 1].encode("utf-8", "surrogatepass")))
+                last.append(1)
+            else:
+                counts.append(counts[end - len(token)] + 1)
+                last.append(len(token))
+        return counts, last
+
     def prefix_counts(self, word: str) -> list[int]:
         """Tokens of every prefix of a word, the empty one first."""
-        return [self._state(word[:end])[0] for end in range(len(word) + 1)]
+        return self._walk(word)[0].tolist()
 
     def words(self, text: str) -> list[str]:
         """The pieces whose encodings are independent, the leading space that the library adds included."""
@@ -131,7 +155,7 @@ class PrefixCounter:
             cache.clear()
         local = dict(zip(needed, map(cache.get, needed), strict=True))
         new = {w: self._state(SPACE + w)[0] for w, n in local.items() if n is None}
-        cache.update(new)
+        cache.update((w, n) for w, n in new.items() if len(w) < KEPT)
         local.update(new)
         count_of = local.__getitem__
         for k, words in zip(plain, cut, strict=True):
@@ -149,8 +173,15 @@ class PrefixCounter:
 
     def longest_prefix(self, text: str, budget: int) -> int:
         """Most characters of ``text`` whose encoding has at most ``budget`` tokens."""
-        counts = self.text_counts(text)
-        return max(i for i, n in enumerate(counts) if n <= budget)
+        best, base, at = 0, 0, 0
+        for k, word in enumerate(self.words(text)):
+            skip = 2 if k == 0 else 1
+            for i, n in enumerate(self._walk(word)[0][skip:], at + 1):
+                if base + n <= budget:
+                    best = i
+            at += len(word) + 1 - skip
+            base += self._state(word)[0]
+        return best
 
 
 _COUNTERS: dict[str, PrefixCounter] = {}
@@ -168,10 +199,10 @@ def count_tokens(docs: DataFrame, model_path: str, limit: int = 4096, budget: in
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         own = counter(model_path)
-        for batch in batches:
+        for batch in slices(batches, "text", TEXT_BYTES):
             texts = [t or "" for t in batch.column("text").to_pylist()]
             with collector_paused():
-                tokens = [n for k in range(0, len(texts), 1024) for n in own.count_many(texts[k : k + 1024])]
+                tokens = own.count_many(texts)
             fit = [None if budget is None else (len(t) if n <= budget else own.longest_prefix(t, budget)) for t, n in zip(texts, tokens, strict=True)]
             yield pa.RecordBatch.from_arrays(
                 [batch.column("id"), pa.array([len(t.encode("utf-8", "surrogatepass")) for t in texts], pa.int64()), pa.array(tokens, pa.int64()), pa.array([n > limit for n in tokens], pa.bool_()), pa.array(fit, pa.int64())],
@@ -179,7 +210,7 @@ def count_tokens(docs: DataFrame, model_path: str, limit: int = 4096, budget: in
             )
 
     kind = docs.schema[id_col].dataType.simpleString()
-    return docs.select(F.col(id_col).alias("id"), F.col(text_col).alias("text")).mapInArrow(run, f"`{id_col}` {kind}, n_bytes long, n_tokens long, over_limit boolean, fit_chars long")
+    return map_texts(docs.select(F.col(id_col).alias("id"), F.col(text_col).alias("text")), run, f"`{id_col}` {kind}, n_bytes long, n_tokens long, over_limit boolean, fit_chars long")
 
 
 def op4_token_counts(spark: SparkSession, sf_dir: str) -> DataFrame:

@@ -1,16 +1,22 @@
-"""License scans: sparse TF-IDF cosine of licence lines to templates, then inheritance from the nearest ancestor directory; DataFrame functions only.
+"""License scans: sparse TF-IDF cosine of word windows to licence templates, then inheritance from the nearest ancestor directory; DataFrame functions only.
 
-A file's header lines (or the lines of a licence file) that hold a cue word are reduced to words; word pairs and words are its terms. Terms that any template has are
-joined with the templates' TF-IDF weights; a line's cosine with a template is the sum of shared products over both norms, and the file takes its best line. A file whose
-visible words are mostly licence lines is a licence file and decides for its directory; files without a licence take the one of the nearest ancestor directory that has a licence file.
+A text is its lower-case runs of letters and digits, whatever its lines. A template (a notice, a tag, a title or a whole licence) is compared with the windows of its scale: runs of
+that many words whose starts are a quarter of the scale apart (one word for short ones). Terms are words and pairs of neighbours; a window's cosine is the sum of shared products over both norms.
 
-Weights of terms come from the templates (a bounded list), with the same smoothing for every term; a term that no template has counts with the largest weight,
-so foreign text lowers the cosine. Template weights are broadcast: their number is bounded by ``TERMS``.
+Retrieval is by the templates' terms, rarest first, and loses nothing: a window that reaches the least cosine with a template holds words with that squared share of the template's weight,
+among them one of its ``anchors``. Texts without any anchor are never split further; (text, template) and then (window, template) pairs whose words weigh too little drop out.
 
-Hot directories: licence files are reduced to one row for each directory before the join, which is on directory paths of at most ``DEPTH`` levels.
+A file decides for its directory if it has a licence and its name says so, or a matching window (but for a mere tag) holds half of its words, or it begins with a licence's title. Files
+without a licence take the one of the nearest ancestor directory with a deciding file.
 
-Defined results: null and empty texts have no licence of their own; ties go to the template that comes first by name; files at the root have the root directory as their only ancestor; of several licence files in a directory
-the best cosine wins, then the licence's name; repeated rows give repeated rows.
+Weights of terms come from the templates (a bounded list), with the same smoothing for every term and less for the commonest words; a term that no template has counts with the largest
+weight, so foreign text lowers the cosine. A term that recurs counts with one plus the logarithm of its number. Template tables are broadcast: their number of terms is bounded by ``TERMS``.
+
+Hot directories: deciding files are reduced to one row for each directory before the join, which is salted.
+
+Defined results: null and empty texts have no licence of their own; ties go to the licence that comes first by name; files without a path neither give nor inherit; files at the root
+have the root directory as their only ancestor; of several deciding files in a directory the best cosine wins, then the licence's name; rows are told apart by file, path and text,
+null or not, and repeated rows give repeated rows.
 """
 
 from __future__ import annotations
@@ -18,29 +24,88 @@ from __future__ import annotations
 import math
 import re
 from collections import Counter
+from functools import cache
 
 from pyspark.sql import Column, DataFrame, SparkSession
 from pyspark.sql import functions as F
 
 from .common import stage_table, table
 
-# Short notices by which public licences are named in files.
+# Texts by which public licences are named or given in files.
+MIT = (
+    "Permission is hereby granted, free of charge, to any person obtaining a copy of this software and associated documentation files (the \"Software\"), to deal in the Software without restriction, including without limitation the rights "
+    "to use, copy, modify, merge, publish, distribute, sublicense, and/or sell copies of the Software, and to permit persons to whom the Software is furnished to do so, subject to the following conditions: The above copyright notice and this "
+    "permission notice shall be included in all copies or substantial portions of the Software. THE SOFTWARE IS PROVIDED \"AS IS\", WITHOUT WARRANTY OF ANY KIND, EXPRESS OR IMPLIED, INCLUDING BUT NOT LIMITED TO THE WARRANTIES OF "
+    "MERCHANTABILITY, FITNESS FOR A PARTICULAR PURPOSE AND NONINFRINGEMENT. IN NO EVENT SHALL THE AUTHORS OR COPYRIGHT HOLDERS BE LIABLE FOR ANY CLAIM, DAMAGES OR OTHER LIABILITY, WHETHER IN AN ACTION OF CONTRACT, TORT OR OTHERWISE, "
+    "ARISING FROM, OUT OF OR IN CONNECTION WITH THE SOFTWARE OR THE USE OR OTHER DEALINGS IN THE SOFTWARE."
+)
+BSD_HEAD = (
+    "Redistribution and use in source and binary forms, with or without modification, are permitted provided that the following conditions are met: Redistributions of source code must retain the above copyright notice, this list of "
+    "conditions and the following disclaimer. Redistributions in binary form must reproduce the above copyright notice, this list of conditions and the following disclaimer in the documentation and/or other materials provided with the distribution."
+)
+BSD_NAMES = "Neither the name of the copyright holder nor the names of its contributors may be used to endorse or promote products derived from this software without specific prior written permission."
+BSD_TAIL = (
+    "THIS SOFTWARE IS PROVIDED BY THE COPYRIGHT HOLDERS AND CONTRIBUTORS \"AS IS\" AND ANY EXPRESS OR IMPLIED WARRANTIES, INCLUDING, BUT NOT LIMITED TO, THE IMPLIED WARRANTIES OF MERCHANTABILITY AND FITNESS FOR A PARTICULAR PURPOSE ARE "
+    "DISCLAIMED. IN NO EVENT SHALL THE COPYRIGHT HOLDER OR CONTRIBUTORS BE LIABLE FOR ANY DIRECT, INDIRECT, INCIDENTAL, SPECIAL, EXEMPLARY, OR CONSEQUENTIAL DAMAGES (INCLUDING, BUT NOT LIMITED TO, PROCUREMENT OF SUBSTITUTE GOODS OR "
+    "SERVICES; LOSS OF USE, DATA, OR PROFITS; OR BUSINESS INTERRUPTION) HOWEVER CAUSED AND ON ANY THEORY OF LIABILITY, WHETHER IN CONTRACT, STRICT LIABILITY, OR TORT (INCLUDING NEGLIGENCE OR OTHERWISE) ARISING IN ANY WAY OUT OF THE USE "
+    "OF THIS SOFTWARE, EVEN IF ADVISED OF THE POSSIBILITY OF SUCH DAMAGE."
+)
+ISC = (
+    "Permission to use, copy, modify, and/or distribute this software for any purpose with or without fee is hereby granted, provided that the above copyright notice and this permission notice appear in all copies. THE SOFTWARE IS "
+    "PROVIDED \"AS IS\" AND THE AUTHOR DISCLAIMS ALL WARRANTIES WITH REGARD TO THIS SOFTWARE INCLUDING ALL IMPLIED WARRANTIES OF MERCHANTABILITY AND FITNESS. IN NO EVENT SHALL THE AUTHOR BE LIABLE FOR ANY SPECIAL, DIRECT, INDIRECT, OR "
+    "CONSEQUENTIAL DAMAGES OR ANY DAMAGES WHATSOEVER RESULTING FROM LOSS OF USE, DATA OR PROFITS, WHETHER IN AN ACTION OF CONTRACT, NEGLIGENCE OR OTHER TORTIOUS ACTION, ARISING OUT OF OR IN CONNECTION WITH THE USE OR PERFORMANCE OF THIS SOFTWARE."
+)
+UNLICENSE = (
+    "This is free and unencumbered software released into the public domain. Anyone is free to copy, modify, publish, use, compile, sell, or distribute this software, either in source code form or as a compiled binary, for any purpose, "
+    "commercial or non-commercial, and by any means."
+)
+APACHE_NOTICE = (
+    "Licensed under the Apache License, Version 2.0 (the \"License\"); you may not use this file except in compliance with the License. You may obtain a copy of the License at http://www.apache.org/licenses/LICENSE-2.0 Unless required by "
+    "applicable law or agreed to in writing, software distributed under the License is distributed on an \"AS IS\" BASIS, WITHOUT WARRANTIES OR CONDITIONS OF ANY KIND, either express or implied. See the License for the specific language "
+    "governing permissions and limitations under the License."
+)
+GNU_NOTICE = (
+    "This program is free software: you can redistribute it and/or modify it under the terms of the {name} as published by the Free Software Foundation, either version {version} of the License, or (at your option) any later version. "
+    "This program is distributed in the hope that it will be useful, but WITHOUT ANY WARRANTY; without even the implied warranty of MERCHANTABILITY or FITNESS FOR A PARTICULAR PURPOSE. See the {name} for more details."
+)
+MPL_NOTICE = "This Source Code Form is subject to the terms of the Mozilla Public License, v. 2.0. If a copy of the MPL was not distributed with this file, You can obtain one at https://mozilla.org/MPL/2.0/."
+GNU = (("gpl-2.0", "GNU General Public License", "2", "June 1991"), ("gpl-3.0", "GNU General Public License", "3", "29 June 2007"), ("lgpl-3.0", "GNU Lesser General Public License", "3", "29 June 2007"), ("agpl-3.0", "GNU Affero General Public License", "3", "19 November 2007"))
+TAGS = ("MIT", "Apache-2.0", "BSD-2-Clause", "BSD-3-Clause", "ISC", "MPL-2.0", "GPL-2.0-only", "GPL-2.0-or-later", "GPL-3.0-only", "GPL-3.0-or-later", "LGPL-3.0-or-later", "AGPL-3.0-or-later", "Unlicense", "CC0-1.0", "CC-BY-4.0", "CC-BY-SA-4.0", "CC-BY-NC-4.0")
+#: (licence, kind, text): what a window is compared with. Of these kinds a title opens a whole licence, a tag must match exactly.
 TEMPLATES = (
-    ("apache-2.0", "Licensed under the Apache License, Version 2.0"),
-    ("apache-2.0", "Licensed under the Apache License, Version 2.0 (the License); you may not use this file except in compliance with the License"),
-    ("bsd-3-clause", "Redistribution and use in source and binary forms, with or without modification, are permitted provided that the following conditions are met"),
-    ("cc-by-nc-4.0", "Licensed under CC BY-NC 4.0"),
-    ("cc-by-nc-4.0", "This work is licensed under a Creative Commons Attribution-NonCommercial 4.0 International License"),
-    ("gpl-3.0", "This work is licensed under the GNU General Public License, version 3"),
-    ("gpl-3.0", "This program is free software: you can redistribute it and/or modify it under the terms of the GNU General Public License"),
-    ("mit", "Released under the MIT License"),
-    ("mit", "Permission is hereby granted, free of charge, to any person obtaining a copy of this software and associated documentation files"),
-    ("mpl-2.0", "This Source Code Form is subject to the terms of the Mozilla Public License, v. 2.0"),
+    ("apache-2.0", "notice", "Licensed under the Apache License, Version 2.0"),
+    ("apache-2.0", "notice", APACHE_NOTICE),
+    ("apache-2.0", "title", "Apache License Version 2.0, January 2004 http://www.apache.org/licenses/ TERMS AND CONDITIONS FOR USE, REPRODUCTION, AND DISTRIBUTION"),
+    ("bsd-2-clause", "text", f"{BSD_HEAD} {BSD_TAIL}"),
+    ("bsd-3-clause", "text", f"{BSD_HEAD} {BSD_NAMES} {BSD_TAIL}"),
+    ("bsd-3-clause", "notice", "Use of this source code is governed by a BSD-style license that can be found in the LICENSE file"),
+    ("cc-by-nc-4.0", "notice", "Licensed under CC BY-NC 4.0"),
+    ("cc-by-nc-4.0", "notice", "This work is licensed under a Creative Commons Attribution-NonCommercial 4.0 International License"),
+    ("cc-by-4.0", "notice", "This work is licensed under a Creative Commons Attribution 4.0 International License"),
+    ("cc-by-sa-4.0", "notice", "This work is licensed under a Creative Commons Attribution-ShareAlike 4.0 International License"),
+    ("gpl-3.0", "notice", "This work is licensed under the GNU General Public License, version 3"),
+    ("isc", "text", ISC),
+    ("mit", "notice", "Released under the MIT License"),
+    ("mit", "notice", "Licensed under the MIT License"),
+    ("mit", "text", MIT),
+    ("mpl-2.0", "notice", MPL_NOTICE),
+    ("mpl-2.0", "title", "Mozilla Public License Version 2.0 1. Definitions"),
+    ("unlicense", "text", UNLICENSE),
+    *((key, "notice", GNU_NOTICE.format(name=name, version=version)) for key, name, version, _ in GNU),
+    *((key, "title", f"{name} Version {version}, {date} Copyright (C) {date[-4:]} Free Software Foundation, Inc. Everyone is permitted to copy and distribute verbatim copies of this license document, but changing it is not allowed") for key, name, version, date in GNU),
+    *((tag.lower().removesuffix("-only").removesuffix("-or-later"), "tag", f"SPDX-License-Identifier: {tag}") for tag in TAGS),
 )
-CUES = ("licen[sc]e", "licen[sc]ed", "redistribution", "permission is hereby", "spdx", "free software")
+# Words that any English text has.
+COMMON = "a all an and any are as at be by can for from if in into is it its may no not of on one or other such that the this to under use used which with without you your".split()
+LIGHT = 0.15  # weight of a common word, or of two neighbours that both are, against that of others
 LEAST_COSINE = 0.6
-LICENCE_FILE = 0.5  # share of a file's words on licence lines from which it is a licence file
-DEPTH = 16
+EXACT = 0.99
+LICENCE_FILE = 0.5  # share of a file's words in a matching window from which it is a licence file
+TITLE_WITHIN = 16  # words that may stand before the title of a licence file
+LICENCE_NAME = "(?i)^(un)?(licen[sc]e|copying)([-._].*)?$"
+#: Words of a window. A template belongs to the smallest scale that holds it.
+SCALES = (4, 5, 6, 8, 11, 16, 24, 36, 54, 81, 120, 180, 270)
+SALTS = 16
 TERMS = 20_000
 
 
@@ -48,72 +113,132 @@ def _words(text: str) -> list[str]:
     return re.findall(r"[a-z0-9]+", text.lower())
 
 
-def template_weights(templates=TEMPLATES) -> tuple[dict[str, list[tuple[str, float]]], dict[str, float], float]:
-    """(term: [(template key, weight over the template's norm)], term: inverse frequency, inverse frequency of foreign terms)."""
-    bags = {f"{name}#{k}": Counter(terms) for k, (name, text) in enumerate(templates) if (terms := _terms(_words(text)))}
-    n = len(bags)
-    seen = Counter(t for bag in bags.values() for t in bag)
-    idf = {t: math.log((n + 1) / (c + 1)) + 1 for t, c in seen.items()}
+def _terms(words: list[str]) -> list[str]:
+    return words + [f"{a} {b}" for a, b in zip(words, words[1:], strict=False)]
+
+
+def step_of(scale: int) -> int:
+    """Words between the starts of windows: a quarter of the scale; short texts, which must match nearly word by word, are tried at every word."""
+    return scale // 4 if scale > 11 else 1
+
+
+@cache
+def template_weights(templates=TEMPLATES) -> tuple[list[tuple], dict[str, float], float]:
+    """([(licence, kind, scale, term: weight over the template's norm)], term: inverse frequency, inverse frequency of foreign terms)."""
+    kept = [(name, kind, terms, len(words)) for name, kind, text in templates if (terms := _terms(words := _words(text)))]
+    n = len(kept)
+    seen = Counter(t for _, _, terms, _ in kept for t in set(terms))
+    light = lambda t: LIGHT if all(w in COMMON for w in t.split(" ")) else 1.0
+    idf = {t: light(t) * (math.log((n + 1) / (seen[t] + 1)) + 1) for t in sorted({*seen, *COMMON})}
     if len(idf) > TERMS:
         raise ValueError(f"the templates have more than {TERMS} terms")
-    out: dict[str, list[tuple[str, float]]] = {}
-    for key, bag in bags.items():
-        norm = math.sqrt(sum((c * idf[t]) ** 2 for t, c in bag.items()))
-        for t, c in bag.items():
-            out.setdefault(t, []).append((key, c * idf[t] / norm))
+    out = []
+    for name, kind, terms, size in kept:
+        bag = {t: (1 + math.log(c)) * idf[t] for t, c in Counter(terms).items()}
+        norm = math.sqrt(sum(x * x for x in bag.values()))
+        if size > SCALES[-1]:
+            raise ValueError(f"a template of {size} words is longer than the largest scale")
+        out.append((name, kind, next(s for s in SCALES if s >= size), {t: x / norm for t, x in bag.items()}))
     return out, idf, math.log(n + 1) + 1
 
 
-def _terms(words: list[str]) -> list[str]:
-    return words + [f"{a} {b}" for a, b in zip(words, words[1:], strict=False)]
+def word_masses(weights: dict[str, float]) -> dict[str, float]:
+    """Squared weight of a template by word; a pair counts half for either of its words, so the words of a window bound what its terms may share."""
+    out: dict[str, float] = {}
+    for term, w in weights.items():
+        for word in (parts := term.split(" ")):
+            out[word] = out.get(word, 0.0) + w * w / len(parts)
+    return out
+
 
+def anchors(weights: dict[str, float]) -> list[str]:
+    """Words of which every window that reaches the least cosine has one: what is left of the template without them weighs too little."""
+    left, out = dict(weights), []
+    while sum(w * w for w in left.values()) >= LEAST_COSINE**2 - 1e-9:
+        gain: dict[str, float] = {}
+        for term, w in left.items():
+            for word in set(term.split(" ")):
+                gain[word] = gain.get(word, 0.0) + w * w
+        best = min(gain, key=lambda x: (x in COMMON, -round(gain[x], 12), -len(x), x))
+        out.append(best)
+        left = {t: w for t, w in left.items() if best not in t.split(" ")}
+    return out
 
-def line_words(line: Column) -> Column:
+
+def text_words(text: Column) -> Column:
     """Lower-case runs of letters and digits."""
-    return F.filter(F.split(F.regexp_replace(F.lower(line), "[^a-z0-9]+", " "), " "), lambda w: w != "")
+    return F.filter(F.split(F.regexp_replace(F.lower(text), "[^a-z0-9]+", " "), " "), lambda w: w != "")
 
 
-def line_scores(files: DataFrame, templates=TEMPLATES) -> DataFrame:
-    """(file, licence, cosine, share): each file's best template and its share of words on cue lines; ``files`` has (file, text)."""
-    spark = files.sparkSession
+def window_scores(texts: DataFrame, templates=TEMPLATES) -> DataFrame:
+    """(key, at, size, licence, kind, cosine, n_words): every window with its best template, if that is near enough; ``texts`` has (key, words)."""
+    spark = texts.sparkSession
     weights, idf, foreign = template_weights(templates)
-    cue = "(?i)" + "|".join(CUES)
-    # Whole texts are split only where a cue occurs at all.
-    lines = files.where(F.col("text").rlike(cue)).select("file", F.size(line_words(F.col("text"))).alias("all_words"), F.posexplode(F.split("text", "\n")).alias("at", "line")).where(F.col("line").rlike(cue))
-    words = lines.select("file", "all_words", "at", line_words(F.col("line")).alias("w")).where(F.size("w") > 0)
-    pairs = F.zip_with(F.slice("w", 1, F.size("w") - 1), F.slice("w", 2, F.size("w")), lambda a, b: F.concat_ws(" ", a, b))
-    terms = words.select("file", "all_words", "at", F.size("w").alias("own_words"), F.explode(F.concat(F.col("w"), pairs)).alias("term"))
-    counted = terms.groupBy("file", "at", "term").agg(F.count("*").alias("tf"), F.max("own_words").alias("own_words"), F.max("all_words").alias("all_words"))
+    known = F.broadcast(spark.createDataFrame([(w, k, scale, step_of(scale), m) for k, (_, _, scale, own) in enumerate(weights) for w, m in word_masses(own).items()], "word string, template int, scale int, step int, mass double"))
+    least = LEAST_COSINE**2 - 1e-9
+    # Which templates a text may hold at all, by its distinct words.
+    present = texts.select("key", F.explode(F.array_distinct("words")).alias("word")).join(known, "word")
+    able = stage_table(spark, present.groupBy("key", "template").agg(F.sum("mass").alias("mass")).where(F.col("mass") >= least).select("key", "template"), "able")
+    # Which windows: the words of such templates, each in all windows that cover it.
+    spots = texts.join(able.select("key").distinct(), "key", "left_semi").select("key", F.posexplode("words").alias("pos", "word")).join(known, "word").join(able, ["key", "template"])
+    low = F.ceil(F.greatest(F.col("pos") - F.col("scale") + 1, F.lit(0)) / F.col("step")).cast("int") * F.col("step")
+    high = F.floor(F.col("pos") / F.col("step")).cast("int") * F.col("step")
+    covering = spots.select("key", "template", "scale", "word", "mass", F.explode(F.sequence(low, high, F.col("step"))).alias("at")).distinct()
+    windows = covering.groupBy("key", "template", "scale", "at").agg(F.sum("mass").alias("mass")).where(F.col("mass") >= least).select("key", "scale", "at").distinct()
+    cut = windows.join(texts, "key").select("key", "at", "scale", F.size("words").alias("n_words"), F.slice("words", F.col("at") + 1, F.col("scale")).alias("w"))
+    pairs = F.zip_with(F.slice("w", 1, F.greatest(F.size("w") - 1, F.lit(0))), F.slice("w", 2, F.size("w")), lambda a, b: F.concat_ws(" ", a, b))
+    terms = cut.select("key", "at", "scale", "n_words", F.size("w").alias("size"), F.explode(F.concat("w", pairs)).alias("term"))
+    counted = terms.groupBy("key", "at", "scale", "term").agg(F.count("*").alias("tf"), F.max("size").alias("size"), F.max("n_words").alias("n_words"))
     frequency = F.broadcast(spark.createDataFrame(list(idf.items()), "term string, idf double"))
-    weighted = counted.join(frequency, "term", "left").withColumn("x", F.col("tf") * F.coalesce("idf", F.lit(foreign)))
-    products = F.broadcast(spark.createDataFrame([(t, k, w) for t, own in weights.items() for k, w in own], "term string, template string, w double"))
-    dots = weighted.join(products, "term").groupBy("file", "at", "template").agg(F.sum(F.col("x") * F.col("w")).alias("dot"))
-    norms = weighted.groupBy("file", "at").agg(F.sqrt(F.sum(F.col("x") * F.col("x"))).alias("norm"), F.max("own_words").alias("own_words"), F.max("all_words").alias("all_words"))
-    scored = dots.join(norms, ["file", "at"]).select("file", "at", F.substring_index("template", "#", 1).alias("licence"), F.round(F.col("dot") / F.col("norm"), 9).alias("cosine"), "own_words", "all_words").where(F.col("cosine") >= LEAST_COSINE)
-    best_line = scored.groupBy("file", "at").agg(F.min(F.struct((-F.col("cosine")).alias("less"), "licence")).alias("b"), F.max("own_words").alias("own_words"), F.max("all_words").alias("all_words"))
-    return best_line.groupBy("file").agg(F.min("b").alias("b"), (F.sum("own_words") / F.max("all_words")).alias("share")).select("file", F.col("b.licence").alias("licence"), (-F.col("b.less")).alias("cosine"), "share")
+    products = F.broadcast(spark.createDataFrame([(t, k, scale, name, kind, w) for k, (name, kind, scale, own) in enumerate(weights) for t, w in own.items()], "term string, template int, scale int, licence string, kind string, w double"))
+    weighted = counted.join(frequency, "term", "left").withColumn("x", (1 + F.log("tf")) * F.coalesce("idf", F.lit(foreign)))
+    dots = weighted.join(products, ["term", "scale"]).groupBy("key", "at", "scale", "template", "licence", "kind").agg(F.sum(F.col("x") * F.col("w")).alias("dot"))
+    norms = weighted.groupBy("key", "at", "scale").agg(F.sqrt(F.sum(F.col("x") * F.col("x"))).alias("norm"), F.max("size").alias("size"), F.max("n_words").alias("n_words"))
+    scored = dots.join(norms, ["key", "at", "scale"]).withColumn("cosine", F.round(F.col("dot") / F.col("norm"), 9))
+    return scored.where(F.col("cosine") >= F.when(F.col("kind") == "tag", F.lit(EXACT)).otherwise(F.lit(LEAST_COSINE))).select("key", "at", "size", "licence", "kind", "cosine", "n_words")
+
+
+def text_scores(texts: DataFrame, templates=TEMPLATES) -> DataFrame:
+    """(key, licence, cosine, whole): each text's best licence, and whether the text is a licence; ``texts`` has (key, words)."""
+    matched = window_scores(texts, templates)
+    opens = (F.col("kind") == "title") & (F.col("at") <= TITLE_WITHIN)
+    best = matched.groupBy("key").agg(F.min(F.struct((-F.col("cosine")).alias("less"), "licence")).alias("b"), F.max(opens | ((F.col("kind") != "tag") & (F.col("size") >= LICENCE_FILE * F.col("n_words")))).alias("whole"))
+    return best.select("key", F.col("b.licence").alias("licence"), (-F.col("b.less")).alias("cosine"), "whole")
+
+
+def parent(path: Column) -> Column:
+    """The directory of a path; '' is the root."""
+    return F.when(path.contains("/"), F.regexp_extract(path, "(?s)^(.*)/[^/]*$", 1)).when(path.isNotNull(), F.lit(""))
 
 
-def ancestors(path: Column) -> Column:
-    """The directories above a path, nearest first, the root ('') last."""
-    parts = F.split(path, "/")
-    depth = F.least(F.size(parts) - 1, F.lit(DEPTH))
-    return F.transform(F.sequence(depth, F.lit(0), F.lit(-1)), lambda k: F.array_join(F.slice(parts, F.lit(1), k), "/"))
+def upward(directory: Column) -> Column:
+    """A directory and all directories above it, nearest first, the root last."""
+    parts = F.split(directory, "/")
+    above = F.transform(F.sequence(F.size(parts), F.lit(1), F.lit(-1)), lambda k: F.array_join(F.slice(parts, F.lit(1), k), "/"))
+    return F.when(directory == "", F.array(F.lit(""))).otherwise(F.concat(above, F.array(F.lit(""))))
 
 
 def scan_licences(files: DataFrame, templates=TEMPLATES) -> DataFrame:
-    """(file, path, licence, cosine, origin, directory): origin is own, inherited or none; ``files`` has (file, path, text), file unique to its content."""
+    """(file, path, licence, cosine, origin, directory): origin is own, inherited or none; ``files`` has (file, path, text)."""
     spark = files.sparkSession
-    scored = stage_table(spark, line_scores(files.select("file", "text"), templates), "licences")
-    own = files.select("file", "path").join(scored, "file", "left")
-    directory = F.element_at(ancestors(F.col("path")), 1)
-    deciding = own.where(F.col("share") >= LICENCE_FILE).groupBy(directory.alias("directory")).agg(F.min(F.struct((-F.col("cosine")).alias("less"), F.col("licence").alias("licence"))).alias("d"))
-    deciding = stage_table(spark, deciding.select("directory", F.col("d.licence").alias("given"), (-F.col("d.less")).alias("given_cosine")), "directories")
+    keys = sorted({w for _, _, _, own in template_weights(templates)[0] for w in anchors(own)})
+    # The words of a text stay with it only if there is an anchor among them; the others are never looked at again.
+    gated = files.select("file", "path", "text", F.get(F.filter(F.array(text_words(F.col("text"))), lambda w: F.exists(w, lambda x: x.isin(*keys))), F.lit(0)).alias("words"))
+    keyed = gated.select("file", "path", "words", F.when(F.col("words").isNotNull(), F.md5(F.concat_ws("\n", F.to_json(F.struct("file", "path")), "text"))).alias("key"))
+    rows = stage_table(spark, keyed, "files")
+    asked = rows.where("key is not null")
+    scored = stage_table(spark, text_scores(asked.select("key", "words").dropDuplicates(["key"]), templates), "licences")
+    nothing = rows.where("key is null").select("file", "path", F.lit(None).cast("string").alias("licence"), F.lit(None).cast("double").alias("cosine"), F.lit(None).cast("boolean").alias("whole"))
+    own = asked.join(scored, "key", "left").select("file", "path", "licence", "cosine", "whole").union(nothing).withColumn("home", parent(F.col("path")))
+    deciding = own.where(F.col("licence").isNotNull() & F.col("home").isNotNull()).where(F.col("whole") | F.regexp_extract("path", "([^/]*)$", 1).rlike(LICENCE_NAME))
+    given = deciding.groupBy(F.col("home").alias("directory")).agg(F.min(F.struct((-F.col("cosine")).alias("less"), "licence")).alias("d"))
+    given = stage_table(spark, given.select("directory", F.col("d.licence").alias("given"), (-F.col("d.less")).alias("given_cosine")), "directories")
     # Directories, not files, look for their nearest ancestor: one row for each directory that holds files without a licence.
-    bare = own.where("licence is null").select(directory.alias("home")).distinct()
-    climbing = bare.select("home", F.posexplode(F.concat(F.array("home"), ancestors(F.col("home")))).alias("up", "directory"))
-    nearest = climbing.join(deciding, "directory").groupBy("home").agg(F.min(F.struct("up", "directory", "given", "given_cosine")).alias("n"))
-    found = own.withColumn("home", directory).join(nearest, "home", "left")
+    bare = own.where("licence is null and home is not null").select("home").distinct()
+    climbing = bare.select("home", F.pmod(F.xxhash64("home"), F.lit(SALTS)).cast("int").alias("salt"), F.posexplode(upward(F.col("home"))).alias("up", "directory"))
+    salted = given.withColumn("salt", F.explode(F.sequence(F.lit(0), F.lit(SALTS - 1))))
+    nearest = climbing.join(salted, ["directory", "salt"]).groupBy("home").agg(F.min(F.struct("up", "directory", "given", "given_cosine")).alias("n"))
+    found = own.join(nearest, "home", "left")
     inherited = F.col("licence").isNull() & F.col("n").isNotNull()
     return found.select("file", "path", F.when(inherited, F.col("n.given")).otherwise(F.col("licence")).alias("licence"), F.when(inherited, F.col("n.given_cosine")).otherwise(F.col("cosine")).alias("cosine"), F.when(F.col("licence").isNotNull(), "own").when(inherited, "inherited").otherwise("none").alias("origin"), F.when(inherited, F.col("n.directory")).alias("directory"))
 
@@ -130,28 +255,30 @@ def op6_license_scan(spark: SparkSession, sf_dir: str) -> DataFrame:
 
 
 def oracle_sql() -> str:
-    """The same in DuckDB SQL."""
+    """The same in DuckDB SQL, with every window of every text that has a word of a template's anchors scored outright."""
     weights, idf, foreign = template_weights()
-    idf_rows = ", ".join(f"('{t}', {v!r})" for t, v in idf.items())
-    w_rows = ", ".join(f"('{t}', '{k}', {w!r})" for t, own in weights.items() for k, w in own)
-    cue = "(?i)" + "|".join(CUES)
-    words = "list_filter(string_split(regexp_replace(lower({}), '[^a-z0-9]+', ' ', 'g'), ' '), lambda x: x <> '')"
+    keys = ", ".join(f"'{w}'" for w in sorted({w for _, _, _, own in weights for w in anchors(own)}))
+    idf_rows = ", ".join(f"('{t}', {v!r}::DOUBLE)" for t, v in idf.items())
+    w_rows = ", ".join(f"('{t}', {k}, {scale}, '{name}', '{kind}', {w!r}::DOUBLE)" for k, (name, kind, scale, own) in enumerate(weights) for t, w in own.items())
+    scales = ", ".join(f"({s}, {step_of(s)})" for s in sorted({scale for _, _, scale, _ in weights}))
+    words = "list_filter(string_split(regexp_replace(lower(text), '[^a-z0-9]+', ' ', 'g'), ' '), lambda x: x <> '')"
     return f"""
-WITH files AS (SELECT doc_id AS file, concat_ws('/', coalesce(source, 'unknown'), CAST(CAST(floor(doc_id / 1000.0) AS BIGINT) AS VARCHAR), CAST(CAST(floor(doc_id / 10.0) AS BIGINT) AS VARCHAR), coalesce(CAST(doc_id AS VARCHAR), 'null') || '.txt') AS path, text FROM documents),
+WITH files AS (SELECT doc_id AS file, concat_ws('/', coalesce(source, 'unknown'), CAST(CAST(floor(doc_id / 1000.0) AS BIGINT) AS VARCHAR), CAST(CAST(floor(doc_id / 10.0) AS BIGINT) AS VARCHAR), coalesce(CAST(doc_id AS VARCHAR), 'null') || '.txt') AS path, {words} AS words FROM documents),
 idf(term, idf) AS (VALUES {idf_rows}),
-wt(term, template, w) AS (VALUES {w_rows}),
-cut AS (SELECT file, len({words.format("text")}) AS all_words, string_split(text, chr(10)) AS ls FROM files WHERE regexp_matches(text, '{cue}')),
-lines AS (SELECT file, all_words, ln, {words.format("ls[ln]")} AS w FROM (SELECT *, unnest(range(1, len(ls) + 1)) AS ln FROM cut) WHERE regexp_matches(ls[ln], '{cue}')),
-terms AS (SELECT file, all_words, ln, len(w) AS own_words, unnest(list_concat(w, list_transform(range(1, len(w)), lambda i: w[i] || ' ' || w[i + 1]))) AS term FROM lines WHERE len(w) > 0),
-counted AS (SELECT file, ln, term, count(*) AS tf, max(own_words) AS own_words, max(all_words) AS all_words FROM terms GROUP BY file, ln, term),
-weighted AS (SELECT c.*, tf * coalesce(idf, {foreign!r}) AS x FROM counted c LEFT JOIN idf USING (term)),
-dots AS (SELECT file, ln, template, sum(x * w) AS dot FROM weighted JOIN wt USING (term) GROUP BY ALL),
-norms AS (SELECT file, ln, sqrt(sum(x * x)) AS norm, max(own_words) AS own_words, max(all_words) AS all_words FROM weighted GROUP BY ALL),
-scored AS (SELECT file, ln, split_part(template, '#', 1) AS licence, round(dot / norm, 9) AS cosine, own_words, all_words FROM dots JOIN norms USING (file, ln) WHERE round(dot / norm, 9) >= {LEAST_COSINE}),
-ranked AS (SELECT *, row_number() OVER (PARTITION BY file, ln ORDER BY cosine DESC, licence) AS r FROM scored),
-per_file AS (SELECT file, sum(own_words) / CAST(max(all_words) AS DOUBLE) AS share FROM ranked WHERE r = 1 GROUP BY file),
-best AS (SELECT file, licence, cosine FROM (SELECT *, row_number() OVER (PARTITION BY file ORDER BY cosine DESC, licence) AS q FROM ranked WHERE r = 1) WHERE q = 1),
-own AS (SELECT f.file, f.path, regexp_extract(f.path, '^(.*)/[^/]*$', 1) AS home, b.licence, b.cosine, p.share FROM files f LEFT JOIN best b USING (file) LEFT JOIN per_file p USING (file)),
-deciding AS (SELECT home AS directory, licence AS given, cosine AS given_cosine FROM (SELECT *, row_number() OVER (PARTITION BY home ORDER BY cosine DESC, licence) AS q FROM own WHERE share >= {LICENCE_FILE}) WHERE q = 1),
+wt(term, template, scale, licence, kind, w) AS (VALUES {w_rows}),
+scales(scale, step) AS (VALUES {scales}),
+asked AS (SELECT file, words, len(words) AS n_words FROM files WHERE list_has_any(words, [{keys}])),
+cut AS (SELECT file, n_words, scale, a AS ws, words[a + 1:least(a + scale, n_words)] AS w FROM (SELECT *, unnest(range(0, n_words, step)) AS a FROM asked, scales)),
+terms AS (SELECT file, n_words, scale, ws, len(w) AS size, unnest(list_concat(w, list_transform(range(1, len(w)), lambda i: w[i] || ' ' || w[i + 1]))) AS term FROM cut),
+counted AS (SELECT file, scale, ws, term, count(*) AS tf, max(size) AS size, max(n_words) AS n_words FROM terms GROUP BY ALL),
+weighted AS (SELECT c.*, (1 + ln(tf)) * coalesce(idf, {foreign!r}::DOUBLE) AS x FROM counted c LEFT JOIN idf USING (term)),
+dots AS (SELECT file, scale, ws, template, licence, kind, sum(x * w) AS dot FROM weighted JOIN wt USING (term, scale) GROUP BY ALL),
+norms AS (SELECT file, scale, ws, sqrt(sum(x * x)) AS norm, max(size) AS size, max(n_words) AS n_words FROM weighted GROUP BY ALL),
+scored AS (SELECT file, ws, size, n_words, licence, kind, round(dot / norm, 9) AS cosine FROM dots JOIN norms USING (file, scale, ws)),
+matched AS (SELECT * FROM scored WHERE cosine >= CASE WHEN kind = 'tag' THEN {EXACT} ELSE {LEAST_COSINE} END),
+per_file AS (SELECT file, bool_or((kind = 'title' AND ws <= {TITLE_WITHIN}) OR (kind <> 'tag' AND size >= {LICENCE_FILE} * n_words)) AS entire FROM matched GROUP BY file),
+best AS (SELECT file, licence, cosine FROM (SELECT *, row_number() OVER (PARTITION BY file ORDER BY cosine DESC, licence) AS q FROM matched) WHERE q = 1),
+own AS (SELECT f.file, f.path, regexp_extract(f.path, '^(.*)/[^/]*$', 1) AS home, b.licence, b.cosine, p.entire FROM files f LEFT JOIN best b USING (file) LEFT JOIN per_file p USING (file)),
+deciding AS (SELECT home AS directory, licence AS given, cosine AS given_cosine FROM (SELECT *, row_number() OVER (PARTITION BY home ORDER BY cosine DESC, licence) AS q FROM own WHERE licence IS NOT NULL AND (entire OR regexp_matches(regexp_extract(path, '([^/]*)$', 1), '{LICENCE_NAME}'))) WHERE q = 1),
 found AS (SELECT o.*, d.given, d.given_cosine, row_number() OVER (PARTITION BY o.file, o.path ORDER BY len(d.directory) DESC NULLS LAST) AS q FROM own o LEFT JOIN deciding d ON o.licence IS NULL AND (d.directory = '' OR d.directory = o.home OR starts_with(o.home, d.directory || '/')))
 SELECT file AS doc_id, path, coalesce(licence, given) AS licence, round(coalesce(cosine, given_cosine), 6) AS cosine, CASE WHEN licence IS NOT NULL THEN 'own' WHEN given IS NOT NULL THEN 'inherited' ELSE 'none' END AS origin FROM found WHERE q = 1"""

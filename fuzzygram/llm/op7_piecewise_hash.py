@@ -6,7 +6,7 @@ characters. A fingerprint is ``block:signature:signature at twice the block``, w
 
 Boundaries for all block sizes come from one hash array, chunk hashes from one running sum of a polynomial hash: no loop over bytes.
 
-Defined results: null counts as empty; the empty text has fingerprint ``4::``; texts are ordered by id (rows without id first), equal ids by text;
+Defined results: null counts as empty; the empty text has fingerprint ``4::``; texts are ordered by id (rows without id first), rows of one id as the table holds them;
 the document after the last is the first; a lone document follows itself; repeated rows give repeated rows.
 """
 
@@ -17,16 +17,17 @@ from collections.abc import Iterator
 
 import numpy as np
 import pyarrow as pa
-from pyspark.sql import Column, DataFrame, SparkSession
+from pyspark.sql import Column, DataFrame, SparkSession, Window
 from pyspark.sql import functions as F
 
-from .common import shard_of, shard_starts, table
+from .common import in_order, map_texts, slices, stage_table, table
 
 WINDOW = 7
 LEAST_BLOCK = 4
 LENGTH = 64
 ALPHABET = np.frombuffer(b"ABCDEFGHIJKLMNOPQRSTUVWXYZabcdefghijklmnopqrstuvwxyz0123456789+/", np.uint8)
-SHARD_BYTES = 8 << 20
+#: Bytes of text that are held as Python strings at once.
+TEXT_BYTES = 4 << 20
 _MIX = np.uint64(0x9E3779B97F4A7C15)
 _BASE = 0x2545F4914F6CDD1D  # odd, so it has an inverse modulo 2^64
 _POWERS = [np.ones(1, np.uint64), np.ones(1, np.uint64)]
@@ -118,53 +119,64 @@ def fingerprint_documents(docs: DataFrame, id_col: str = "doc_id", text_col: str
             yield pa.RecordBatch.from_arrays([batch.column("id"), pa.array([piecewise(t) for t in batch.column("text").to_pylist()])], names=[id_col, "fingerprint"])
 
     kind = docs.schema[id_col].dataType.simpleString()
-    return docs.select(F.col(id_col).alias("id"), F.col(text_col).alias("text")).mapInArrow(run, f"`{id_col}` {kind}, fingerprint string")
+    return map_texts(docs.select(F.col(id_col).alias("id"), F.col(text_col).alias("text")), run, f"`{id_col}` {kind}, fingerprint string")
 
 
-def with_successor(docs: DataFrame, id_col: str = "doc_id", text_col: str = "text", shard_bytes: int = SHARD_BYTES) -> DataFrame:
-    """Fingerprints of each text, of its edited text and of the next text by id, by one shuffle into ordered key ranges.
+ROWS = "id long, n_chars long, edited_sha256 string, fingerprint string, edited_fingerprint string, next_fingerprint string"
 
-    The first document of a key range is also sent to the range before it, so every range is a stream that ends with its last document's successor.
+
+def _with_next(key, text: str, own: str, after: str, after_fp: str) -> tuple:
+    """A result row from a text and the one after it."""
+    half = len(text) // 2
+    edited = (text[: len(text) - half] + after[:half]).encode("utf-8", "surrogatepass")
+    return key, len(text), hashlib.sha256(edited).hexdigest(), own, piecewise(edited), after_fp
+
+
+def with_successor(docs: DataFrame, id_col: str = "doc_id", text_col: str = "text") -> DataFrame:
+    """Fingerprints of each text, of its edited text and of the next text by id, by one shuffle into ordered ranges.
+
+    A range is one stream. Its first and last text have no neighbour there; they are written beside the results (two rows a range) and the last text of a range meets the
+    first one of the next range that has any by a join.
     """
-    docs = docs.select(F.col(id_col).cast("long").alias("id"), F.col(text_col).alias("text"))
-    starts = shard_starts(docs, "id", F.octet_length("text"), shard_bytes)
-    count = max(1, len(starts))
-    shared = docs.sparkSession.sparkContext.broadcast((starts, set(starts[1:])))
+    from pyspark import TaskContext
 
-    def tag(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
-        first, cuts = shared.value
-        for batch in batches:
-            ids = batch.column("id").to_pylist()
-            shard = [shard_of(first, d) for d in ids]
-            yield pa.RecordBatch.from_arrays([pa.array(shard, pa.int32()), pa.array([False] * len(ids)), *batch.columns], names=["shard", "tail", "id", "text"])
-            copied = [k for k, d in enumerate(ids) if d is None or not first or d == first[0] or d in cuts]
-            if copied:
-                rows = batch.take(pa.array(copied))
-                yield pa.RecordBatch.from_arrays([pa.array([(shard[k] - 1) % count for k in copied], pa.int32()), pa.array([True] * len(copied)), *rows.columns], names=["shard", "tail", "id", "text"])
+    spark = docs.sparkSession
+    kinds = [pa.int32(), pa.string(), pa.int64(), pa.int64(), pa.string(), pa.string(), pa.string(), pa.string(), pa.string()]
+    names = ["part", "edge", *(c.split()[0] for c in ROWS.split(", ")), "text"]
+
+    def rows(out: list[tuple]) -> pa.RecordBatch:
+        return pa.RecordBatch.from_arrays([pa.array(c, k) for c, k in zip(zip(*out, strict=True) if out else [[]] * 9, kinds, strict=True)], names=names)
 
     def walk(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
-        names = ["id", "n_chars", "edited_sha256", "fingerprint", "edited_fingerprint", "next_fingerprint"]
-        kinds = [pa.int64(), pa.int64(), pa.string(), pa.string(), pa.string(), pa.string()]
-        shard, waiting = None, None
-        for batch in batches:
+        part, waiting = TaskContext.get().partitionId(), None
+        for batch in slices(batches, "text", TEXT_BYTES):
             out: list[tuple] = []
-            for s, tail, d, text in zip(*(batch.column(c).to_pylist() for c in ("shard", "tail", "id", "text")), strict=True):
-                if s != shard:
-                    shard, waiting = s, None
-                elif tail and waiting is None:
-                    continue
+            for d, text in zip(batch.column("id").to_pylist(), batch.column("text").to_pylist(), strict=True):
                 text = text or ""
                 own = piecewise(text)
-                if waiting is not None:
-                    key, before, before_fp = waiting
-                    half = len(before) // 2
-                    edited = (before[: len(before) - half] + text[:half]).encode("utf-8", "surrogatepass")
-                    out.append((key, len(before), hashlib.sha256(edited).hexdigest(), before_fp, piecewise(edited), own))
-                waiting = None if tail else (d, text, own)
-            yield pa.RecordBatch.from_arrays([pa.array(c, k) for c, k in zip(zip(*out, strict=True) if out else [[]] * 6, kinds, strict=True)], names=names)
-
-    ordered = docs.mapInArrow(tag, "shard int, tail boolean, id long, text string").repartition(min(count, 200_000), "shard").sortWithinPartitions("shard", "tail", F.asc_nulls_first("id"), F.asc_nulls_first("text"))
-    return ordered.mapInArrow(walk, "id long, n_chars long, edited_sha256 string, fingerprint string, edited_fingerprint string, next_fingerprint string").withColumnRenamed("id", id_col)
+                if waiting is None:
+                    out.append((part, "first", None, None, None, own, None, None, text))
+                else:
+                    out.append((part, None, *_with_next(*waiting, text, own), None))
+                waiting = (d, text, own)
+            yield rows(out)
+        if waiting is not None:
+            yield rows([(part, "last", waiting[0], None, None, waiting[2], None, None, waiting[1])])
+
+    walked = stage_table(spark, map_texts(in_order(docs, id_col, text_col), walk, f"part int, edge string, {ROWS}, text string"), "walked")
+    first = walked.where("edge = 'first'").select("part", F.col("text").alias("after"), F.col("fingerprint").alias("after_fp"))
+    # One number a range, 200 000 at most; the range after the last is the first.
+    ends = first.select("part").withColumn("next", F.coalesce(F.lead("part").over(Window.orderBy("part")), F.min("part").over(Window.partitionBy())))
+    last = walked.where("edge = 'last'").select("part", "id", "text", F.col("fingerprint").alias("own")).join(ends, "part")
+    met = last.select("id", "text", "own", F.col("next").alias("part")).join(first, "part").select("id", "text", "own", "after", "after_fp")
+
+    def join_ends(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        for batch in slices(batches, "text", TEXT_BYTES):
+            out = [_with_next(*r) for r in zip(*(c.to_pylist() for c in batch.columns), strict=True)]
+            yield pa.RecordBatch.from_arrays([pa.array(c, k) for c, k in zip(zip(*out, strict=True) if out else [[]] * 6, kinds[2:8], strict=True)], names=names[2:8])
+
+    inner = walked.where("edge is null").select(*names[2:8])
+    return inner.union(map_texts(met, join_ends, ROWS)).withColumnRenamed("id", id_col)
 
 
 def op7_piecewise_hash(spark: SparkSession, sf_dir: str) -> DataFrame:

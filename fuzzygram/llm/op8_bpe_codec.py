@@ -2,7 +2,7 @@
 
 The corpus' most frequent pre-tokens (counted over all documents by Spark) are compiled into a minimal automaton whose arcs
 carry ordinal increments: the sum along an accepting path is the word's rank in sorted order, which indexes its ids. Suffixes
-are shared, the arrays are laid out flat and memory-mapped by every Python worker. Words that the lexicon lacks are merged exactly.
+are shared, the arrays are laid out flat and memory-mapped by every Python worker from a nameless file of its own, which a worker that starts elsewhere writes anew. Words that the lexicon lacks are merged exactly.
 
 Defined results: null text counts as empty; an empty text has no ids and decodes to an empty text; the strings of added tokens inside a text become
 their ids, as the library does; a single word of any length is merged in n log n; repeated rows give repeated rows.
@@ -28,13 +28,13 @@ from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
 from .chunks import PieceEncoder
-from .common import collector_paused, slices, stage_table, table
+from .common import collector_paused, map_texts, shared_value, slices, stage_table, table
 
 #: Words in the compiled lexicon, and cached pieces in a worker process (either bounds memory only; results don't depend on them).
 LEXICON_WORDS = 40_000
-PIECE_CACHE, WORD_CACHE = 600_000, 100_000
-#: Bytes of text that are encoded together.
-TEXT_BYTES = 3 << 20
+PIECE_CACHE, WORD_CACHE = 300_000, 100_000
+#: Bytes of text that are encoded together; longest piece that the counts for the lexicon look at (its words have 48 characters at most).
+TEXT_BYTES, LONGEST_PIECE = 3 << 20, 64
 
 # Fixed value: the characters that the tokenizers library takes for white space in its split pattern.
 WHITE = r"\t\n\x0b\x0c\r \x85\xa0  -     　"
@@ -398,12 +398,12 @@ def frequent_words(docs: DataFrame, top: int = LEXICON_WORDS, text_col: str = "t
 
         for batch in batches:
             for text in batch.column("text").to_pylist():
-                seen.update((text or "").split(" "))
+                seen.update(p for p in (text or "").split(" ") if len(p) <= LONGEST_PIECE)
                 if len(seen) > 300_000:
                     yield flushed()
         yield flushed()
 
-    pieces = docs.select(F.col(text_col).alias("text")).mapInArrow(count, "piece string, n long").groupBy("piece").agg(F.sum("n").alias("n"))
+    pieces = map_texts(docs.select(F.col(text_col).alias("text")), count, "piece string, n long").groupBy("piece").agg(F.sum("n").alias("n"))
     words = pieces.select(F.concat(F.lit(" "), F.regexp_extract("piece", r"^\p{L}+", 0)).alias("word"), "n").groupBy("word").agg(F.sum("n").alias("n"))
     counted = words.where("n > 1 and length(word) between 2 and 48")
     kept = stage_table(docs.sparkSession, counted.select("word", F.floor(8 * F.log2("n")).cast("int").alias("step")), "words")
@@ -436,15 +436,15 @@ def codec(path: str, lexicon) -> ByteBpe:
 
 def encode_documents(docs: DataFrame, path: str, lexicon: bytes, id_col: str = "doc_id", text_col: str = "text") -> DataFrame:
     """One row a document: (id, ids array<int>)."""
-    shared = docs.sparkSession.sparkContext.broadcast(lexicon)
+    shared = shared_value(docs.sparkSession, lexicon)
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         own = codec(path, shared)
-        for batch in batches:
+        for batch in slices(batches, "text", TEXT_BYTES):
             yield pa.RecordBatch.from_arrays([batch.column("id"), pa.array(own.encode_many([t or "" for t in batch.column("text").to_pylist()]), pa.list_(pa.int32()))], names=[id_col, "ids"])
 
     kind = docs.schema[id_col].dataType.simpleString()
-    return docs.select(F.col(id_col).alias("id"), F.col(text_col).alias("text")).mapInArrow(run, f"`{id_col}` {kind}, ids array<int>")
+    return map_texts(docs.select(F.col(id_col).alias("id"), F.col(text_col).alias("text")), run, f"`{id_col}` {kind}, ids array<int>")
 
 
 def codec_digests(docs: DataFrame, path: str, lexicon: bytes, id_col: str = "doc_id", text_col: str = "text", keep: tuple[str, ...] = (), stay: bool = True) -> DataFrame:
@@ -452,7 +452,7 @@ def codec_digests(docs: DataFrame, path: str, lexicon: bytes, id_col: str = "doc
 
     Without ``stay`` a task drops its codec at its end, which costs time and frees the worker's memory for other stages.
     """
-    shared = docs.sparkSession.sparkContext.broadcast(lexicon)
+    shared = shared_value(docs.sparkSession, lexicon)
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         own = codec(path, shared)
@@ -465,7 +465,7 @@ def codec_digests(docs: DataFrame, path: str, lexicon: bytes, id_col: str = "doc
 
     fields = [f"`{c}` {docs.schema[c].dataType.simpleString()}" for c in (id_col, *keep)]
     picked = docs.select(F.col(id_col).alias("id"), F.col(text_col).alias("text"), *(F.col(c).alias(f"keep{i}") for i, c in enumerate(keep)))
-    return picked.mapInArrow(run, ", ".join([*fields, "n_tokens long", "ids_sha256 string", "decoded_sha256 string"]))
+    return map_texts(picked, run, ", ".join([*fields, "n_tokens long", "ids_sha256 string", "decoded_sha256 string"]))
 
 
 def op8_bpe_codec(spark: SparkSession, sf_dir: str) -> DataFrame:

@@ -20,7 +20,7 @@ import pyarrow as pa
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
-from .common import slices, stage_table
+from .common import map_texts, slices, stage_table
 
 SEED = 43
 WORDS = 5
@@ -76,17 +76,17 @@ def likeness(a: np.ndarray, b: np.ndarray) -> float:
 
 
 def sketches(docs: DataFrame, id_col: str, text_col: str) -> DataFrame:
-    """(id, fp, n, keys, own): hash and size of every text's set, its keys, and the set itself."""
+    """(id, th, fp, n, keys, own): a hash of every text, hash and size of its set, its keys, and the set itself."""
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         for batch in batches:
             for part in slices([batch], "text", 1 << 20):
                 sets = [shingle_set(t) for t in part.column("text").to_pylist()]
                 columns = [pa.array([set_hash(s) for s in sets], pa.int64()), pa.array([len(s) for s in sets], pa.int64()), pa.array([band_keys(s) for s in sets], pa.list_(pa.int64())), pa.array([s.astype("<u8").tobytes() for s in sets], pa.binary())]
-                yield pa.RecordBatch.from_arrays([part.column("id"), *columns], names=["id", "fp", "n", "keys", "own"])
+                yield pa.RecordBatch.from_arrays([part.column("id"), part.column("th"), *columns], names=["id", "th", "fp", "n", "keys", "own"])
 
     kind = docs.schema[id_col].dataType.simpleString()
-    return docs.select(F.col(id_col).alias("id"), F.col(text_col).alias("text")).mapInArrow(run, f"id {kind}, fp long, n long, keys array<long>, own binary")
+    return map_texts(docs.select(F.col(id_col).alias("id"), F.xxhash64(F.col(text_col)).alias("th"), F.col(text_col).alias("text")), run, f"id {kind}, th long, fp long, n long, keys array<long>, own binary")
 
 
 def _verified(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
@@ -99,7 +99,7 @@ def _verified(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
 def verified(pairs: DataFrame, sets: DataFrame) -> DataFrame:
     """Those of the distinct pairs (a, b) that are similar enough; ``sets`` has (fp, own)."""
     left, right = (sets.select(F.col("fp").alias(c), F.col("own").alias(f"own_{c}")) for c in ("a", "b"))
-    return pairs.join(left, "a").join(right, "b").select("a", "b", "own_a", "own_b").mapInArrow(_verified, "a long, b long")
+    return map_texts(pairs.join(left, "a").join(right, "b").select("a", "b", "own_a", "own_b"), _verified, "a long, b long")
 
 
 def _fitting(x, y):

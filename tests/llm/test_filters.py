@@ -15,7 +15,8 @@ from fuzzygram.llm import op3_language as op3  # noqa: E402
 from fuzzygram.llm import op5_url_templates as op5  # noqa: E402
 from fuzzygram.llm import op6_license_scan as op6  # noqa: E402
 from fuzzygram.llm import op9_decontaminate as op9  # noqa: E402
-from fuzzygram.llm.common import held_out, shard_of, shard_starts  # noqa: E402
+from fuzzygram.llm import common  # noqa: E402
+from fuzzygram.llm.common import held_out  # noqa: E402
 from fuzzygram.llm.hashing import blocks, tokens  # noqa: E402
 
 SF = "/root/testdata/sf0.001"
@@ -30,11 +31,34 @@ def test_held_out_rule(spark):
     assert spark.sql("select cast(null as bigint) as id").select(held_out(F.col("id")).alias("h")).first().h is False
 
 
-def test_shards_cut_keys_in_order(spark):
-    df = spark.createDataFrame([(k % 97, 10) for k in range(500)] + [(None, 5)], "k long, w long")
-    starts = shard_starts(df, "k", F.col("w"), 300)
-    assert starts == sorted(set(starts)) and len(starts) > 5 and starts[0] == 0
-    assert shard_of(starts, None) == 0 and shard_of(starts, 96) == len(starts) - 1
+def test_ordered_partitions(spark):
+    rows = [(k % 97 * (1 if k % 3 else 0) or None, f"t{k}") for k in range(500)]  # a third without id
+    got = common.in_order(spark.createDataFrame(rows, "doc_id long, text string").repartition(4), "doc_id", "text")
+    parts = [[r.id for r in p] for p in got.rdd.glom().collect()]
+    flat = [-1 if d is None else d for p in parts for d in p]
+    assert flat == sorted(-1 if d is None else d for d, _ in rows) and sum(map(bool, parts)) > 2
+    assert sum(None in p for p in parts) > 1  # rows without id don't gather in one task
+    assert common.in_order(spark.createDataFrame([], "doc_id long, text string"), "doc_id", "text").count() == 0
+
+
+def test_shared_folder_and_cleanup(spark):
+    made = common.stage_table(spark, spark.range(5), "t")
+    kept = common.fresh_path(spark, "kept")
+    spark.range(3).write.parquet(kept)
+    path = made.inputFiles()[0].rsplit("/", 1)[0]
+    assert common.cleanup(spark, keep=(kept,)) >= 1 and spark.read.parquet(kept).count() == 3
+    with pytest.raises(Exception):
+        spark.read.parquet(path).count()
+
+    class Far:
+        class sparkContext:
+            master = "spark://far:7077"
+
+        class conf:
+            get = staticmethod(lambda key, default=None: default)
+
+    with pytest.raises(RuntimeError):
+        common.shared_dir(Far)
 
 
 def test_token_hashes_depend_on_the_token_alone():
@@ -67,6 +91,79 @@ def test_quality_on_held_out_rows(spark):
     assert np.mean([g > b for g in good for b in bad]) > 0.98
 
 
+def plain_features(text):
+    """The classifier's features from their definition, as a count by name."""
+    from collections import Counter
+
+    found = re.findall(rb"[0-9A-Za-z\x80-\xff]+|[^0-9A-Za-z\x80-\xff\x20\x09-\x0d]+", text)
+
+    def shape(t):
+        if not re.match(rb"[0-9A-Za-z\x80-\xff]", t):
+            return t
+        ups = sum(65 <= c < 91 for c in t)
+        case = 0 if not ups else 3 if ups == len(t) > 1 else 1 if 65 <= t[0] < 91 else 2
+        return case, any(48 <= c < 58 for c in t), min(len(t) // 5, 3)
+
+    shapes = [None, None, *map(shape, found)]
+    out = Counter()
+    for k, t in enumerate(found):
+        before = found[k - 1] if k else None
+        out.update([("word", t), ("pair", before, t), ("shape", shapes[k + 2]), ("shapes", shapes[k], shapes[k + 1], shapes[k + 2]), ("same", t == before)])
+    return out
+
+
+def plain_quality(texts, labels, asked):
+    """Follow-the-regularised-leader over dictionaries, then scores; nothing is hashed."""
+    good = (sum(labels) + 1.0) / (len(labels) + 2.0)
+    z, n = {"bias": -math.log(good / (1 - good)) * (op1.BETA / op1.ALPHA + op1.L2)}, {}
+
+    def weight(f):
+        zi, l1 = z.get(f, 0.0), 0.0 if f == "bias" else op1.L1
+        return 0.0 if abs(zi) <= l1 else -(zi - math.copysign(l1, zi)) / ((op1.BETA + math.sqrt(n.get(f, 0.0))) / op1.ALPHA + op1.L2)
+
+    def row(text):
+        counts = plain_features(text)
+        total = sum(counts.values())
+        return {**{f: op1.SCALE * 5 * c / total for f, c in counts.items()}, "bias": 1.0}
+
+    def chance(x):
+        return 1 / (1 + math.exp(-max(-35, min(35, sum(v * weight(f) for f, v in x.items())))))
+
+    rows, order = [row(t) for t in texts], np.random.default_rng(1)
+    for _ in range(op1.EPOCHS):
+        for k in order.permutation(len(rows)):
+            p = chance(rows[k])
+            steps = [(f, (p - labels[k]) * v, weight(f)) for f, v in rows[k].items()]
+            for f, g, w in steps:
+                z[f] = z.get(f, 0.0) + g - (math.sqrt(n.get(f, 0.0) + g * g) - math.sqrt(n.get(f, 0.0))) / op1.ALPHA * w
+                n[f] = n.get(f, 0.0) + g * g
+    return [chance(row(t)) for t in asked]
+
+
+def test_quality_equals_plain_training(monkeypatch):
+    monkeypatch.setattr(op1, "BITS", 26)  # next to no collisions
+    rng = random.Random(12)
+    good = [" ".join(rng.choices(["Alpha", "beta", "gamma,", "delta.", "the"], k=rng.randrange(3, 30))).encode() for _ in range(30)]
+    bad = [" ".join(rng.choices(["BUY", "x9", "!!!", "$$", "é", "beta"], k=rng.randrange(3, 30))).encode() for _ in range(30)]
+    texts, labels = good + bad, [1] * 30 + [0] * 30
+    asked = [*good[:5], *bad[:5], b"Alpha !!! x9", b"zzz"]
+    weights = op1.fit([op1.fit_row(t) for t in texts], labels)
+    assert np.allclose(op1.score(asked, weights), plain_quality(texts, labels, asked), atol=1e-4)
+
+
+def test_quality_sample_is_bounded(spark):
+    docs = spark.createDataFrame([(k, "word " * 50) for k in range(40)] + [(1, "longer " * 90)], "doc_id long, text string")
+    labels = spark.createDataFrame([(k, k % 2) for k in range(40)], "doc_id long, quality int")
+    seen = []
+    fit = op1.fit
+    try:
+        op1.fit = lambda rows, marks: seen.append(len(rows)) or fit(rows, marks)
+        small = op1.train(docs, labels, sample_bytes=1000)
+        assert len(small) == (1 << op1.BITS) + 1
+    finally:
+        op1.fit = fit
+
+
 def test_quality_edges(spark, odd_docs, no_docs):
     labels = spark.createDataFrame([(3, 1), (6, 0), (6, 1), (None, 1), (9, None)], "doc_id long, quality int")
     weights = op1.train(odd_docs, labels)
@@ -93,6 +190,26 @@ def test_language_on_held_out_rows(spark):
     assert np.mean([r.rejected for r in rows]) < 0.02
 
 
+def test_language_equals_plain_compression(spark):
+    import zstandard
+
+    docs = spark.read.parquet(f"{SF}/documents.parquet")
+    learned = op3.learn(docs)
+    rows = {r.doc_id: r for r in op3.identify(docs, learned).collect()}
+    texts = {r.doc_id: r.text for r in docs.collect()}
+    assert len(learned) > 1
+    for d, text in list(texts.items())[:120]:
+        data = op3.letters(text)
+        if len(data) < op3.SHORT:
+            continue  # short texts have a second, finer look
+        sizes = {}
+        for lang, content in learned:
+            plain = zstandard.ZstdCompressionDict(content, dict_type=zstandard.DICT_TYPE_RAWCONTENT)
+            sizes[lang] = sum(len(zstandard.ZstdCompressor(level=op3.LEVEL, dict_data=plain, write_checksum=False, write_content_size=False, write_dict_id=False).compress(data[k : k + op3.PIECE])) for k in range(0, len(data), op3.PIECE))
+        best, second = sorted(sizes.values())[:2]
+        assert sizes[rows[d].lang_pred] == best and rows[d].rejected == ((second - best) / second < op3.MARGIN)
+
+
 def test_language_edges(spark, odd_docs, no_docs):
     learned = [("aa", b"the cat sat on the mat with the hat " * 20), ("bb", b"der hund und die katze sind im haus " * 20)]
     docs = odd_docs.union(spark.createDataFrame([(9001, "12 34 !! ½ ²", "x"), (9002, "der hund und die katze", "x")], odd_docs.schema))
@@ -134,31 +251,68 @@ def test_url_tree_blocks_impure_templates(spark):
     assert {r.template for r in found} == {"h.org/good/*/{n}", "h.org/bad/*/{n}"}
 
 
+def test_url_tree_keeps_deep_and_rare_branches_apart(spark):
+    rng = random.Random(3)
+    word = lambda: "".join(rng.choices("abcdefgh", k=9))
+    rows = [(k, f"http://d.org/a/b/c/d/e/{'good' if k < 100 else 'bad'}/{word()}/{k}") for k in range(200)]
+    # Forty sections, one of them bad: each is a rare child of its parent.
+    rows += [(k, f"http://s.org/sec{'abcdefghij'[k % 10]}{'klmn'[k // 10 % 4]}/{word()}/{k}") for k in range(1000, 1400)]
+    bad = {k for k in range(100, 200)} | {k for k in range(1000, 1400) if k % 40 == 7}
+    labels = spark.createDataFrame([(k, int(k not in bad)) for k, _ in rows], "key long, good int")
+    found = op5.judge_urls(spark.createDataFrame(rows, "page_id long, url string"), labels).collect()
+    assert {r.page_id for r in found if r.verdict == "block"} == bad
+    assert len({r.template for r in found if r.host == "s.org"}) == 2
+
+
 def test_licences_and_inheritance(spark):
     mit = "Released under the MIT License."
+    wrapped = "\n".join(re.findall(r".{1,60}(?:\s|$)", op6.MIT))
+    deep = "/".join(f"d{i}" for i in range(20))
     files = [
         (1, "a/LICENSE", mit), (2, "a/b/c/x.py", "print"), (3, "a/b/y.py", f"code\n{mit}\nmore code and more code words"), (4, "z/q.py", None), (5, "a/b/LICENSE", "Licensed under the Apache License, Version 2.0"),
         (6, "a/w.py", ""), (7, "top.py", "x"), (8, "a/bb/x.py", "no license here at all, the word license alone means little"), (9, "a/b/y.py", f"code\n{mit}\nmore code and more code words"),
+        (10, f"{deep}/LICENSE", wrapped), (11, f"{deep}/src/x.py", "y"), (12, f"{deep.rsplit('/', 4)[0]}/other/x.py", "y"),
+        (13, "t/one.c", "/* SPDX-License-Identifier: Apache-2.0 */ int x;"), (14, "t/two.c", "// SPDX-License-Identifier: MIT\nint y;"), (15, "t/three.c", "// SPDX-License-Identifier: Own-1.0\nint y;"),
+        (16, "m/COPYING", f"Copyright (c) 2020 Somebody\n\n{wrapped}"), (17, "m/a.c", "z"), (None, "n/x.c", mit), (18, None, mit), (19, None, "q"), (20, "p/h.c", "\n".join([" * " + x for x in re.findall(r".{1,50}(?:\s|$)", op6.MPL_NOTICE)])),
+        (21, "u/one", mit), (21, "u/two", "another file with the same id"),
     ]
-    rows = {r.file: r for r in op6.scan_licences(spark.createDataFrame(files, "file long, path string, text string")).collect()}
-    want = {1: ("mit", "own"), 2: ("apache-2.0", "inherited"), 3: ("mit", "own"), 4: (None, "none"), 5: ("apache-2.0", "own"), 6: ("mit", "inherited"), 7: (None, "none"), 8: ("mit", "inherited"), 9: ("mit", "own")}
-    assert {k: (r.licence, r.origin) for k, r in rows.items()} == want
-    assert rows[2].directory == "a/b" and rows[8].directory == "a"
+    rows = {(r.file, r.path): r for r in op6.scan_licences(spark.createDataFrame(files, "file long, path string, text string")).collect()}
+    want = {
+        1: ("mit", "own"), 2: ("apache-2.0", "inherited"), 3: ("mit", "own"), 4: (None, "none"), 5: ("apache-2.0", "own"), 6: ("mit", "inherited"), 7: (None, "none"), 8: ("mit", "inherited"), 9: ("mit", "own"),
+        10: ("mit", "own"), 11: ("mit", "inherited"), 12: (None, "none"), 13: ("apache-2.0", "own"), 14: ("mit", "own"), 15: (None, "none"), 16: ("mit", "own"), 17: ("mit", "inherited"), 18: ("mit", "own"), 19: (None, "none"), 20: ("mpl-2.0", "own"),
+    }
+    assert {k: (r.licence, r.origin) for (k, _), r in rows.items() if k in want} == want
+    assert (rows[None, "n/x.c"].licence, rows[21, "u/one"].origin, rows[21, "u/two"].origin) == ("mit", "own", "inherited")
+    assert rows[2, "a/b/c/x.py"].directory == "a/b" and rows[8, "a/bb/x.py"].directory == "a" and rows[11, f"{deep}/src/x.py"].directory == deep
     assert op6.scan_licences(spark.createDataFrame([], "file long, path string, text string")).count() == 0
 
 
-def test_cosine_equals_its_definition(spark):
+def plain_windows(text):
+    """Every window's best template by the definition of the cosine, without any retrieval."""
     weights, idf, foreign = op6.template_weights()
-    line = "This file is licensed under the Apache License, Version 2.0 of old"
-    terms = op6._terms(re.findall("[a-z0-9]+", line.lower()))
-    bag = {t: terms.count(t) * idf.get(t, foreign) for t in set(terms)}
-    norm = math.sqrt(sum(x * x for x in bag.values()))
-    best = {}
-    for t, x in bag.items():
-        for key, w in weights.get(t, []):
-            best[key] = best.get(key, 0) + x * w / norm
-    got = op6.line_scores(spark.createDataFrame([(1, f"head\n{line}\n")], "file long, text string")).first()
-    assert got.licence == "apache-2.0" and abs(got.cosine - max(best.values())) < 1e-6
+    words, out = op6._words(text), set()
+    for scale in sorted({s for _, _, s, _ in weights}):
+        for at in range(0, len(words), op6.step_of(scale)):
+            own = words[at : at + scale]
+            terms = op6._terms(own)
+            bag = {t: (1 + math.log(terms.count(t))) * idf.get(t, foreign) for t in set(terms)}
+            norm = math.sqrt(sum(x * x for x in bag.values()))
+            for name, kind, s, template in weights:
+                cosine = sum(x * template.get(t, 0.0) for t, x in bag.items()) / norm
+                if s == scale and cosine >= (op6.EXACT if kind == "tag" else op6.LEAST_COSINE):
+                    out.add((at, len(own), name, kind, round(cosine, 6)))
+    return out
+
+
+def test_windows_equal_their_definition(spark):
+    rng = random.Random(2)
+    filler = lambda n: " ".join(rng.choice(["code", "of", "the", "license", "value", "software", "permission", "under"]) for _ in range(n))
+    texts = [f"{filler(7)} {x} {filler(9)}" for x in ("Licensed under the Apache License, Version 2.0", op6.MIT, op6.MPL_NOTICE, "SPDX-License-Identifier: GPL-3.0-or-later", "released under our MIT License", op6.GNU_NOTICE.format(name=op6.GNU[1][1], version=3))]
+    df = spark.createDataFrame([(str(k), t) for k, t in enumerate(texts)], "key string, text string").select("key", op6.text_words(F.col("text")).alias("words"))
+    got: dict[str, set] = {}
+    for r in op6.window_scores(df).collect():
+        got.setdefault(r.key, set()).add((r["at"], r["size"], r.licence, r.kind, round(r.cosine, 6)))
+    assert all(got.get(str(k), set()) == plain_windows(t) for k, t in enumerate(texts)) and len(got) == len(texts)
 
 
 def plain_lcs(a, b):
@@ -177,12 +331,31 @@ def test_subsequence_length():
         assert op9.common_length(op9._masks(a), len(a), b) == plain_lcs(a, b)
 
 
-def test_randomised_svd_finds_the_leading_space():
+def test_randomised_svd_finds_the_leading_space(spark):
     rng = np.random.default_rng(3)
     matrix = rng.normal(size=(30, 8)) @ rng.normal(size=(8, 200)) + 1e-6 * rng.normal(size=(30, 200))
-    values, right = op9.randomised_svd(matrix, 8)
-    assert np.allclose(values, np.linalg.svd(matrix)[1][:8], rtol=1e-6) and np.allclose(right.T @ right, np.eye(8))
-    assert np.allclose(matrix @ right @ right.T, matrix, atol=1e-4)
+    rows = [(int(j % 3), int(i), int(j), float(matrix[i, j])) for i in range(30) for j in range(200)]
+    columns, values, vectors = op9.randomised_svd(spark.createDataFrame(rows, "part int, row int, bucket int, w double"), 30, 8)
+    right = vectors[np.argsort(columns)]
+    assert sorted(columns.tolist()) == list(range(200)) and np.allclose(values, np.linalg.svd(matrix)[1][:8], rtol=1e-4)
+    assert np.allclose(right.T @ right, np.eye(8), atol=1e-4) and np.allclose(matrix @ right @ right.T, matrix, atol=1e-3)
+
+
+def test_latent_space_is_truncated(spark):
+    rng = random.Random(6)
+    text = lambda n: " ".join("".join(rng.choices("abcdefghij", k=rng.randrange(2, 9))) for _ in range(n))
+    bench = spark.createDataFrame([(k, text(40)) for k in range(100)], "item_id long, text string")
+    known = op9.passages(bench).collect()
+    made = op9.latent_space(spark, known, [text(60) for _ in range(50)], np.ones(1 << op9.BITS, np.float32))
+    assert made["vectors"].shape[1] == 62 < len(known)
+    detector = op9.Detector(made)
+    # Candidates of the latent space aren't those of plain vectors: the rank is below the passages.
+    plain = np.zeros((100, 1 << op9.BITS), np.float32)
+    for k, words in enumerate(made["words"]):
+        np.add.at(plain[k], op9.bucket(np.array(words, np.uint64)), 1)
+    plain /= np.linalg.norm(plain, axis=1, keepdims=True)
+    _, rows, latent, _ = detector.scales[0]
+    assert not np.allclose(latent.T @ latent, plain[rows] @ plain[rows].T, atol=0.05)
 
 
 def test_leaks_are_found_and_clean_texts_are_not(spark, no_docs):
@@ -191,6 +364,7 @@ def test_leaks_are_found_and_clean_texts_are_not(spark, no_docs):
     common = [word() for _ in range(40)]
     text = lambda n: " ".join(rng.choice(common) if rng.random() < 0.5 else word() for _ in range(n))
     items = [(k, text(n)) for k, n in enumerate([15, 17, 24, 30, 40, 59, 59, 90, 200, 5])] + [(90, ""), (91, None)]
+    part = items[8][1].split()[21:85]  # the middle of a long item
     docs, leaked = [], {}
     for k, (item, t) in enumerate(items[:9]):
         words = t.split()
@@ -201,7 +375,8 @@ def test_leaks_are_found_and_clean_texts_are_not(spark, no_docs):
         docs.append((200 + k, f"{text(33)}. {' '.join(words)}, {text(20)}"))
         leaked[200 + k] = item
     docs += [(k, text(rng.randrange(1, 400))) for k in range(60)] + [(400, None), (401, ""), (402, items[0][1])]
-    leaked[402] = 0
+    docs.append((403, f"{text(30)} {' '.join(part)} {text(30)}"))
+    leaked[402], leaked[403] = 0, 8
     bench = spark.createDataFrame(items, "item_id long, text string")
     found = op9.find_leaks(spark.createDataFrame(docs, "doc_id long, text string"), bench).collect()
     assert len(found) == len(docs)
@@ -221,9 +396,7 @@ def test_pipeline_equals_its_stages_by_brute_force(spark):
     left = docs.where(F.col("doc_id").isin(kept))
     classifier = op3.CompressionClassifier(op3.learn(left))
     kept = [d for d in kept if not classifier.predict(rows[d].text)[2]]
-    from fuzzygram.llm.op10_simhash_dedup import fingerprint
-
-    prints = {d: fingerprint(rows[d].text) for d in kept}
+    shingles = {d: {tuple(w[i : i + 5]) for i in range(max(1, len(w) - 4))} for d in kept if (w := rows[d].text.lower().split()) is not None}
     root: dict[int, int] = {}
 
     def find(x):
@@ -233,7 +406,7 @@ def test_pipeline_equals_its_stages_by_brute_force(spark):
 
     for a in kept:
         for b in kept:
-            if a < b and (prints[a] ^ prints[b]).bit_count() <= 3:
+            if a < b and len(shingles[a] & shingles[b]) >= 0.8 * len(shingles[a] | shingles[b]):
                 x, y = sorted((find(a), find(b)))
                 root[y] = x
     kept = [d for d in kept if find(d) == d]
@@ -249,3 +422,19 @@ def test_pipeline_equals_its_stages_by_brute_force(spark):
         made = stage(spark, clash.limit(60), SF)
         assert made.columns == clash.columns and {r.leaks for r in made.collect()} <= {7}
     assert [s[0] for s in corpus_pipeline.STAGES] == ["quality", "language", "near_duplicates", "decontamination", "token_ids"]
+
+
+def test_stages_at_their_edges(spark, odd_docs, no_docs):
+    """Nulls in every column, empty and long texts, repeated rows, no rows at all: every stage returns rows of its input, and the last its digests."""
+    import corpus_pipeline
+
+    docs = odd_docs.select("doc_id", "text", F.lit(None).cast("string").alias("lang"), F.lit(None).cast("string").alias("source"), F.lit(None).cast("long").alias("n_chars"))
+    docs = docs.union(spark.createDataFrame([(7001, "long " * 60_000, "en", "s", 5), (7002, "x" * 200_000, None, None, None)], docs.schema))
+    for given in (docs, no_docs):
+        for name, stage in corpus_pipeline.STAGES[:-1]:
+            made = stage(spark, given, SF)
+            assert made.columns == given.columns and made.exceptAll(given).isEmpty(), name
+        last = corpus_pipeline.STAGES[-1][1](spark, given, SF)
+        assert last.count() == given.count() and last.where("n_tokens is null or ids_sha256 is null").isEmpty()
+    kept = corpus_pipeline.near_duplicates(spark, docs, SF)
+    assert kept.where("doc_id in (0, 3)").count() == 1 and kept.where("doc_id is null").count() == 1  # blank texts, one of them three times

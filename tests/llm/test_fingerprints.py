@@ -99,6 +99,13 @@ def test_one_of_each_group_stays(spark):
     assert sorted((r.doc_id or -1, r.text) for r in kept.collect()) == [(-1, "n n n"), (1, "a b c d"), (3, "z")]
 
 
+@pytest.mark.parametrize("by_words", [False, True])
+def test_rows_that_share_an_id_and_are_not_alike_stay(spark, by_words):
+    docs = spark.createDataFrame([(1, "a b c d e f"), (1, "completely different words stand here now"), (2, "a b c d e f"), (None, "neither of them at all"), (None, "a b c d e f")], "doc_id long, text string")
+    kept = op10.keep_one(docs, by_words=by_words).collect()
+    assert sorted((r.doc_id or -1, r.text) for r in kept) == [(-1, "neither of them at all"), (1, "a b c d e f"), (1, "completely different words stand here now")]
+
+
 def plain_piecewise(text):
     data = text.encode()
     n, mix = len(data), 0x9E3779B97F4A7C15
@@ -151,9 +158,9 @@ def plain_likeness(a, b):
     return max(near(p1, q1), near(p2, q2)) if m == n else near(p1, q2) if m == 2 * n else near(p2, q1) if 2 * m == n else 0.0
 
 
-@pytest.mark.parametrize("shard_bytes", [300, 1 << 22])
-def test_successors_and_likeness(spark, odd_docs, no_docs, shard_bytes):
-    found = op7.with_successor(odd_docs, shard_bytes=shard_bytes)
+@pytest.mark.parametrize("partitions", [1, 60])
+def test_successors_and_likeness(spark, odd_docs, no_docs, partitions):
+    found = op7.with_successor(odd_docs.repartition(partitions))
     rows = found.withColumn("near_edited", op7.likeness(F.col("fingerprint"), F.col("edited_fingerprint"))).withColumn("near_next", op7.likeness(F.col("fingerprint"), F.col("next_fingerprint"))).collect()
     docs = sorted(((-1 if r.doc_id is None else r.doc_id, r.text or "") for r in odd_docs.collect()))
     want = []

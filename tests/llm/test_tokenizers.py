@@ -46,6 +46,25 @@ def test_counts_at_every_prefix_equal_the_library(odd_texts):
         assert own.longest_prefix(t, 3) == max(i for i, n in enumerate(counts) if n <= 3)
 
 
+def test_long_words_need_memory_in_proportion():
+    import resource
+    import sentencepiece
+
+    model, own = sentencepiece.SentencePieceProcessor(model_file=PIECE), op4.PrefixCounter(PIECE)
+    rng = random.Random(1)
+    text = "".join(rng.choices("abcdefghijklmnopqrstuvwxyz0123456789+/é", k=1_000_000))
+    before = resource.getrusage(resource.RUSAGE_SELF).ru_maxrss
+    assert own.count(text) == len(model.encode(text))
+    assert resource.getrusage(resource.RUSAGE_SELF).ru_maxrss - before < 200_000  # kB
+    assert all(len(w) <= op4.KEPT for w in own._words) and all(len(w) <= op4.KEPT for w in own._prefixes)
+
+
+def test_caches_keep_no_long_pieces(library):
+    own = op8.ByteBpe(BPE)
+    text = f"a {'q' * 5000} b {'z' * 60} c"
+    assert own.encode(text) == library_ids(library, text) and max(map(len, own._pieces._kept)) <= own._pieces.LONGEST
+
+
 def test_count_tokens_rows(spark, odd_docs, no_docs):
     rows = op4.count_tokens(odd_docs, PIECE, limit=10, budget=5).collect()
     assert len(rows) == odd_docs.count() and Counter(r.doc_id for r in rows)[3] == 3
@@ -108,6 +127,7 @@ def test_wavelet_matrix_answers():
     rng = np.random.default_rng(5)
     ids = np.concatenate([rng.integers(0, 50257, 3000), rng.integers(0, 5, 2500)]).astype(np.uint16)
     own = op2.WaveletMatrix(op2.WaveletMatrix.build([4, None, 9], [3000, 0, 2500], ids))
+    assert not own._open  # nothing is inflated before it is asked for
     assert (own.ids() == ids).all() and own.doc_ids == [4, None, 9] and own.starts.tolist() == [0, 3000, 3000, 5500]
     for i in rng.integers(0, len(ids), 60):
         assert own.access(int(i)) == ids[i]
@@ -118,9 +138,21 @@ def test_wavelet_matrix_answers():
         assert own.select(symbol, len(where)) == -1 and (not len(where) or own.select(symbol, len(where) - 1) == where[-1])
 
 
+def test_wavelet_planes_in_strips(monkeypatch):
+    monkeypatch.setattr(op2, "STRIP", 128)
+    monkeypatch.setattr(op2, "OPEN", 3)
+    ids = np.random.default_rng(6).integers(0, 300, 5000).astype(np.uint16)
+    own = op2.WaveletMatrix(op2.WaveletMatrix.build([1], [5000], ids))
+    assert (own.ids() == ids).all() and [own.access(i) for i in range(0, 5000, 97)] == ids[::97].tolist() and len(own._open) <= 3
+    for symbol in (0, 17, 299):
+        assert own.occurrences(symbol) == np.flatnonzero(ids == symbol).tolist() and own.count(symbol, 1024, 2048) == (ids[1024:2048] == symbol).sum()
+
+
 def test_wavelet_files_hold_every_document(spark, odd_docs, no_docs, library, tmp_path):
     path = op2.write_shards(odd_docs, BPE, str(tmp_path / "w"), shard_bytes=2000)
     assert spark.read.parquet(path).count() > 3
+    files = spark.read.parquet(path).collect()
+    assert len({(r.part, r.shard) for r in files}) == len(files)
     rows = sorted(op2.read_shards(spark, path).collect(), key=lambda r: r.start)
     docs = [(-1 if r.doc_id is None else r.doc_id, library_ids(library, r.text) + [0]) for r in odd_docs.collect()]
     docs.sort(key=lambda x: x[0])
