@@ -3,21 +3,19 @@
 from __future__ import annotations
 
 import pandas as pd
+import pyarrow as pa
 from pyspark.sql import Column
 from pyspark.sql import functions as F
 
+from fuzzygram.functions.adaptive import by_batches
 from fuzzygram.functions.dictionary import GramDictionary
 from fuzzygram.schemas import GRAMS
 
 
 def damage(s: Column, dictionary: GramDictionary, sides: str = "both") -> Column:
     """struct(damage, reach) of a string column."""
-
-    @F.pandas_udf("struct<damage:array<int>,reach:array<int>>")
-    def run(values: pd.Series) -> pd.DataFrame:
-        return pd.DataFrame([dictionary.damage(s or "", sides=sides) for s in values], columns=["damage", "reach"])
-
-    return run(s)
+    make = lambda b: pa.StructArray.from_arrays([b.by_string(x) for x in b.damage(sides)], names=["damage", "reach"])
+    return by_batches("struct<damage:array<int>,reach:array<int>>", dictionary, make)(s)
 
 
 def affected(s: Column, dictionary: GramDictionary) -> Column:

@@ -8,14 +8,35 @@ from __future__ import annotations
 
 from bisect import bisect_left, bisect_right
 from collections.abc import Iterable, Sequence
+from dataclasses import dataclass
 from functools import cached_property
 
 from pyspark.sql import DataFrame, SparkSession
 
-#: Dictionaries above this many listed grams are not broadcast; they are joined (see ``adaptive.decompose_rows``).
+from fuzzygram.functions.vector import StringSet
+
+#: Dictionaries above this many listed grams don't go into closures; they stay tables and are joined (``TableDictionary``).
 BROADCAST_GRAMS = 2_000_000
 
 
+@dataclass
+class TableDictionary:
+    """A dictionary of any size: its grams longer than ``q_min`` are a table (gram)."""
+
+    q_min: int
+    q_max: int
+    grams: DataFrame
+
+
+def collected(grams: DataFrame, q_min: int, limit: int | None = None) -> GramDictionary | TableDictionary:
+    """The dictionary of a table (gram): an object for closures up to ``limit`` grams (``BROADCAST_GRAMS``), the table itself beyond."""
+    limit = BROADCAST_GRAMS if limit is None else limit
+    first = grams.select("gram").limit(limit + 1).collect()
+    if len(first) <= limit:
+        return GramDictionary(q_min, [r.gram for r in first])
+    return TableDictionary(q_min, grams.selectExpr("max(length(gram))").first()[0], grams.select("gram"))
+
+
 class GramDictionary:
     """Grams of at least ``q_min`` characters, with prefix and suffix look-up."""
 
@@ -41,6 +62,11 @@ class GramDictionary:
         """Proper suffixes of grams longer than q_min."""
         return frozenset(g[-n:] for g in self.grams for n in range(1, len(g)))
 
+    @cached_property
+    def sets(self) -> tuple[StringSet, StringSet, StringSet]:
+        """Grams, proper prefixes and proper suffixes for searches in whole batches."""
+        return StringSet(self.grams), StringSet(self.prefixes), StringSet(self.suffixes)
+
     def __contains__(self, gram: str) -> bool:
         return len(gram) == self.q_min or gram in self.grams
 
@@ -63,6 +89,15 @@ class GramDictionary:
         """A dictionary with more grams."""
         return GramDictionary(self.q_min, [*self.grams, *grams])
 
+    def overlay(self, gram: str) -> GramDictionary:
+        """This dictionary with one more gram, without a copy of it; for trying a gram."""
+        out = GramDictionary.__new__(GramDictionary)
+        ends = range(1, len(gram))
+        out.q_min, out.q_max, out.grams = self.q_min, max(self.q_max, len(gram)), _With(self.grams, {gram})
+        out.__dict__["prefixes"] = _With(self.prefixes, {gram[:n] for n in ends})
+        out.__dict__["suffixes"] = _With(self.suffixes, {gram[-n:] for n in ends})
+        return out
+
     def longest_at(self, s: str, i: int) -> str | None:
         """Longest gram that starts at 0-based place ``i``; None where fewer than q_min characters are left."""
         grams, room = self.grams, len(s) - i
@@ -144,6 +179,37 @@ class GramDictionary:
         return cls(next(r.len for r in rows if r.gram is None), [r.gram for r in rows if r.gram is not None])
 
 
+class _With:
+    """A set with a few more elements, for membership only."""
+
+    __slots__ = ("_base", "_more")
+
+    def __init__(self, base, more: set[str]):
+        self._base, self._more = base, more
+
+    def __contains__(self, x: str) -> bool:
+        return x in self._more or x in self._base
+
+
+class GrowingDictionary(GramDictionary):
+    """A dictionary that one task grows gram by gram, in place."""
+
+    def __init__(self, q_min: int, grams: Iterable[str] = ()):
+        self.q_min, self.q_max, self.grams = q_min, q_min, set()
+        self.__dict__["prefixes"], self.__dict__["suffixes"] = set(), set()
+        for g in grams:
+            self.grow(g)
+
+    def grow(self, gram: str) -> None:
+        if len(gram) > self.q_min:
+            self.grams.add(gram)
+            self.prefixes.update(gram[:n] for n in range(1, len(gram)))
+            self.suffixes.update(gram[-n:] for n in range(1, len(gram)))
+            self.q_max = max(self.q_max, len(gram))
+
+    __hash__ = None
+
+
 def loss_topk(damage: Sequence[int], k_max: int) -> list[int]:
     """Sums of the 0, 1, .. k_max largest damages."""
     ordered = sorted(damage, reverse=True)

@@ -27,6 +27,16 @@ def charbag_ok(a: Column, b: Column, k: Column) -> Column:
     return (missing(a, b) <= k) & (missing(b, a) <= k)
 
 
+def char_bits(s: Column) -> Column:
+    """The characters of a string as 64 bits, one for each residue of their codes; computed once a string."""
+    return F.aggregate(F.split(s, ""), F.lit(0).cast("long"), lambda bits, c: bits.bitwiseOR(F.call_function("shiftleft", F.lit(1).cast("long"), F.pmod(F.ascii(c), F.lit(64)))))
+
+
+def char_bits_ok(a: Column, b: Column, k: Column) -> Column:
+    """An edit changes the character sets of two strings by two elements at most, so no pair within distance k differs in more than 2k bits. One instruction a pair."""
+    return F.bit_count(a.bitwiseXOR(b)) <= 2 * k
+
+
 def pair_share_ok(count: Column, n1: Column, loss1: Column, n2: Column, loss2: Column, k: Column) -> Column:
     """The share count reaches the thresholds of both strings."""
     return count >= F.greatest(n1 - F.element_at(loss1, k + 1), n2 - F.element_at(loss2, k + 1))

@@ -10,7 +10,8 @@ from __future__ import annotations
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
-from fuzzygram.functions.dictionary import GramDictionary
+from fuzzygram.functions.dictionary import GramDictionary, TableDictionary, collected
+from fuzzygram.session import staged
 
 
 def windows(strings: DataFrame, q_min: int, q_max: int) -> DataFrame:
@@ -29,7 +30,7 @@ def node_counts(counted: DataFrame, q_min: int, q_max: int) -> DataFrame:
 
 def surviving(nodes: DataFrame, q_min: int, q_max: int, threshold: int, order: str = "long", seed: int = 1) -> DataFrame:
     """(gram): nodes longer than q_min that stay; a node's ordered children are folded in one array expression."""
-    nodes = nodes.cache()
+    nodes = staged(nodes, "nodes")
     alive = nodes.where(F.length("gram") == q_min)
     out = None
     for n in range(q_min, q_max):
@@ -45,7 +46,6 @@ def surviving(nodes: DataFrame, q_min: int, q_max: int, threshold: int, order: s
     return out
 
 
-def build(strings: DataFrame, q_min: int, q_max: int, threshold: int, order: str = "long", seed: int = 1) -> GramDictionary:
-    """The dictionary of the surviving nodes."""
-    kept = surviving(node_counts(windows(strings, q_min, q_max), q_min, q_max), q_min, q_max, threshold, order, seed)
-    return GramDictionary(q_min, [r.gram for r in kept.collect()])
+def build(strings: DataFrame, q_min: int, q_max: int, threshold: int, order: str = "long", seed: int = 1) -> GramDictionary | TableDictionary:
+    """The dictionary of the surviving nodes; a table where they are too many for closures."""
+    return collected(staged(surviving(node_counts(windows(strings, q_min, q_max), q_min, q_max), q_min, q_max, threshold, order, seed), "grams"), q_min)

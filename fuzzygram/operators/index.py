@@ -8,13 +8,13 @@ from __future__ import annotations
 
 import json
 import zlib
-from dataclasses import dataclass, field
+from dataclasses import dataclass
 
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
-from fuzzygram.functions import adaptive
-from fuzzygram.functions.dictionary import GramDictionary
+from fuzzygram.functions import adaptive, bounds, filters
+from fuzzygram.functions.dictionary import GramDictionary, TableDictionary
 from fuzzygram.functions.grams import fixed_rows
 
 #: A gram's postings are spread over so many partitions when an index is written, since frequent grams hold a large share of all rows.
@@ -23,56 +23,90 @@ SALTS = 8
 
 @dataclass
 class GramIndex:
-    """Postings and strings cut with one dictionary."""
+    """Postings (gram, sid, pos, slen) and strings (sid, s, slen, bits, n_grams, loss_topk, loss_dp) cut with one dictionary, and the lists' sizes (gram, n, most)."""
 
-    dictionary: GramDictionary
+    dictionary: GramDictionary | TableDictionary
     postings: DataFrame
     strings: DataFrame
     k_max: int
-    lists: DataFrame = field(init=False)
+    lists: DataFrame | None = None
 
     def __post_init__(self) -> None:
-        self.lists = self.postings.groupBy("gram").agg(F.count("*").alias("n"))
+        if self.lists is None:
+            self.lists = list_sizes(self.postings)
 
     @property
     def version(self) -> int:
         """Fingerprint of the dictionary; queries cut with another one must not use these lists."""
+        if isinstance(self.dictionary, TableDictionary):
+            marks = self.dictionary.grams.agg(F.sum(F.xxhash64("gram").cast("decimal(38,0)")), F.count("*")).first()
+            return zlib.crc32(json.dumps([self.dictionary.q_min, *map(str, marks)]).encode())
         return zlib.crc32(json.dumps([self.dictionary.q_min, *sorted(self.dictionary.grams)]).encode())
 
     def cached(self) -> GramIndex:
         """The same index kept by the executors (memory first, then their disks) for several batches of queries; ``save`` it where it is used across sessions."""
         self.postings, self.strings = self.postings.persist(), self.strings.persist()
-        self.lists = self.postings.groupBy("gram").agg(F.count("*").alias("n"))
+        self.lists = list_sizes(self.postings).persist()
         return self
 
+    def dropped(self) -> None:
+        """Undo ``cached``."""
+        for table in (self.postings, self.strings, self.lists):
+            table.unpersist()
+
     def register(self, name: str) -> None:
-        """Temporary views ``name_postings`` and ``name_strings``."""
+        """Temporary views ``name_postings``, ``name_strings`` and ``name_lists``."""
         self.postings.createOrReplaceTempView(f"{name}_postings")
         self.strings.createOrReplaceTempView(f"{name}_strings")
+        self.lists.createOrReplaceTempView(f"{name}_lists")
 
     def save(self, path: str, buckets: int = 64) -> None:
-        """Write under ``path``; postings are sorted by gram and id in files of one hash range each, so a few grams touch a few files."""
+        """Write under ``path``; postings are sorted by gram, length and id in files of one hash range each, so a few grams touch a few files."""
         spark = self.postings.sparkSession
-        self.dictionary.save(spark, f"{path}/dictionary")
-        dealt = self.postings.withColumn("salt", F.pmod(F.xxhash64("sid"), F.lit(SALTS))).repartition(buckets, "gram", "salt").sortWithinPartitions("gram", "sid").drop("salt")
+        if isinstance(self.dictionary, TableDictionary):
+            self.dictionary.grams.withColumn("len", F.length("gram")).write.mode("overwrite").parquet(f"{path}/dictionary")
+        else:
+            self.dictionary.save(spark, f"{path}/dictionary")
+        dealt = self.postings.withColumn("salt", F.pmod(F.xxhash64("sid"), F.lit(SALTS))).repartition(buckets, "gram", "salt").sortWithinPartitions("gram", "slen", "sid").drop("salt")
         dealt.write.mode("overwrite").parquet(f"{path}/postings")
         self.strings.write.mode("overwrite").parquet(f"{path}/strings")
-        spark.createDataFrame([(self.k_max, self.version)], "k_max int, version long").coalesce(1).write.mode("overwrite").parquet(f"{path}/meta")
+        list_sizes(spark.read.parquet(f"{path}/postings")).write.mode("overwrite").parquet(f"{path}/lists")
+        q_max = self.dictionary.q_max if isinstance(self.dictionary, TableDictionary) else 0
+        spark.createDataFrame([(self.k_max, self.version, self.dictionary.q_min, q_max)], "k_max int, version long, q_min int, q_max int").coalesce(1).write.mode("overwrite").parquet(f"{path}/meta")
 
     @classmethod
     def load(cls, spark: SparkSession, path: str) -> GramIndex:
         meta = spark.read.parquet(f"{path}/meta").first()
-        found = cls(GramDictionary.load(spark, f"{path}/dictionary"), spark.read.parquet(f"{path}/postings"), spark.read.parquet(f"{path}/strings"), meta.k_max)
+        dictionary = TableDictionary(meta.q_min, meta.q_max, spark.read.parquet(f"{path}/dictionary").select("gram")) if meta.q_max else GramDictionary.load(spark, f"{path}/dictionary")
+        found = cls(dictionary, spark.read.parquet(f"{path}/postings"), spark.read.parquet(f"{path}/strings"), meta.k_max, spark.read.parquet(f"{path}/lists"))
         if found.version != meta.version:
             raise ValueError("the dictionary is not the one that the lists were built with")
         return found
 
 
-def build(strings: DataFrame, dictionary: GramDictionary, k_max: int = 3) -> GramIndex:
-    """Cut a collection with a dictionary; narrow until something groups the postings."""
-    cut = strings.select("sid", "s", F.length("s").alias("slen"), adaptive.profile(F.col("s"), dictionary, k_max).alias("p"))
-    postings = cut.select("sid", "slen", F.explode("p.grams").alias("g")).select(F.col("g.gram").alias("gram"), "sid", F.col("g.pos").alias("pos"), "slen")
-    kept = cut.select("sid", "s", "slen", F.size("p.grams").alias("n_grams"), F.col("p.loss_topk").alias("loss_topk"), F.col("p.loss_dp").alias("loss_dp"))
+def list_sizes(postings: DataFrame) -> DataFrame:
+    """(gram, n, most): entries of each list, and most entries of one string on it."""
+    return postings.groupBy("gram", "sid").agg(F.count("*").alias("c")).groupBy("gram").agg(F.sum("c").alias("n"), F.max("c").alias("most"))
+
+
+def profiled(rows: DataFrame, key: str, text: str, dictionary: GramDictionary | TableDictionary, k_max: int) -> DataFrame:
+    """The rows with ``grams`` and both loss vectors of a text; by Arrow batches, or by joins where the dictionary is a table."""
+    if isinstance(dictionary, GramDictionary):
+        return rows.withColumn("p", adaptive.profile(F.col(text), dictionary, k_max)).select(*rows.columns, "p.grams", "p.loss_topk", "p.loss_dp")
+    cut = adaptive.damage_rows(rows.select(F.col(key).alias("sid"), F.col(text).alias("s")), dictionary.grams, dictionary.q_min, dictionary.q_max)
+    losses = cut.select(F.col("sid").alias(key), "grams", bounds.loss_topk(F.col("damage"), k_max).alias("loss_topk"), bounds.loss_dp(F.col("damage"), F.col("reach"), k_max).alias("loss_dp"))
+    return rows.join(losses, key)
+
+
+def build(strings: DataFrame, dictionary: GramDictionary | TableDictionary, k_max: int = 3) -> GramIndex:
+    """Cut a collection with a dictionary: postings need the grams alone, the loss vectors belong to the strings. Narrow until something groups the postings, unless the dictionary is a table."""
+    own = strings.select("sid", "s", F.length("s").alias("slen"))
+    if isinstance(dictionary, TableDictionary):
+        postings = adaptive.decompose_rows(strings, dictionary.grams, dictionary.q_min, dictionary.q_max).select("gram", "sid", "pos", "slen")
+        kept = profiled(own, "sid", "s", dictionary, k_max).select("sid", "s", "slen", filters.char_bits(F.col("s")).alias("bits"), F.size("grams").alias("n_grams"), "loss_topk", "loss_dp")
+        return GramIndex(dictionary, postings, kept, k_max)
+    postings = own.select("sid", "slen", F.explode(adaptive.decompose(F.col("s"), dictionary)).alias("g")).select(F.col("g.gram").alias("gram"), "sid", F.col("g.pos").alias("pos"), "slen")
+    kept = own.withColumn("f", adaptive.facts(F.col("s"), dictionary, k_max)).select("sid", "s", "slen", filters.char_bits(F.col("s")).alias("bits"), "f.n_grams", "f.loss_topk", "f.loss_dp")
     return GramIndex(dictionary, postings, kept, k_max)
 
 

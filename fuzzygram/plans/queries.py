@@ -163,7 +163,7 @@ def adaptive_grams_names(spark, sf):
 def adaptive_postings_size(spark, sf):
     """List lengths of the variable-length index (Arrow decomposition)."""
     own = _names(spark, sf)
-    return index.build(own, frequent(own)).lists
+    return index.build(own, frequent(own)).postings.groupBy("gram").agg(F.count("*").alias("n"))
 
 
 @query_with(f"WITH {sql.NAMES}, {DICT} SELECT d.gram, count(*) AS n FROM dict d JOIN (SELECT substr(s, i, n) AS gram FROM (SELECT *, unnest(range({Q_MIN + 1}, {Q_MAX + 1})) AS n FROM (SELECT s, unnest(range(1, length(s) + 1)) AS i FROM names)) WHERE i + n - 1 <= length(s)) o USING (gram) GROUP BY d.gram")

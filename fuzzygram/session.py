@@ -1,14 +1,20 @@
-"""Session helpers: shipping the package to executors, defaults for tests and experiments."""
+"""Session helpers: shipping the package to executors, tables in the shared folder, defaults for tests and experiments."""
 
 from __future__ import annotations
 
+import atexit
 import os
+import re
+import shutil
 import tempfile
+import uuid
 import zipfile
+from collections.abc import Callable
 
-from pyspark.sql import SparkSession
+from pyspark.sql import DataFrame, SparkSession
 
 _SHIPPED: set[str] = set()
+_KEPT: dict[tuple, object] = {}
 
 
 def ship_package(spark: SparkSession) -> None:
@@ -28,6 +34,40 @@ def ship_package(spark: SparkSession) -> None:
     _SHIPPED.add(context.applicationId)
 
 
+def work_dir(spark: SparkSession) -> str:
+    """The folder that driver and executors share: ``spark.checkpoint.dir``. Where that is unset a temporary folder serves a local master; anything else is refused."""
+    found = spark.conf.get("spark.checkpoint.dir", None) or spark.conf.get("fuzzygram.work.dir", None)
+    if not found:
+        if not re.fullmatch(r"local(\[.*\])?", spark.sparkContext.master):
+            raise RuntimeError(f"spark.checkpoint.dir must name a folder that all executors of {spark.sparkContext.master} share")
+        local = tempfile.mkdtemp(prefix="fuzzygram-")
+        atexit.register(shutil.rmtree, local, ignore_errors=True)
+        found = f"file://{local}"
+        spark.conf.set("fuzzygram.work.dir", found)
+    return found.rstrip("/")
+
+
+def fresh_path(spark: SparkSession, tag: str) -> str:
+    """A path in the shared folder that nothing else uses."""
+    return f"{work_dir(spark)}/{tag}-{uuid.uuid4().hex}"
+
+
+def staged(df: DataFrame, tag: str) -> DataFrame:
+    """Cut the lineage: write a table to the shared folder and read it back."""
+    spark = df.sparkSession
+    path = fresh_path(spark, tag)
+    df.write.parquet(path)
+    return spark.read.schema(df.schema).parquet(path)
+
+
+def once(spark: SparkSession, key: tuple, make: Callable[[], object]) -> object:
+    """What ``make`` returns, made once an application for each key: saved indexes and derived collections that several queries read."""
+    full = (spark.sparkContext.applicationId, *key)
+    if full not in _KEPT:
+        _KEPT[full] = make()
+    return _KEPT[full]
+
+
 def local_session(cores: str = "8", app: str = "fuzzygram") -> SparkSession:
     """A local session with the settings that tests and experiments use."""
     return (

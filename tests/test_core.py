@@ -3,13 +3,14 @@
 import itertools
 import random
 
+import numpy as np
 import pytest
 from pyspark.sql import functions as F
 
 from fuzzygram.functions import adaptive, bounds, filters, grams, similarity
 from fuzzygram.functions.dictionary import GramDictionary, loss_dp, loss_topk
 from fuzzygram.operators import builder, cost, effects, freq_builder, index, merge, metrics, query, sqlext
-from fuzzygram.operators.sample_state import SampleState
+from fuzzygram.operators.sample_state import SHIFT, SampleState
 from fuzzygram.sources import collections as c
 from fuzzygram.sources import files, workload
 
@@ -135,7 +136,7 @@ def edge(spark):
     return strings, queries, truth
 
 
-OPTIONS = [{}, {"bound": "topk"}, {"merge": "heap"}, {"merge": "skip"}, {"merge": "scan"}, {"merge": "split"}, {"pair_bound": False}, {"multiset": True}]
+OPTIONS = [{}, {"bound": "topk"}, {"merge": "heap"}, {"merge": "skip"}, {"merge": "scan"}, {"merge": "split"}, {"merge": "prefix"}, {"pair_bound": False}, {"multiset": True}]
 
 
 @pytest.mark.parametrize("options", OPTIONS, ids=str)
@@ -161,8 +162,6 @@ def test_merges_agree_entry_by_entry(spark, edge, how):
     want = {tuple(r) for r in merge.count_merge(rows, made.postings).collect()}
     assert {tuple(r) for r in merge.split_merge(rows, made.postings, made.lists, how).collect()} == want
     lists = [sorted(random.Random(i).choices(range(30), k=20)) for i in range(6)]
-    import numpy as np
-
     arrays = [np.array(x) for x in lists]
     for least in range(1, 9):
         assert merge.heap_lists(arrays, least) == merge.skip_lists(arrays, least) == merge.scan_lists(arrays, least)
@@ -224,7 +223,7 @@ def test_impact_cases(spark):
 
 
 def test_cost_model_and_case_counts(spark):
-    assert cost.list_gain(1, 2, 3, 10, 30, 20, 2.0) == 2.0 * (10 + 2 * 40 + 3 * 20) and cost.shrunk(5, 3, 4) == (1, 0) and cost.log_lists(1) == 1.0
+    assert cost.list_gain(1, 2, 3, 10, 30, 20, 2.0) == 2.0 * (10 + 2 * 40 + 3 * 20) and cost.log_lists(1) == 1.0
     occurring = spark.createDataFrame([("ab", 1, 1), ("bc", 1, 2), ("abc", 1, 1), ("ab", 2, 1), ("bc", 2, 5), ("ab", 3, 4)], "gram string, qid long, pos int")
     counted = cost.case_counts(occurring, spark.createDataFrame([("abc", "ab", "bc")], "g string, g1 string, g2 string")).first()
     assert (counted.p2, counted.p3, counted.p4) == (1, 1, 1)
@@ -257,12 +256,14 @@ def test_state_after_acceptance_equals_a_rebuild():
     texts = ["".join(rng.choices("ab", k=rng.randrange(3, 9))) for _ in range(30)]
     state = SampleState(texts, [(t, 1) for t in texts[:8]], GramDictionary(2))
     for g in ("aab", "aba", "aaba"):
-        spots = [(i, a + 1) for i, t in enumerate(texts) for a in range(len(t)) if t.startswith(g, a)]
+        spots = np.array([(i << SHIFT) + a + 1 for i, t in enumerate(texts) for a in range(len(t)) if t.startswith(g, a)])
         gain = state.evaluate(g, spots, "brute")["gain"]
         before = state.total_cost()
         state.accept(g, spots)
         fresh = SampleState(texts, state.queries, state.dictionary)
-        assert {k: v for k, v in state.lists.items() if v} == {k: v for k, v in fresh.lists.items() if v} and state.plans == fresh.plans and state.counts == fresh.counts
+        lists = lambda s: {g: s.entries(g) for g in s.lists if len(s.lists[g])}
+        assert lists(state) == lists(fresh) and state.plans == fresh.plans and all((a == b).all() for a, b in zip(state.counts, fresh.counts, strict=True))
+        assert all((a == b).all() for a, b in zip(state.at_least, fresh.at_least, strict=True)) and state.mean_grams() == fresh.mean_grams()
         assert abs(before - state.total_cost() - gain) < 1e-6
 
 
