@@ -8,6 +8,7 @@ import pandas as pd
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
+from fuzzygram.functions import adaptive
 from fuzzygram.functions.dictionary import GramDictionary
 from fuzzygram.operators import query
 from fuzzygram.operators.cost import CostModel
@@ -49,7 +50,7 @@ def false_positives(index: GramIndex, queries: DataFrame, bound: str = "dp") ->
 
 def list_cost(index: GramIndex, queries: DataFrame, bound: str = "dp") -> DataFrame:
     """(qid, entries, lists, merge_cost): total length of a query's lists, their number, and entries times the log of it."""
-    grams = query.query_grams(query.profile_queries(queries, index, bound).where("threshold > 0")).join(index.lists, "gram", "left").fillna(0, ["n"])
+    grams = query.query_grams(query.profile_queries(queries, index, bound).where("threshold > 0")).join(index.lists.select("gram", "n"), "gram", "left").fillna(0, ["n"])
     summed = grams.groupBy("qid").agg(F.sum("n").alias("entries"), F.count("*").alias("lists"))
     return summed.withColumn("merge_cost", F.col("entries") * F.log2(F.greatest("lists", F.lit(2))))
 
@@ -80,6 +81,13 @@ def dict_profile(dictionary: GramDictionary) -> dict[int, int]:
     return dict(sorted(out.items()))
 
 
+def gram_profile(strings: DataFrame, lengths, approx: bool = False, error: float = 0.02) -> DataFrame:
+    """(len, grams): distinct substrings of a collection by length, exact or estimated: what a dictionary of that length would hold at most."""
+    each = strings.select(F.explode(F.array(*map(F.lit, lengths))).alias("len"), "s").where(F.length("s") >= F.col("len"))
+    cut = each.select("len", F.explode(F.transform(F.sequence(F.lit(1), F.length("s") - F.col("len") + 1), lambda i: F.substring("s", i, F.col("len")))).alias("gram"))
+    return cut.groupBy("len").agg((F.approx_count_distinct("gram", error) if approx else F.countDistinct("gram")).alias("grams"))
+
+
 def recall(index: GramIndex, queries: DataFrame, **options) -> DataFrame:
     """(qid, sid, dist) that a scan finds and the index doesn't; must be empty."""
     return query.scan_select(index.strings, queries, index.k_max).exceptAll(query.select(index, queries, **options))
@@ -87,21 +95,12 @@ def recall(index: GramIndex, queries: DataFrame, **options) -> DataFrame:
 
 def loss_slack(strings: DataFrame, edits: DataFrame, dictionary: GramDictionary, k_max: int = 3) -> DataFrame:
     """(qid, lost, loss): grams that edited strings really lost, next to the bound; ``edits`` is (qid, q, k, source_sid)."""
-    import collections
-
     pairs = edits.join(strings.select(F.col("sid").alias("source_sid"), "s"), "source_sid")
-
-    def run(batches):
-        for pdf in batches:
-            rows = []
-            for qid, q, k, s in zip(pdf.qid, pdf.q, pdf.k, pdf.s, strict=True):
-                grams, _, _, _, loss = dictionary.profile(s, k_max)
-                left = collections.Counter(g for _, g in dictionary.decompose(q))
-                lost = collections.Counter(g for _, g in grams) - left
-                rows.append((qid, sum(lost.values()), loss[k]))
-            yield pd.DataFrame(rows, columns=["qid", "lost", "loss"])
-
-    return pairs.select("qid", "q", "k", "s").mapInPandas(run, "qid long, lost int, loss int")
+    cut = pairs.select("qid", "k", adaptive.profile(F.col("s"), dictionary, k_max).alias("p"), adaptive.decompose(F.col("q"), dictionary).alias("after"))
+    names = cut.select("qid", F.element_at("p.loss_dp", F.col("k") + 1).alias("loss"), F.transform("p.grams", lambda g: g["gram"]).alias("had"), F.transform("after", lambda g: g["gram"]).alias("has"))
+    times = lambda column, gram: F.size(F.filter(column, lambda x: x == gram))
+    gone = F.aggregate(F.array_distinct("had"), F.lit(0), lambda n, g: n + F.greatest(F.lit(0), times("had", g) - times("has", g)))
+    return names.select("qid", gone.alias("lost"), "loss")
 
 
 def latency_summary(times: DataFrame, value: str = "value") -> DataFrame:

@@ -10,6 +10,7 @@ from pyspark.sql import functions as F
 from fuzzygram.functions.dictionary import GramDictionary
 from fuzzygram.operators import builder, query
 from fuzzygram.operators.index import GramIndex
+from fuzzygram.session import fresh_path, once
 
 SCHEMA = "event_id long, ts timestamp, user_id long, q string, k int"
 
@@ -19,6 +20,54 @@ def query_stream(spark: SparkSession, path: str, files_per_trigger: int = 1) ->
     return spark.readStream.schema(SCHEMA).option("maxFilesPerTrigger", files_per_trigger).parquet(path)
 
 
+def event_stream(spark: SparkSession, sf_dir: str) -> DataFrame:
+    """The events table as a stream of files."""
+    raw = spark.readStream.schema(spark.read.parquet(f"{sf_dir}/events.parquet").schema).option("pathGlobFilter", "*.parquet").parquet(_folder(spark, sf_dir))
+    return raw.withColumn("ts", F.col("ts").cast("timestamp"))
+
+
+def _folder(spark: SparkSession, sf_dir: str) -> str:
+    """A folder of event files; a single file is written into one first, since streams read folders."""
+    return once(spark, ("events", sf_dir), lambda: _written(spark.read.parquet(f"{sf_dir}/events.parquet"), fresh_path(spark, "events")))
+
+
+def _written(df: DataFrame, path: str) -> str:
+    df.repartition(4, "event_id").write.parquet(path)
+    return path
+
+
+def drained(stream: DataFrame, mode: str, keys: list[str] | None = None, newest: str | None = None) -> DataFrame:
+    """What a stream says when it has read all there is: the last complete result, or in update mode the row with the largest ``newest`` of each key."""
+    spark, path, marks = stream.sparkSession, fresh_path(stream.sparkSession, "drained"), fresh_path(stream.sparkSession, "checkpoint")
+
+    def run(batch: DataFrame, number: int) -> None:
+        batch.write.mode("overwrite").parquet(f"{path}/{'last' if mode == 'complete' else f'batch={number}'}")
+
+    query = stream.writeStream.outputMode(mode).foreachBatch(run).option("checkpointLocation", marks).trigger(availableNow=True).start()
+    query.awaitTermination()
+    if mode == "complete":
+        return spark.read.parquet(f"{path}/last")
+    found = spark.read.parquet(path).drop("batch")
+    rest = [c for c in found.columns if c not in keys]
+    return found.groupBy(*keys).agg(F.max(F.struct(newest, *(c for c in rest if c != newest))).alias("r")).select(*keys, *(f"r.{c}" for c in rest))
+
+
+def repeats(stream: DataFrame) -> DataFrame:
+    """(user_id, q, n, first_id) of a stream (user_id, q, event_id): how often a user asked the same, and first with which event, in a state of two numbers for each (user, query)."""
+    import pandas as pd
+
+    def update(key: tuple, parts, state):
+        n, first = state.get if state.exists else (0, None)
+        for pdf in parts:
+            n += len(pdf)
+            low = int(pdf.event_id.min())
+            first = low if first is None else min(first, low)
+        state.update((n, first))
+        yield pd.DataFrame({"user_id": [key[0]], "q": [key[1]], "n": [n], "first_id": [first]})
+
+    return stream.groupBy("user_id", "q").applyInPandasWithState(update, "user_id long, q string, n long, first_id long", "n long, first_id long", "update", "NoTimeout")
+
+
 def answer(stream: DataFrame, index: GramIndex, sink: Callable[[DataFrame, int], None], checkpoint: str, **options):
     """Answer every micro-batch against the index; ``sink`` gets (event_id, sid, dist) and the batch number. Distinct queries of a batch are answered once."""
     version = index.version
@@ -63,17 +112,17 @@ def load_version(spark: SparkSession, path: str, number: int) -> GramDictionary:
     return GramDictionary.load(spark, f"{path}/v{number}")
 
 
-def asof_dictionary(events: DataFrame, versions: DataFrame) -> DataFrame:
+def asof_dictionary(events: DataFrame, versions: DataFrame, bucket: str = "hour") -> DataFrame:
     """(event_id, version): the last version released at or before each event.
 
-    Both sides are one ordered sequence by day with the versions' running maximum carried across days, so no event meets every version.
+    Both sides are one ordered sequence by buckets of time; the last version of each bucket is carried over the buckets (one row each), so no event meets every version and a task holds one bucket.
     """
-    day = F.to_date("ts").alias("day")
-    both = events.select("event_id", "ts", F.lit(None).cast("long").alias("version"), day).union(versions.select(F.lit(None).cast("long"), "ts", "version", day))
-    last = both.groupBy("day").agg(F.max_by("version", F.when(F.col("version").isNotNull(), F.struct("ts", "version"))).alias("last"))
-    before = last.withColumn("carried", F.last("last", ignorenulls=True).over(Window.orderBy("day").rowsBetween(Window.unboundedPreceding, -1))).select("day", "carried")  # one row a day
-    within = Window.partitionBy("day").orderBy("ts", F.col("version").isNull(), "version").rowsBetween(Window.unboundedPreceding, 0)
-    named = both.withColumn("now", F.last("version", ignorenulls=True).over(within)).join(before, "day")
+    at = F.date_trunc(bucket, "ts").alias("bucket")
+    both = events.select("event_id", "ts", F.lit(None).cast("long").alias("version"), at).union(versions.select(F.lit(None).cast("long"), "ts", "version", at))
+    last = both.groupBy("bucket").agg(F.max_by("version", F.when(F.col("version").isNotNull(), F.struct("ts", "version"))).alias("last"))
+    before = last.withColumn("carried", F.last("last", ignorenulls=True).over(Window.orderBy("bucket").rowsBetween(Window.unboundedPreceding, -1))).select("bucket", "carried")
+    within = Window.partitionBy("bucket").orderBy("ts", F.col("version").isNull(), "version").rowsBetween(Window.unboundedPreceding, 0)
+    named = both.withColumn("now", F.last("version", ignorenulls=True).over(within)).join(before, "bucket")
     return named.where("event_id is not null").select("event_id", F.coalesce("now", "carried").alias("version")).where("version is not null")
 
 
