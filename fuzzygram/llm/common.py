@@ -8,6 +8,7 @@ import ctypes
 import gc
 import re
 import shutil
+import sys
 import tempfile
 import uuid
 from collections.abc import Callable, Iterator
@@ -57,6 +58,15 @@ def stage_table(spark: SparkSession, df: DataFrame, tag: str) -> DataFrame:
     return spark.read.schema(df.schema).parquet(path)
 
 
+#: Rows of a few numbers each that may be broadcast, some 30 MB; more go through a shuffle.
+FEW = 1_000_000
+
+
+def if_few(staged: DataFrame) -> DataFrame:
+    """A written table of a few numbers a row, to be broadcast if a count proves it small; otherwise as it is, for a shuffled join."""
+    return F.broadcast(staged) if staged.count() <= FEW else staged
+
+
 def drop_path(spark: SparkSession, path: str) -> None:
     """Delete a written table, wherever the shared folder lives."""
     jvm, conf = spark._jvm, spark._jsc.hadoopConfiguration()
@@ -111,6 +121,8 @@ def map_texts(df: DataFrame, run: Callable[[Iterator[pa.RecordBatch]], Iterator[
 
 def give_back() -> None:
     """Return freed memory of this process to the system."""
+    if hasattr(sys, "_clear_internal_caches"):
+        sys._clear_internal_caches()
     gc.collect()
     pa.default_memory_pool().release_unused()
     with contextlib.suppress(OSError, AttributeError):  # only where the C library has it

@@ -24,7 +24,7 @@ from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
 from . import shingles
-from .common import map_texts, stage_table, table
+from .common import FEW, map_texts, stage_table, table
 from .components import connected_components
 
 SEED = 42
@@ -212,8 +212,17 @@ def keep_one(docs: DataFrame, id_col: str = "doc_id", text_col: str = "text", by
     chosen = rooted.select(F.col("best.id").alias("chosen_id"), F.col("best.th").alias("chosen_th")).distinct()
     names = [f"c{i}" for i in range(len(docs.columns))]
     plain, own, text = docs.toDF(*names), names[docs.columns.index(id_col)], names[docs.columns.index(text_col)]
+    marked = plain.withColumn("th", F.xxhash64(F.col(text)))
     met = F.col(own).eqNullSafe(F.col("chosen_id")) & (F.col("th") == F.col("chosen_th"))
-    kept = plain.withColumn("th", F.xxhash64(F.col(text))).join(chosen, met, "left_semi").dropDuplicates([own, "th"])
+    # Where no row is repeated and few go, those are sent to the texts; otherwise the texts meet the chosen ones in a shuffle.
+    told = rows.groupBy("id", "th").agg(F.count("*").alias("times"))
+    same = told["id"].eqNullSafe(F.col("chosen_id")) & (told["th"] == F.col("chosen_th"))
+    gone = stage_table(spark, told.join(chosen, same, "left").where("times > 1 or chosen_th is null").select(F.col("id").alias("chosen_id"), F.col("th").alias("chosen_th"), "times"), "gone")
+    facts = gone.agg(F.count("*").alias("n"), F.max("times").alias("times")).first()
+    if facts.n <= FEW and (facts.times or 1) == 1:
+        kept = marked.join(F.broadcast(gone.drop("times")), met, "left_anti")
+    else:
+        kept = marked.join(chosen, met, "left_semi").dropDuplicates([own, "th"])
     return kept.select(*names).toDF(*docs.columns)
 
 

@@ -30,7 +30,7 @@ from .common import collector_paused, fresh_path, in_order, map_texts, slices, t
 
 #: Characters of text that a shard is cut at, and bytes that are encoded together.
 SHARD_BYTES, TEXT_BYTES = 4 << 20, 3 << 20
-PIECE_CACHE = 400_000
+PIECE_CACHE = 150_000
 BLOCK = 512  # bits between two entries of a rank directory
 #: Bytes of a plane that are compressed together (a multiple of the block), and strips that a reader keeps inflated.
 STRIP, OPEN = 1 << 15, 256

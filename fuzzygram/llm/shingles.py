@@ -4,8 +4,9 @@
 2. Sets that share a key are candidates: a pair at exactly 0.8 shares none with a probability below 5e-8, a nearer pair with a lower one.
 3. Candidates are verified by their exact similarity; verified pairs are the edges of the groups.
 
-A key with at most ``GROUP`` sets pairs all of them. A larger one first links its sets to one of them, which is another for each key; what is linked leaves the key, and
-after ``STARS`` such steps what remains is paired. Sets that leave a key stay in their other keys.
+All sets of a key are first compared with one of them, the same one in keys with much the same sets. Components of the links found so far tell which sets belong together; keys that hold one
+component are done. In the others, sets of different components are paired: at once in keys with at most ``GROUP`` sets, after ``STARS`` more rounds of comparing all with one of them in larger
+ones. So no pair under a key is left out but those that links already join, and groups of copies never expand into all their pairs.
 
 Defined results: upper and lower case of ASCII letters and kinds of white space don't count; a text of less than five words is one shingle; null and blank texts are one group.
 """
@@ -20,14 +21,15 @@ import pyarrow as pa
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
-from .common import map_texts, slices, stage_table
+from .common import if_few, map_texts, slices, stage_table
+from .components import connected_components
 
 SEED = 43
 WORDS = 5
 SIMILAR = 0.8
 BANDS, ROWS = 32, 4
-GROUP = 32
-STARS = 6
+GROUP = 64
+STARS = 4
 _MULTIPLIERS = np.random.default_rng(5).integers(1 << 62, 1 << 63, BANDS * ROWS).astype(np.uint64) * np.uint64(2) + np.uint64(1)
 _FLIPS = np.random.default_rng(6).integers(0, 1 << 63, BANDS * ROWS).astype(np.uint64)
 
@@ -107,10 +109,18 @@ def _fitting(x, y):
     return F.least(x, y) >= F.greatest(x, y) * F.lit(SIMILAR) - F.lit(1e-6)
 
 
-def _all_pairs(rows: DataFrame) -> DataFrame:
-    """(a, b), a > b, of the sets that share a key."""
+def _pairs(rows: DataFrame) -> DataFrame:
+    """(a, b), a > b, of the sets that share a key and aren't known to belong together; ``rows`` has (key, fp, n, label)."""
     x, y = rows.alias("x"), rows.alias("y")
-    return x.join(y, "key").where(F.col("x.fp") > F.col("y.fp")).where(_fitting(F.col("x.n"), F.col("y.n"))).select(F.col("x.fp").alias("a"), F.col("y.fp").alias("b")).distinct()
+    met = x.join(y, "key").where((F.col("x.fp") > F.col("y.fp")) & (F.col("x.label") != F.col("y.label")))
+    return met.where(_fitting(F.col("x.n"), F.col("y.n"))).select(F.col("x.fp").alias("a"), F.col("y.fp").alias("b")).distinct()
+
+
+def _star(rows: DataFrame, step: int) -> DataFrame:
+    """(a, b): each set of a key with one of them, for those with another label; keys with much the same sets choose the same one."""
+    centre = rows.groupBy("key").agg(F.min(F.struct(F.xxhash64("fp", F.lit(step)), "fp", "n", "label")).alias("c"))
+    met = rows.join(centre.select("key", "c.*").toDF("key", "order", "b", "m", "own"), "key").where((F.col("label") != F.col("own")) & _fitting(F.col("n"), F.col("m")))
+    return met.select(F.greatest("fp", "b").alias("a"), F.least("fp", "b").alias("b")).distinct()
 
 
 def similar_sets(sketched: DataFrame) -> DataFrame:
@@ -120,28 +130,26 @@ def similar_sets(sketched: DataFrame) -> DataFrame:
     keyed = distinct.select(F.explode("keys").alias("key"), "fp", "n")
     # Sets alone under their keys go first; what is left is small beside the input.
     counted = stage_table(spark, keyed.groupBy("key").agg(F.count("*").alias("members")).where("members > 1"), "keys")
-    rows = stage_table(spark, keyed.join(counted, "key"), "members")
-    touched = rows.select("fp").distinct()
-    sets = stage_table(spark, sketched.select("fp", "own").join(touched, "fp", "left_semi").dropDuplicates(["fp"]), "touched")
-    edges = [stage_table(spark, verified(_all_pairs(rows.where(F.col("members") <= GROUP).select("key", "fp", "n")), sets), "similar")]
-    hot = rows.where(F.col("members") > GROUP).select("key", "fp", "n")
-    for step in range(STARS + 1):
-        if hot.isEmpty():
-            break
-        if step == STARS:
-            edges.append(stage_table(spark, verified(_all_pairs(hot), sets), "similar"))
-            break
-        order = F.struct(F.xxhash64("key", "fp"), "fp", "n")
-        centre = hot.groupBy("key").agg(F.min(order).alias("c")).select("key", F.col("c.fp").alias("b"), F.col("c.n").alias("m"))
-        starred = stage_table(spark, hot.join(F.broadcast(centre), "key").select("key", F.col("fp").alias("a"), "n", "b", "m"), "starred")
-        found = stage_table(spark, verified(starred.where("a <> b").where(_fitting(F.col("n"), F.col("m"))).select("a", "b").distinct(), sets), "similar")
-        edges.append(found)
-        left = starred.where("a <> b").join(found, ["a", "b"], "left_anti").select("key", F.col("a").alias("fp"), "n")
-        left = stage_table(spark, left, "left")
-        size = left.groupBy("key").agg(F.count("*").alias("members"))
-        edges.append(stage_table(spark, verified(_all_pairs(left.join(size.where(F.col("members").between(2, GROUP)), "key").select("key", "fp", "n")), sets), "similar"))
-        hot = stage_table(spark, left.join(F.broadcast(size.where(F.col("members") > GROUP).select("key")), "key"), "hot")
-    out = edges[0]
-    for more in edges[1:]:
-        out = out.union(more)
-    return out
+    rows = stage_table(spark, keyed.join(if_few(counted), "key"), "members")
+    touched = stage_table(spark, rows.select("fp").distinct(), "touched")
+    sets = stage_table(spark, sketched.select("fp", "own").join(if_few(touched), "fp", "left_semi").dropDuplicates(["fp"]), "own")
+    open_rows = rows.withColumn("label", F.col("fp"))
+    edges = stage_table(spark, verified(_star(open_rows, 0), sets), "similar")
+    for step in range(1, STARS + 2):
+        labels = connected_components(edges).select(F.col("node").alias("fp"), "root")
+        named = rows.join(labels, "fp", "left").select("key", "fp", "n", "members", F.coalesce("root", "fp").alias("label"))
+        # Keys whose sets all belong together by now are done, whatever their size.
+        parted = named.groupBy("key").agg(F.min("label").alias("low"), F.max("label").alias("high")).where("low <> high").select("key")
+        open_rows = stage_table(spark, named.join(parted, "key"), "open")
+        few = open_rows if step > STARS else open_rows.where(F.col("members") <= GROUP)
+        many = open_rows.where(F.col("members") > GROUP)
+        more = _pairs(few) if step in (1, STARS + 1) else None
+        if step <= STARS:
+            if many.isEmpty():
+                if more is not None:
+                    edges = edges.union(stage_table(spark, verified(more, sets), "similar"))
+                return edges
+            star = _star(many, step)
+            more = star if more is None else more.union(star).distinct()
+        edges = stage_table(spark, edges.union(verified(more, sets)).distinct(), "similar")
+    return edges

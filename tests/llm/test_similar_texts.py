@@ -7,6 +7,7 @@ import pytest
 pytest.importorskip("xxhash")
 
 import corpus_pipeline  # noqa: E402
+from fuzzygram.llm import common  # noqa: E402
 from fuzzygram.llm import op10_simhash_dedup as op10  # noqa: E402
 from fuzzygram.llm import shingles  # noqa: E402
 
@@ -49,9 +50,20 @@ def copies():
     return texts
 
 
-@pytest.mark.parametrize("group", [32, 3])
-def test_stage_keeps_one_of_similar_texts(spark, copies, group, monkeypatch):
+def test_members_that_miss_the_centre_are_still_linked(spark):
+    """A chain of texts under one key, each like its neighbours only: whatever the centre, no link is lost."""
+    base = [f"w{k}" for k in range(400)]
+    texts = {d: " ".join([*base[d * 18 :], *(f"v{d}x{k}" for k in range(d * 18))]) for d in range(9)}
+    docs = spark.createDataFrame(list(texts.items()), "doc_id long, text string")
+    assert {r.doc_id for r in corpus_pipeline.near_duplicates(spark, docs, "").collect()} == plain_kept(texts)
+
+
+@pytest.mark.parametrize("group,few", [(64, 1_000_000), (3, 0)])
+def test_stage_keeps_one_of_similar_texts(spark, copies, group, few, monkeypatch):
+    """Small and large groups, by broadcasts and by shuffles alone."""
     monkeypatch.setattr(shingles, "GROUP", group)
+    monkeypatch.setattr(common, "FEW", few)
+    monkeypatch.setattr(op10, "FEW", few)
     docs = spark.createDataFrame(list(copies.items()), "doc_id long, text string").repartition(3)
     want = plain_kept(copies)
     kept = {r.doc_id for r in corpus_pipeline.near_duplicates(spark, docs, "").collect()}
