@@ -347,7 +347,7 @@ def test_latent_space_is_truncated(spark):
     bench = spark.createDataFrame([(k, text(40)) for k in range(100)], "item_id long, text string")
     known = op9.passages(bench).collect()
     made = op9.latent_space(spark, known, [text(60) for _ in range(50)], np.ones(1 << op9.BITS, np.float32))
-    assert made["vectors"].shape[1] == 62 < len(known)
+    assert made["vectors"].shape[1] == min(op9.RANK, 62) < len(known)
     detector = op9.Detector(made)
     # Candidates of the latent space aren't those of plain vectors: the rank is below the passages.
     plain = np.zeros((100, 1 << op9.BITS), np.float32)
