@@ -285,5 +285,7 @@ def choose_q_min(strings: DataFrame, w1: DataFrame, w2: DataFrame, candidates: I
     found = {}
     for q_min in candidates:
         built = build(strings, w1, q_min, ratio, **options)
-        found[q_min] = measure(indexes.build(strings, built.dictionary), w2)
+        made = indexes.build(strings, built.dictionary).cached()
+        found[q_min] = measure(made, w2)
+        made.dropped()
     return min(found, key=lambda q: (found[q], q)), found

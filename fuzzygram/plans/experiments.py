@@ -15,6 +15,7 @@ from pyspark.sql import functions as F
 from fuzzygram.functions.dictionary import GramDictionary
 from fuzzygram.operators import builder, freq_builder, index, metrics, query
 from fuzzygram.schemas import RESULTS
+from fuzzygram.session import staged
 from fuzzygram.sources import collections as c
 from fuzzygram.sources import workload
 
@@ -30,18 +31,22 @@ def second_workload(spark: SparkSession, sf: str) -> int:
 
 
 class Lab:
-    """A collection with its two workloads and shared dictionaries."""
+    """A collection with its two disjoint workloads and shared dictionaries."""
 
-    def __init__(self, spark: SparkSession, sf: str, collection: str = "names", w2: int | None = None, w1: int = 100, share: int = 100):
+    def __init__(self, spark: SparkSession, sf: str, collection: str = "names", w2: int | None = None, w1: int = 100, share: int = 100, copies: int = 0):
         self.spark, self.collection = spark, collection
-        own = c.COLLECTIONS[collection](spark, sf)
+        own = c.kept(spark, sf, collection)
         if share < 100:
-            own = own.where(F.pmod(F.xxhash64("sid"), F.lit(100)) < share)  # a share of the collection is what the experiment varies
-        self.strings = own.cache()
-        self.n = self.strings.count()
+            own = staged(own.where(F.pmod(F.xxhash64("sid"), F.lit(100)) < share), "share")  # a share of the collection is what the experiment varies
+        if copies:
+            own = staged(workload.enlarge(own, copies), "enlarged")
+        self.strings, self.n = own, own.count()
         self.asked = w2 or second_workload(spark, sf)
-        self.w2 = workload.make(self.strings, self.asked, seed=21).cache()
-        self.w1 = workload.make(self.strings, w1, seed=77).cache()
+        # Both workloads come from one: a quarter is for measuring, the rest for building.
+        both = workload.split(staged(workload.make(own, 5 * max(self.asked, 100), seed=21), "workload"))
+        self.w2 = staged(workload.take(both.where("split = 'W2'").drop("split"), self.asked), "w2")
+        self.pool = staged(both.where("split = 'W1'").drop("split"), "w1")
+        self.w1 = workload.take(self.pool, w1)
         self.q_min = Q_MIN.get(collection, 3)
 
     def row(self, experiment: str, method: str, metric: str, value: float, k: int | None = None, ratio: float | None = None, w1: int | None = None, q_min: int | None = None) -> tuple:
@@ -54,24 +59,34 @@ class Lab:
         return sorted({min(1.0, round(by * x, 6)) for x in asked})
 
     def build(self, ratio: float = 0.2, w1: int | None = None, q_min: int | None = None, **options) -> builder.BuildResult:
-        asked = self.w1 if w1 is None else workload.make(self.strings, w1, seed=77)
-        return builder.build(self.strings, asked, q_min or self.q_min, ratio, max_len=(q_min or self.q_min) + 3, **options)
+        asked = self.w1 if w1 is None else workload.take(self.pool, w1)
+        return builder.build(self.strings, asked, q_min or self.q_min, ratio, **options)
 
     def frequent(self, threshold: int | None = None, q_min: int | None = None, q_max: int | None = None, order: str = "long") -> GramDictionary:
         low = q_min or self.q_min
         return freq_builder.build(self.strings, low, q_max or low + 2, threshold or max(10, self.n // 140), order)
 
-    def measures(self, experiment: str, method: str, dictionary: GramDictionary, bound: str = "dp", merge: str = "count", queries: DataFrame | None = None, **where) -> list[tuple]:
-        """Time, candidates, entries, cost and answers of the second workload."""
+    def fixed_k(self, k: int) -> DataFrame:
+        """Queries of one k, as many as the second workload has."""
+        return staged(workload.make(self.strings, self.asked, seed=31, k_fixed=k), "asked")
+
+    def indexed(self, dictionary: GramDictionary, k_max: int = 3) -> index.GramIndex:
+        """An index kept by the executors for several measurements."""
+        made = index.build(self.strings, dictionary, k_max).cached()
+        made.lists.count()
+        made.strings.count()
+        return made
+
+    def measures(self, experiment: str, method: str, made: index.GramIndex | GramDictionary, bound: str = "dp", merge: str = "split", queries: DataFrame | None = None, **where) -> list[tuple]:
+        """Time, candidates, entries, cost and answers of the second workload, or of the given queries, by the split merge."""
         asked = self.w2 if queries is None else queries
-        made = index.build(self.strings, dictionary).cached()
-        size = metrics.index_size(made).first().entries
-        ms = 1000 * metrics.avg_query_time(made, asked, bound=bound, merge=merge)
-        per = metrics.candidate_counts(made, asked, bound).join(metrics.list_cost(made, asked, bound), "qid", "left")
-        found = per.agg(F.avg("candidates"), F.avg(F.when(F.col("threshold") > 0, F.col("candidates"))), F.avg("threshold"), F.avg("entries")).first()
-        values = {"ms": ms, "candidates": found[0], "indexed_candidates": found[1] or 0.0, "threshold": found[2], "entries": found[3] or 0.0, "index_entries": size}
-        made.postings.unpersist()
-        made.strings.unpersist()
+        own = made if isinstance(made, index.GramIndex) else self.indexed(made)
+        ms = 1000 * metrics.avg_query_time(own, asked, bound=bound, merge=merge)
+        per = metrics.candidate_counts(own, asked, bound).join(metrics.list_cost(own, asked, bound), "qid", "left")
+        found = per.agg(F.avg("candidates"), F.avg(F.when(F.col("threshold") > 0, F.col("candidates"))), F.avg("threshold"), F.avg("entries"), F.sum("merge_cost"), F.sum("candidates")).first()
+        values = {"ms": ms, "candidates": found[0], "indexed_candidates": found[1] or 0.0, "threshold": found[2], "entries": found[3] or 0.0, "cost": (found[4] or 0.0) + found[5], "index_entries": metrics.index_size(own).first().entries}
+        if own is not made:
+            own.dropped()
         return [self.row(experiment, method, m, v, **where) for m, v in values.items()]
 
     def done(self, rows: Iterable[tuple]) -> DataFrame:
@@ -98,22 +113,31 @@ def bound_tightness(spark, sf, collection: str = "names", ks: Iterable[int] = (1
     dictionary, rows = lab.frequent(), []
     made = index.build(lab.strings, dictionary, max(ks))
     for k in ks:
-        asked = workload.make(lab.strings, 100, seed=31, k_fixed=k)
+        asked = lab.fixed_k(k)
         rows += [lab.row("bound_tightness", bound, "threshold", metrics.avg_threshold(made, asked, bound).first().avg_threshold, k=k) for bound in ("topk", "dp")]
     return lab.done(rows)
 
 
+def _times(lab: Lab, experiment: str, ks: Iterable[int]) -> list[tuple]:
+    made, out = lab.indexed(lab.frequent()), []
+    for k in ks:
+        asked = lab.fixed_k(k)
+        for bound in ("topk", "dp"):
+            out += lab.measures(experiment, bound, made, bound, queries=asked, k=k)
+    made.dropped()
+    return out
+
+
 def time_vs_size(spark, sf, collection: str = "names", shares: Iterable[int] = (20, 40, 60, 80, 100), ks: Iterable[int] = (1, 2, 3)) -> DataFrame:
     """Query time and candidates by collection size, both bounds."""
-    out = []
-    for share in shares:
-        lab = Lab(spark, sf, collection, share=share)
-        dictionary = lab.frequent()
-        for k in ks:
-            asked = workload.make(lab.strings, lab.asked, seed=31, k_fixed=k)
-            for bound in ("topk", "dp"):
-                out += lab.measures("time_vs_size", bound, dictionary, bound, queries=asked, k=k)
-    return lab.done(out)
+    labs = [Lab(spark, sf, collection, share=share) for share in shares]
+    return labs[-1].done([r for lab in labs for r in _times(lab, "time_vs_size", ks)])
+
+
+def time_vs_enlarged(spark, sf, collection: str = "names", copies: Iterable[int] = (1, 3), ks: Iterable[int] = (2,)) -> DataFrame:
+    """The same for a collection enlarged by edited copies."""
+    labs = [Lab(spark, sf, collection, copies=n) for n in copies]
+    return labs[-1].done([r for lab in labs for r in _times(lab, "time_vs_enlarged", ks)])
 
 
 def _accuracy(lab: Lab, experiment: str, ratio: float, w1: int, judge: builder.BuildResult) -> list[tuple]:
@@ -173,7 +197,7 @@ def build_vs_workload(spark, sf, collection: str = "names", sizes: Iterable[int]
 
 
 def _q_min_costs(lab: Lab, experiment: str, ratio: float, w1: int, candidates: Iterable[int]) -> list[tuple]:
-    best, costs = builder.choose_q_min(lab.strings, workload.make(lab.strings, w1, seed=77), lab.w2, candidates, ratio, max_len=max(8, max(candidates) + 2))
+    best, costs = builder.choose_q_min(lab.strings, workload.take(lab.pool, w1), lab.w2, candidates, ratio)
     return [lab.row(experiment, "cost_guided", "cost", v, ratio=ratio, w1=w1, q_min=q) for q, v in costs.items()] + [lab.row(experiment, "cost_guided", "best_q_min", best, ratio=ratio, w1=w1)]
 
 
@@ -213,10 +237,11 @@ def compare_builders_k(spark, sf, collection: str = "sentences", ks: Iterable[in
     """The same by k."""
     lab, out = Lab(spark, sf, collection), []
     dictionaries = {"cost_guided": lab.build(lab.ratios([0.2])[0]).dictionary, "frequency": lab.frequent()}
+    made = {method: lab.indexed(d) for method, d in dictionaries.items()}
     for k in ks:
-        asked = workload.make(lab.strings, lab.asked, seed=31, k_fixed=k)
-        for method, d in dictionaries.items():
-            out += lab.measures("compare_builders_k", method, d, queries=asked, k=k)
+        asked = lab.fixed_k(k)
+        for method, own in made.items():
+            out += lab.measures("compare_builders_k", method, own, queries=asked, k=k)
     return lab.done(out)
 
 
@@ -238,9 +263,8 @@ def fixed_q_sweep(spark, sf, collection: str = "names", qs: Iterable[int] = (2,
 def compare_merges(spark, sf, collection: str = "names") -> DataFrame:
     """List-merging algorithms on the same lists."""
     lab = Lab(spark, sf, collection)
-    made, rows = index.build(lab.strings, lab.frequent()).cached(), []
-    made.postings.count()
-    for merge in ("count", "heap", "skip", "scan", "split"):
+    made, rows = lab.indexed(lab.frequent()), []
+    for merge in ("count", "heap", "skip", "scan", "split", "prefix"):
         start = time.perf_counter()
         n = query.select(made, lab.w2, merge=merge).count()
         rows += [lab.row("compare_merges", merge, "ms", 1000 * (time.perf_counter() - start) / lab.asked), lab.row("compare_merges", merge, "answers", n)]
@@ -262,7 +286,7 @@ def summarise(results: DataFrame) -> DataFrame:
     return results.groupingSets([["experiment", "metric", "method", "k"], ["experiment", "metric", "method"], ["experiment", "metric"]], "experiment", "metric", "method", "k").agg(F.avg("value").alias("value"), F.count("*").alias("n"))
 
 
-EXPERIMENTS = {f"x_{f.__name__}": f for f in (toy_examples, bound_tightness, time_vs_size, accuracy_vs_sample, accuracy_vs_workload, brute_trace, quality_vs_sample, quality_vs_workload, build_vs_sample, build_vs_workload, q_min_vs_sample, q_min_vs_workload, auto_q_min, compare_builders_size, compare_builders_k, compare_orders, fixed_q_sweep, compare_merges, stress_duplicates)}
+EXPERIMENTS = {f"x_{f.__name__}": f for f in (toy_examples, bound_tightness, time_vs_size, time_vs_enlarged, accuracy_vs_sample, accuracy_vs_workload, brute_trace, quality_vs_sample, quality_vs_workload, build_vs_sample, build_vs_workload, q_min_vs_sample, q_min_vs_workload, auto_q_min, compare_builders_size, compare_builders_k, compare_orders, fixed_q_sweep, compare_merges, stress_duplicates)}
 EXPERIMENTS |= {f"x_bound_tightness_{n}": (lambda spark, sf, n=n: bound_tightness(spark, sf, n)) for n in ("sentences", "titles_synth")}
 _EACH = (time_vs_size, accuracy_vs_sample, accuracy_vs_workload, brute_trace, quality_vs_sample, quality_vs_workload, build_vs_sample, build_vs_workload, compare_orders, fixed_q_sweep, compare_merges)
 EXPERIMENTS |= {f"x_{f.__name__}_{n}": (lambda spark, sf, f=f, n=n: f(spark, sf, n)) for f in _EACH for n in ("sentences", "titles_synth")}

@@ -44,7 +44,7 @@ def frequent(strings: DataFrame, q_min: int = Q_MIN, q_max: int = Q_MAX, least:
 
 def collection(spark: SparkSession, sf: str, name: str) -> DataFrame:
     """A derived collection, written once and read by all queries of the application."""
-    return once(spark, ("collection", sf, name), lambda: staged(c.COLLECTIONS[name](spark, sf), name))
+    return c.kept(spark, sf, name)
 
 
 def asked_of(spark: SparkSession, sf: str, name: str, n: int) -> DataFrame:

@@ -5,6 +5,8 @@ from __future__ import annotations
 from pyspark.sql import Column, DataFrame, SparkSession
 from pyspark.sql import functions as F
 
+from fuzzygram.session import once, staged
+
 # The six strings of the worked examples, ids 1 to 6.
 TOY = ("bingo", "bioinng", "bitingin", "biting", "boing", "going")
 
@@ -85,3 +87,8 @@ def dim_names(spark: SparkSession, sf_dir: str) -> DataFrame:
 
 
 COLLECTIONS = {f.__name__: f for f in (sentences, names, titles, titles_synth, words, customer_names, supplier_names, part_names, urls, passages, dim_names)}
+
+
+def kept(spark: SparkSession, sf_dir: str, name: str) -> DataFrame:
+    """A derived collection, written once and read by everything else in the application."""
+    return once(spark, ("collection", sf_dir, name), lambda: staged(COLLECTIONS[name](spark, sf_dir), name))

@@ -52,6 +52,11 @@ def split(workload: DataFrame, parts: int = 4, seed: int = 5) -> DataFrame:
     return workload.withColumn("split", F.when(draw(step(F.col("qid"), seed), parts) == 0, "W2").otherwise("W1"))
 
 
+def take(workload: DataFrame, n: int, seed: int = 6) -> DataFrame:
+    """n queries of a workload, in a pseudo-random order of their ids; a smaller choice is part of a larger one."""
+    return workload.orderBy(sample_order(F.col("qid"), seed), "qid").limit(n)
+
+
 def enlarge(strings: DataFrame, copies: int, seed: int = 9) -> DataFrame:
     """The collection and ``copies`` edited versions of every string, with ids above the old ones (sid * (copies + 1) + copy)."""
     out = strings.select((F.col("sid") * (copies + 1)).alias("sid"), "s")

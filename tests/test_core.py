@@ -113,10 +113,45 @@ def test_column_bounds_equal_the_dictionary(spark):
     assert fixed == {(i, p, g) for i, t in enumerate(texts) for p, g in GramDictionary.fixed(2).decompose(t)}
 
 
+def test_arrays_equal_the_dictionary():
+    """Whole batches against string by string: any characters, empty strings, dictionaries with and without grams."""
+    from fuzzygram.functions.vector import Batch
+
+    rng = random.Random(12)
+    for _ in range(60):
+        d = GramDictionary(rng.choice([1, 2, 3]), ["".join(rng.choices("abé🙂", k=rng.randrange(4, 7))) for _ in range(rng.randrange(9))])
+        texts = ["", "a", *("".join(rng.choices("abé🙂", k=rng.randrange(0, 16))) for _ in range(12)), ""]
+        batch = Batch(texts, d)
+        grams = [[(x["pos"], x["gram"]) for x in row] for row in batch.gram_column().to_pylist()]
+        assert grams == [d.decompose(t) for t in texts]
+        for sides in ("both", "left"):
+            damage, reach = batch.damage(sides)
+            assert list(zip(batch.by_string(damage).to_pylist(), batch.by_string(reach).to_pylist(), strict=True)) == [d.damage(t, sides=sides) for t in texts]
+        damage, reach = batch.damage()
+        profiles = [d.profile(t, 4) for t in texts]
+        assert batch.loss_topk(damage, 4).tolist() == [p[3] for p in profiles] and batch.loss_dp(damage, reach, 4).tolist() == [p[4] for p in profiles]
+        extra = "".join(rng.choices("abé", k=6))
+        assert all(d.overlay(extra).profile(t, 3) == d.add(extra).profile(t, 3) for t in texts)
+
+
+def test_dictionaries_that_stay_tables(spark, edge):
+    """The relational path gives what the arrays give: cuts, bounds, answers."""
+    from fuzzygram.functions.dictionary import TableDictionary, collected
+
+    strings, queries, truth = edge
+    d = GramDictionary(2, ["abc", "bca", "aaa", "aaaa", "caf"])
+    kept = collected(d.to_df(spark).select("gram"), 2, limit=3)
+    assert isinstance(kept, TableDictionary) and kept.q_max == 4 and collected(d.to_df(spark).select("gram"), 2) == d
+    rows = {r.sid: r for r in adaptive.damage_rows(strings, kept.grams, 2, 4).collect()}
+    for r in strings.collect():
+        assert (rows[r.sid].damage, rows[r.sid].reach) == d.damage(r.s) and [(g.pos, g.gram) for g in rows[r.sid].grams] == d.decompose(r.s)
+    assert {tuple(r) for r in query.select(index.build(strings, kept), queries).collect()} == truth
+
+
 def test_filters_never_dismiss_answers(spark):
     rng = random.Random(3)
     pairs = [("".join(rng.choices("abc", k=rng.randrange(8))), "".join(rng.choices("abc", k=rng.randrange(8))), rng.randrange(4)) for _ in range(300)]
-    rows = spark.createDataFrame(pairs, "a string, b string, k int").select("a", "b", "k", filters.charbag_ok(F.col("a"), F.col("b"), F.col("k")).alias("bag"), filters.within(F.col("a"), F.col("b"), F.col("k"), 3).alias("d"), filters.length_ok(F.length("a"), F.length("b"), F.col("k")).alias("len"), filters.edit_distance(F.col("a"), F.col("b")).alias("e")).collect()
+    rows = spark.createDataFrame(pairs, "a string, b string, k int").select("a", "b", "k", (filters.charbag_ok(F.col("a"), F.col("b"), F.col("k")) & filters.char_bits_ok(filters.char_bits(F.col("a")), filters.char_bits(F.col("b")), F.col("k"))).alias("bag"), filters.within(F.col("a"), F.col("b"), F.col("k"), 3).alias("d"), filters.length_ok(F.length("a"), F.length("b"), F.col("k")).alias("len"), filters.edit_distance(F.col("a"), F.col("b")).alias("e")).collect()
     for r in rows:
         true = distance(r.a, r.b)
         assert r.e == true and r.d == (true if true <= r.k else None) and (true > r.k or (r.bag and r.len))
@@ -251,6 +286,63 @@ def test_builders_agree_with_their_definitions(spark):
     assert costs[best] == min(costs.values())
 
 
+def test_level_builder_scores_as_the_state_does(spark):
+    """First level, before any discount: sizes, case counts and the estimated saving of every candidate, by joins and in memory."""
+    rng = random.Random(14)
+    texts = ["".join(rng.choices("abc", k=rng.randrange(3, 12))) for _ in range(80)]
+    asked = [("".join(rng.choices("abc", k=rng.randrange(4, 12))), rng.randrange(1, 3)) for _ in range(14)]
+    strings = spark.createDataFrame(list(enumerate(texts)), "sid long, s string")
+    workload_df = spark.createDataFrame([(i, q, k) for i, (q, k) in enumerate(asked)], "qid long, q string, k int")
+    for base in ([], ["abc", "cab", "bca"]):
+        d = GramDictionary(2, base)
+        state = SampleState(texts, asked, d)
+        local = index.build(strings, d).postings
+        listed = d.to_df(spark).select("gram")
+        spots = index.build_fixed(strings, 2).select("gram", "sid", "pos") if not base else index.complete(strings, listed).select("gram", "sid", "pos")
+        grown = builder.level_candidates(spots, strings)
+        cases = []
+        table = builder.candidate_table(grown, local, listed, workload_df, 2, d, cases)
+        saved = {r.g: r.saved for r in builder.candidate_savings(cases[0], grown, local, strings, workload_df, d).collect()}
+        log_h = cost.log_lists(state.mean_grams())
+        rows = table.collect()
+        assert len(rows) > 5
+        for r in rows:
+            places = np.array([(i << SHIFT) + a + 1 for i, t in enumerate(texts) for a in range(len(t)) if t.startswith(r.g, a)])
+            plain = state.evaluate(r.g, places, "estimate")
+            assert all(plain[x] == r[x] for x in ("g1", "g2", "c_size", "l1_size", "l2_size", "p2", "p3", "p4")), r.g
+            assert abs(plain["gain"] - cost.list_gain(r.p2, r.p3, r.p4, r.c_size, r.l1_size, r.l2_size, log_h) - saved.get(r.g, 0)) < 1e-6, r.g
+
+
+def test_estimates_against_exact_counts():
+    """Exact candidate counts of the state equal those of a state that was built with the gram."""
+    rng = random.Random(15)
+    texts = ["".join(rng.choices("ab", k=rng.randrange(3, 10))) for _ in range(40)]
+    state = SampleState(texts, [(t, 1) for t in texts[:10]], GramDictionary(2))
+    for g in ("aab", "bab", "bba"):
+        places = state.children(g[:2], state.occurrences(2)[g[:2]])[g]
+        lists = state.evaluate(g, places, "lists")["gain"]
+        exact = state.evaluate(g, places, "exact_candidates")["gain"]
+        other = SampleState(texts, state.queries, GramDictionary(2, [g]))
+        moved = sum(state._candidates(a, p[1]) - other._candidates(b, q[1]) for a, p, b, q in zip(state.at_least, state.plans, other.at_least, other.plans, strict=True))
+        assert abs(exact - lists - moved) < 1e-6
+        assert isinstance(state.evaluate(g, places, "brute_time")["gain"], float)
+    truth = [[i for i, t in enumerate(texts) if distance(q, t) <= k] for q, k in state.queries]
+    assert [state.answers(i) for i in range(10)] == truth
+
+
+def test_index_of_a_builder_that_saw_everything(spark):
+    strings = c.names(spark, SF).limit(200)
+    asked = workload.make(strings, 30)
+    for mode in ("sequential", "level"):
+        built = builder.build(strings, asked, 3, 1.0, mode=mode, evaluator="lists")
+        made, again = built.index(strings).postings, index.build(strings, built.dictionary).postings
+        assert made.exceptAll(again).isEmpty() and again.exceptAll(made).isEmpty()
+    with pytest.raises(ValueError):
+        builder.build(strings, asked, 3, 0.5).index(strings)
+    with pytest.raises(ValueError):
+        builder.build(strings, asked, 3, mode="level", evaluator="brute")
+
+
 def test_state_after_acceptance_equals_a_rebuild():
     rng = random.Random(8)
     texts = ["".join(rng.choices("ab", k=rng.randrange(3, 9))) for _ in range(30)]
@@ -319,6 +411,8 @@ def test_sql_surface(spark):
     assert spark.sql("SELECT toy_threshold('bingon', 1) AS t, toy_grams('bingon') AS g, toy_loss('bingon') AS l").first().asDict() == {"t": 2, "g": ["bi", "ing", "go", "on"], "l": D["ing"].profile("bingon", 3)[4]}
     assert spark.sql("SELECT * FROM toy_adaptive_grams('bingon')").count() == 4 and spark.sql("SELECT g.gram FROM toy_strings t, LATERAL toy_fixed_grams(t.s, 2) g").count() == 30
     assert spark.sql("SELECT count(*) AS n FROM toy_postings").first().n == 25
+    assert spark.sql("SELECT * FROM toy_grams_of(TABLE(SELECT s FROM toy_strings))").count() == 25 and spark.sql("SELECT toy_fixed_bound(6, 2, 1) AS t").first().t == 3
+    assert {r.sid for r in spark.sql("SELECT * FROM toy_approx_match('bingon', 1)").collect()} == {1} and {r.sid for r in spark.sql("SELECT * FROM toy_approx_match('bitting', 1)").collect()} == {4}
     made_map = c.toy(spark).agg(sqlext.gram_histogram(D["two"])(F.col("s")).alias("h")).first().h
     assert made_map["in"] == 7
 
@@ -334,6 +428,10 @@ def test_measures(spark):
     slack = metrics.loss_slack(toy, asked.where("qid = 1"), D["two"]).first()
     assert slack.lost <= slack.loss
     assert cost.calibrate(made, asked).alpha > 0
+    exact, near = ({r.len: r.grams for r in metrics.gram_profile(toy, (2, 3), approx).collect()} for approx in (False, True))
+    assert exact == near and exact[2] == len({t[i : i + 2] for t in c.TOY for i in range(len(t) - 1)})
+    strata = builder.sample_by_length(c.names(spark, SF), {1: 1.0}, 10)
+    assert strata.count() > 0 and strata.where("length(s) < 10 or length(s) >= 20").isEmpty()
 
 
 def test_streams(spark, tmp_path):

@@ -2,6 +2,8 @@
 
 import inspect
 
+import pytest
+
 from fuzzygram.plans import experiments as x
 
 SF = "/root/testdata/sf0.01"
@@ -25,3 +27,30 @@ def test_workload_and_samples_grow_with_the_tables(spark):
     lab = x.Lab(spark, SF)
     assert lab.w2.count() == 200
     assert min(lab.ratios([0.01, 0.04])) * lab.n >= 499 and lab.ratios([0.3]) == [0.3]
+
+
+def test_workloads_of_a_lab_are_disjoint_and_nested(spark):
+    lab = x.Lab(spark, SF.replace("0.01", "0.001"))
+    ids = lambda df: {r.qid for r in df.collect()}
+    assert not ids(lab.w2) & ids(lab.pool) and ids(lab.w1) < ids(lab.pool)
+
+
+@pytest.mark.parametrize("name", ["toy_examples", "bound_tightness", "time_vs_enlarged", "brute_trace", "fixed_q_sweep", "compare_merges", "compare_orders", "stress_duplicates", "accuracy_vs_sample"])
+def test_experiments_run(spark, name):
+    rows = x.EXPERIMENTS[f"x_{name}"](spark, SF.replace("0.01", "0.001"))
+    assert rows.count() > 3
+
+
+def test_summaries(spark):
+    rows = x.bound_tightness(spark, SF.replace("0.01", "0.001"), ks=(1, 2))
+    assert x.summarise(rows).where("method is null and k is null").count() == 1
+    from fuzzygram.operators import metrics
+
+    whole = metrics.latency_summary(rows).where("experiment is null and method is null and k is null").first()
+    assert whole.n == 4 and whole.p50 is not None
+
+
+def test_bounds_behave_as_published(spark):
+    """The tighter bound never has a lower threshold, and thresholds fall with k."""
+    rows = {(r.k, r.method): r.value for r in x.bound_tightness(spark, SF.replace("0.01", "0.001"), ks=(1, 2, 3)).collect()}
+    assert all(rows[k, "dp"] >= rows[k, "topk"] for k in (1, 2, 3)) and rows[1, "dp"] > rows[2, "dp"] > rows[3, "dp"]
