@@ -434,6 +434,11 @@ def codec(path: str, lexicon) -> ByteBpe:
     return _CODECS[key]
 
 
+def forget_codecs() -> None:
+    """Drop this process' codec. A function of the module: the functions that Spark ships carry copies of the module's variables, and clearing a copy frees nothing."""
+    _CODECS.clear()
+
+
 def encode_documents(docs: DataFrame, path: str, lexicon: bytes, id_col: str = "doc_id", text_col: str = "text") -> DataFrame:
     """One row a document: (id, ids array<int>)."""
     shared = shared_value(docs.sparkSession, lexicon)
@@ -460,8 +465,9 @@ def codec_digests(docs: DataFrame, path: str, lexicon: bytes, id_col: str = "doc
             with collector_paused():
                 n, ids_sha, text_sha = own.digests([t or "" for t in batch.column("text").to_pylist()])
             yield pa.RecordBatch.from_arrays([batch.column(k) for k in ("id", *(f"keep{i}" for i in range(len(keep))))] + [pa.array(n, pa.int64()), pa.array(ids_sha), pa.array(text_sha)], names=[id_col, *keep, "n_tokens", "ids_sha256", "decoded_sha256"])
+        del own
         if not stay:
-            _CODECS.clear()
+            forget_codecs()
 
     fields = [f"`{c}` {docs.schema[c].dataType.simpleString()}" for c in (id_col, *keep)]
     picked = docs.select(F.col(id_col).alias("id"), F.col(text_col).alias("text"), *(F.col(c).alias(f"keep{i}") for i, c in enumerate(keep)))

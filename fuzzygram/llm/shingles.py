@@ -4,9 +4,11 @@
 2. Sets that share a key are candidates: a pair at exactly 0.8 shares none with a probability below 5e-8, a nearer pair with a lower one.
 3. Candidates are verified by their exact similarity; verified pairs are the edges of the groups.
 
-All sets of a key are first compared with one of them, the same one in keys with much the same sets. Components of the links found so far tell which sets belong together; keys that hold one
-component are done. In the others, sets of different components are paired: at once in keys with at most ``GROUP`` sets, after ``STARS`` more rounds of comparing all with one of them in larger
-ones. So no pair under a key is left out but those that links already join, and groups of copies never expand into all their pairs.
+All sets of a key are first compared with the one of them that shares most with others. Components of the links found so far tell which sets belong together; keys that hold one component are
+done. Keys that are left and share sets form blocks. A block of at most ``BLOCK_SETS`` sets with ``BLOCK_SHINGLES`` shingles goes to one task, which looks at all its pairs of different components in
+memory and sends out a link for each set and component. In larger blocks, what is outside a key's largest component is compared with members of it, one a key and round, for
+``STARS`` rounds or until a round links nothing; then the pairs of different components that are left under a key are compared. So no pair under a key is left out but those that links already
+join, and copies never expand into all their pairs; only many unlike sets under one key of an overlarge block would.
 
 Defined results: upper and lower case of ASCII letters and kinds of white space don't count; a text of less than five words is one shingle; null and blank texts are one group.
 """
@@ -28,8 +30,9 @@ SEED = 43
 WORDS = 5
 SIMILAR = 0.8
 BANDS, ROWS = 32, 4
-GROUP = 64
-STARS = 4
+STARS = 6
+#: What one task compares in memory.
+BLOCK_SETS, BLOCK_SHINGLES = 4096, 6_000_000
 _MULTIPLIERS = np.random.default_rng(5).integers(1 << 62, 1 << 63, BANDS * ROWS).astype(np.uint64) * np.uint64(2) + np.uint64(1)
 _FLIPS = np.random.default_rng(6).integers(0, 1 << 63, BANDS * ROWS).astype(np.uint64)
 
@@ -116,13 +119,70 @@ def _pairs(rows: DataFrame) -> DataFrame:
     return met.where(_fitting(F.col("x.n"), F.col("y.n"))).select(F.col("x.fp").alias("a"), F.col("y.fp").alias("b")).distinct()
 
 
-def _star(rows: DataFrame, step: int) -> DataFrame:
-    """(a, b): each set of a key with one of them, for those with another label; keys with much the same sets choose the same one."""
-    centre = rows.groupBy("key").agg(F.min(F.struct(F.xxhash64("fp", F.lit(step)), "fp", "n", "label")).alias("c"))
-    met = rows.join(centre.select("key", "c.*").toDF("key", "order", "b", "m", "own"), "key").where((F.col("label") != F.col("own")) & _fitting(F.col("n"), F.col("m")))
+def _against(rows: DataFrame, centre: DataFrame) -> DataFrame:
+    """(a, b): the sets of each key next to the key's centre (key, b, m, own), where their labels differ and their sizes fit."""
+    met = rows.join(centre, "key").where((F.col("label") != F.col("own")) & _fitting(F.col("n"), F.col("m")))
     return met.select(F.greatest("fp", "b").alias("a"), F.least("fp", "b").alias("b")).distinct()
 
 
+def _first_star(rows: DataFrame) -> DataFrame:
+    """Pairs with the set that shares most with others, of those under each key: mostly the text that the others are copies of. ``rows`` has (key, fp, n, members)."""
+    weight = rows.groupBy("fp").agg(F.sum("members").alias("weight"))
+    known = rows.join(weight, "fp").withColumn("label", F.col("fp"))
+    centre = known.groupBy("key").agg(F.min(F.struct(-F.col("weight"), "fp", "n")).alias("c")).select("key", F.col("c.fp").alias("b"), F.col("c.n").alias("m"), F.col("c.fp").alias("own"))
+    return _against(known, centre)
+
+
+def _next_star(rows: DataFrame, step: int) -> DataFrame:
+    """Pairs of each key's sets outside its largest component with one set of that component, another one for each key and step."""
+    sizes = rows.groupBy("key", "label").agg(F.count("*").alias("size"))
+    largest = sizes.groupBy("key").agg(F.max(F.struct("size", "label")).alias("l")).select("key", F.col("l.label").alias("label"))
+    centre = rows.join(largest, ["key", "label"]).groupBy("key").agg(F.min(F.struct(F.xxhash64("key", "fp", F.lit(step)), "fp", "n", "label")).alias("c"))
+    return _against(rows, centre.select("key", F.col("c.fp").alias("b"), F.col("c.n").alias("m"), F.col("c.label").alias("own")))
+
+
+def block_links(labels: np.ndarray, sets: list[np.ndarray]) -> list[tuple[int, int]]:
+    """Pairs of places of similar sets with different labels, one for each set outside the largest label and label that it meets; all such pairs are looked at, in matrix products over strips of shingles."""
+    size = np.array([len(x) for x in sets])
+    names, number = np.unique(labels, return_inverse=True)
+    rest = np.flatnonzero(number != np.bincount(number).argmax())
+    shingles, at, times = np.unique(np.concatenate(sets), return_inverse=True, return_counts=True)
+    owner, shared = np.repeat(np.arange(len(sets)), size), times[at] > 1
+    column = (np.cumsum(times > 1) - 1)[at[shared]]
+    order = np.argsort(column, kind="stable")
+    column, owner = column[order], owner[shared][order]
+    both = np.zeros((len(rest), len(sets)), np.float32)
+    for low in range(0, int(column[-1]) + 1 if len(column) else 0, 4096):
+        a, b = np.searchsorted(column, [low, low + 4096])
+        part = np.zeros((len(sets), 4096), np.float32)
+        part[owner[a:b], column[a:b] - low] = 1
+        both += part[rest] @ part.T
+    out = []
+    for k, row in zip(rest.tolist(), both.astype(np.int64), strict=True):
+        hits = np.flatnonzero((row / (size[k] + size - row) >= SIMILAR) & (number != number[k]))
+        out += [(k, int(hits[i])) for i in np.unique(number[hits], return_index=True)[1]]
+    return out
+
+
+def _block_edges(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+    """Edges (a, b) of rows (block, fp, label, own) that come block by block."""
+    held: list[tuple] = []
+
+    def closed() -> pa.RecordBatch:
+        links = block_links(np.array([h[2] for h in held]), [np.frombuffer(h[3], "<u8") for h in held])
+        edges = {(max(held[i][1], held[j][1]), min(held[i][1], held[j][1])) for i, j in links}
+        return pa.RecordBatch.from_arrays([pa.array([e[0] for e in edges], pa.int64()), pa.array([e[1] for e in edges], pa.int64())], names=["a", "b"])
+
+    for batch in batches:
+        for row in zip(*(batch.column(c).to_pylist() for c in ("block", "fp", "label", "own")), strict=True):
+            if held and row[0] != held[0][0]:
+                yield closed()
+                held = []
+            held.append(row)
+    if held:
+        yield closed()
+
+
 def similar_sets(sketched: DataFrame) -> DataFrame:
     """Verified edges (a, b) among the sets of ``sketched``, which is kept in the shared folder."""
     spark = sketched.sparkSession
@@ -133,23 +193,34 @@ def similar_sets(sketched: DataFrame) -> DataFrame:
     rows = stage_table(spark, keyed.join(if_few(counted), "key"), "members")
     touched = stage_table(spark, rows.select("fp").distinct(), "touched")
     sets = stage_table(spark, sketched.select("fp", "own").join(if_few(touched), "fp", "left_semi").dropDuplicates(["fp"]), "own")
-    open_rows = rows.withColumn("label", F.col("fp"))
-    edges = stage_table(spark, verified(_star(open_rows, 0), sets), "similar")
-    for step in range(1, STARS + 2):
-        labels = connected_components(edges).select(F.col("node").alias("fp"), "root")
-        named = rows.join(labels, "fp", "left").select("key", "fp", "n", "members", F.coalesce("root", "fp").alias("label"))
-        # Keys whose sets all belong together by now are done, whatever their size.
-        parted = named.groupBy("key").agg(F.min("label").alias("low"), F.max("label").alias("high")).where("low <> high").select("key")
-        open_rows = stage_table(spark, named.join(parted, "key"), "open")
-        few = open_rows if step > STARS else open_rows.where(F.col("members") <= GROUP)
-        many = open_rows.where(F.col("members") > GROUP)
-        more = _pairs(few) if step in (1, STARS + 1) else None
-        if step <= STARS:
-            if many.isEmpty():
-                if more is not None:
-                    edges = edges.union(stage_table(spark, verified(more, sets), "similar"))
-                return edges
-            star = _star(many, step)
-            more = star if more is None else more.union(star).distinct()
-        edges = stage_table(spark, edges.union(verified(more, sets)).distinct(), "similar")
+    edges = stage_table(spark, verified(_first_star(rows), sets), "similar")
+    open_rows = _open(rows, edges)
+    if open_rows.isEmpty():
+        return edges
+    # Keys that share sets form blocks; a block that fits a task is compared there, whole.
+    linked = connected_components(open_rows.select(F.xxhash64("key", F.lit("key")).alias("a"), F.col("fp").alias("b")))
+    members = open_rows.select("fp", "n", "label").distinct().join(linked.withColumnRenamed("node", "fp"), "fp", "left").select(F.coalesce("root", "fp").alias("block"), "fp", "n", "label")
+    members = stage_table(spark, members, "blocks")
+    sizes = members.groupBy("block").agg(F.count("*").alias("sets"), F.sum("n").alias("shingles"))
+    fitting = stage_table(spark, sizes.where((F.col("sets") <= BLOCK_SETS) & (F.col("shingles") <= BLOCK_SHINGLES)).select("block"), "fitting")
+    whole = stage_table(spark, members.join(if_few(fitting), "block"), "whole")
+    shipped = sets.join(whole.select("block", "fp", "label"), "fp").select("block", "fp", "label", "own").repartition("block").sortWithinPartitions("block")
+    edges = edges.union(stage_table(spark, map_texts(shipped, _block_edges, "a long, b long"), "similar"))
+    rows = open_rows.drop("label").join(whole.select("fp"), "fp", "left_anti")
+    for step in range(STARS + 1):
+        open_rows = _open(rows, edges)
+        if open_rows.isEmpty():
+            return edges
+        found = stage_table(spark, verified(_next_star(open_rows, step) if step < STARS else _pairs(open_rows), sets), "similar")
+        edges = edges.union(found)
+        if step < STARS and found.isEmpty():  # nothing more to join: the pairs that are left are compared
+            return edges.union(stage_table(spark, verified(_pairs(open_rows), sets), "similar"))
     return edges
+
+
+def _open(rows: DataFrame, edges: DataFrame) -> DataFrame:
+    """The rows (key, fp, n, members) with the ``label`` of their component, of those keys whose sets don't all belong together by now."""
+    labels = connected_components(edges).select(F.col("node").alias("fp"), "root")
+    named = rows.join(labels, "fp", "left").select("key", "fp", "n", "members", F.coalesce("root", "fp").alias("label"))
+    parted = named.groupBy("key").agg(F.min("label").alias("low"), F.max("label").alias("high")).where("low <> high").select("key")
+    return stage_table(rows.sparkSession, named.join(parted, "key"), "open")

@@ -58,10 +58,25 @@ def test_members_that_miss_the_centre_are_still_linked(spark):
     assert {r.doc_id for r in corpus_pipeline.near_duplicates(spark, docs, "").collect()} == plain_kept(texts)
 
 
-@pytest.mark.parametrize("group,few", [(64, 1_000_000), (3, 0)])
-def test_stage_keeps_one_of_similar_texts(spark, copies, group, few, monkeypatch):
-    """Small and large groups, by broadcasts and by shuffles alone."""
-    monkeypatch.setattr(shingles, "GROUP", group)
+def test_blocks_in_memory_equal_all_pairs():
+    import numpy as np
+
+    rng = random.Random(9)
+    base = [rng.randrange(1 << 60) for _ in range(90)]
+    sets = [np.unique(np.array([x if rng.random() < rng.choice([0.85, 0.95]) else rng.randrange(1 << 60) for x in base], np.uint64)) for _ in range(40)]
+    labels = np.array([k % 7 if k < 12 else k for k in range(40)])
+    want = {(i, labels[j]) for i in range(40) for j in range(40) if labels[i] != labels[j] and shingles.likeness(sets[i], sets[j]) >= shingles.SIMILAR}
+    got = shingles.block_links(labels, sets)
+    largest = np.bincount(np.unique(labels, return_inverse=True)[1]).argmax()
+    rest = {i for i in range(40) if np.unique(labels, return_inverse=True)[1][i] != largest}
+    assert {(i, labels[j]) for i, j in got} == {w for w in want if w[0] in rest} and len(got) > 20
+    assert all(shingles.likeness(sets[i], sets[j]) >= shingles.SIMILAR for i, j in got)
+
+
+@pytest.mark.parametrize("block,few", [(4096, 1_000_000), (2, 0)])
+def test_stage_keeps_one_of_similar_texts(spark, copies, block, few, monkeypatch):
+    """Blocks within a task and beyond it, by broadcasts and by shuffles alone."""
+    monkeypatch.setattr(shingles, "BLOCK_SETS", block)
     monkeypatch.setattr(common, "FEW", few)
     monkeypatch.setattr(op10, "FEW", few)
     docs = spark.createDataFrame(list(copies.items()), "doc_id long, text string").repartition(3)
