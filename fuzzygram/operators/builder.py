@@ -10,6 +10,7 @@ from __future__ import annotations
 import random
 import time
 from collections.abc import Iterator
+from concurrent.futures import ThreadPoolExecutor
 from dataclasses import dataclass
 from functools import cached_property, reduce
 
@@ -281,11 +282,12 @@ def choose_q_min(strings: DataFrame, w1: DataFrame, w2: DataFrame, candidates: I
     """Build for each q_min, measure the second workload (list entries and candidates unless told otherwise), keep the cheapest."""
     from fuzzygram.operators.metrics import query_cost
 
-    measure = measure or query_cost
+    measure, candidates = measure or query_cost, list(candidates)
+    with ThreadPoolExecutor(min(6, max(1, len(candidates)))) as pool:  # a build is one task; several go side by side
+        built = {q: pool.submit(build, strings, w1, q, ratio, **options) for q in candidates}
     found = {}
     for q_min in candidates:
-        built = build(strings, w1, q_min, ratio, **options)
-        made = indexes.build(strings, built.dictionary).cached()
+        made = indexes.build(strings, built[q_min].result().dictionary).cached()
         found[q_min] = measure(made, w2)
         made.dropped()
     return min(found, key=lambda q: (found[q], q)), found

@@ -8,6 +8,7 @@ from __future__ import annotations
 
 import time
 from collections.abc import Iterable
+from concurrent.futures import ThreadPoolExecutor
 
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
@@ -140,25 +141,32 @@ def time_vs_enlarged(spark, sf, collection: str = "names", copies: Iterable[int]
     return labs[-1].done([r for lab in labs for r in _times(lab, "time_vs_enlarged", ks)])
 
 
-def _accuracy(lab: Lab, experiment: str, ratio: float, w1: int, judge: builder.BuildResult) -> list[tuple]:
-    estimated = lab.build(ratio, w1)
-    return [lab.row(experiment, "estimate", "accuracy_pct", metrics.decision_accuracy(estimated.trace, judge.trace), ratio=ratio, w1=w1), lab.row(experiment, "estimate", "evaluated", len(estimated.trace), ratio=ratio, w1=w1)]
+def _together(calls: list, most: int = 6) -> list:
+    """Results of several builds, each a task of its own, that run side by side; not for builds whose time is measured."""
+    with ThreadPoolExecutor(most) as pool:
+        return [f.result() for f in [pool.submit(call) for call in calls]]
+
+
+def _accuracy(lab: Lab, experiment: str, settings: list[tuple[float, int]]) -> DataFrame:
+    """Decisions of the estimate for (ratio, queries) against brute force with the largest of both."""
+    judged = max(r for r, _ in settings), max(w for _, w in settings)
+    judge, *estimated = _together([lambda: lab.build(*judged, evaluator="brute").trace, *(lambda s=s: lab.build(*s).trace for s in settings)])
+    rows = []
+    for (ratio, w1), trace in zip(settings, estimated, strict=True):
+        rows += [lab.row(experiment, "estimate", "accuracy_pct", metrics.decision_accuracy(trace, judge), ratio=ratio, w1=w1), lab.row(experiment, "estimate", "evaluated", len(trace), ratio=ratio, w1=w1)]
+    return lab.done(rows)
 
 
 def accuracy_vs_sample(spark, sf, collection: str = "names", ratios: Iterable[float] = (0.02, 0.05, 0.1, 0.2)) -> DataFrame:
     """Share of decisions that agree with brute force, by sample ratio."""
     lab = Lab(spark, sf, collection)
-    ratios = lab.ratios(ratios)
-    judge = lab.build(max(ratios), 100, evaluator="brute")
-    return lab.done([r for ratio in ratios for r in _accuracy(lab, "accuracy_vs_sample", ratio, 100, judge)])
+    return _accuracy(lab, "accuracy_vs_sample", [(ratio, 100) for ratio in lab.ratios(ratios)])
 
 
 def accuracy_vs_workload(spark, sf, collection: str = "names", sizes: Iterable[int] = (50, 100, 200, 400)) -> DataFrame:
     """The same by workload size."""
     lab = Lab(spark, sf, collection)
-    ratio = lab.ratios([0.1])[0]
-    judge = lab.build(ratio, max(sizes), evaluator="brute")
-    return lab.done([r for w1 in sizes for r in _accuracy(lab, "accuracy_vs_workload", ratio, w1, judge)])
+    return _accuracy(lab, "accuracy_vs_workload", [(lab.ratios([0.1])[0], w1) for w1 in sizes])
 
 
 def brute_trace(spark, sf, collection: str = "names") -> DataFrame:
@@ -170,13 +178,17 @@ def brute_trace(spark, sf, collection: str = "names") -> DataFrame:
 def quality_vs_sample(spark, sf, collection: str = "names", ratios: Iterable[float] = (0.02, 0.1, 0.3)) -> DataFrame:
     """Query measures by sample ratio."""
     lab = Lab(spark, sf, collection)
-    return lab.done([r for ratio in lab.ratios(ratios) for r in lab.measures("quality_vs_sample", "cost_guided", lab.build(ratio).dictionary, ratio=ratio)])
+    asked = lab.ratios(ratios)
+    built = _together([lambda ratio=ratio: lab.build(ratio).dictionary for ratio in asked])
+    return lab.done([r for ratio, d in zip(asked, built, strict=True) for r in lab.measures("quality_vs_sample", "cost_guided", d, ratio=ratio)])
 
 
 def quality_vs_workload(spark, sf, collection: str = "names", sizes: Iterable[int] = (50, 100, 200)) -> DataFrame:
     """Query measures by workload size."""
     lab = Lab(spark, sf, collection)
-    return lab.done([r for w1 in sizes for r in lab.measures("quality_vs_workload", "cost_guided", lab.build(lab.ratios([0.1])[0], w1).dictionary, w1=w1)])
+    asked = list(sizes)
+    built = _together([lambda w1=w1: lab.build(lab.ratios([0.1])[0], w1).dictionary for w1 in asked])
+    return lab.done([r for w1, d in zip(asked, built, strict=True) for r in lab.measures("quality_vs_workload", "cost_guided", d, w1=w1)])
 
 
 def _build_times(lab: Lab, experiment: str, ratio: float, w1: int) -> list[tuple]:
