@@ -32,9 +32,9 @@ from .common import collector_paused, map_texts, shared_value, slices, stage_tab
 
 #: Words in the compiled lexicon, and cached pieces in a worker process (either bounds memory only; results don't depend on them).
 LEXICON_WORDS = 40_000
-PIECE_CACHE, WORD_CACHE = 150_000, 100_000
+PIECE_CACHE, WORD_CACHE = 100_000, 60_000
 #: Bytes of text that are encoded together; longest piece that the counts for the lexicon look at (its words have 48 characters at most).
-TEXT_BYTES, LONGEST_PIECE = 3 << 20, 64
+TEXT_BYTES, LONGEST_PIECE = 2 << 20, 64
 
 # Fixed value: the characters that the tokenizers library takes for white space in its split pattern.
 WHITE = r"\t\n\x0b\x0c\r \x85\xa0  -     　"

@@ -355,7 +355,7 @@ def test_latent_space_is_truncated(spark):
         np.add.at(plain[k], op9.bucket(np.array(words, np.uint64)), 1)
     plain /= np.linalg.norm(plain, axis=1, keepdims=True)
     _, rows, latent, _ = detector.scales[0]
-    assert not np.allclose(latent.T @ latent, plain[rows] @ plain[rows].T, atol=0.05)
+    assert not np.allclose(latent @ latent.T, plain[rows] @ plain[rows].T, atol=0.05)
 
 
 def test_leaks_are_found_and_clean_texts_are_not(spark, no_docs):
