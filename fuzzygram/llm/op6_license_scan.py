@@ -4,7 +4,8 @@ A text is its lower-case runs of letters and digits, whatever its lines. A templ
 that many words whose starts are a quarter of the scale apart (one word for short ones). Terms are words and pairs of neighbours; a window's cosine is the sum of shared products over both norms.
 
 Retrieval is by the templates' terms, rarest first, and loses nothing: a window that reaches the least cosine with a template holds words with that squared share of the template's weight,
-among them one of its ``anchors``. Texts without any anchor are never split further; (text, template) and then (window, template) pairs whose words weigh too little drop out.
+among them one of its ``anchors``. Texts without any anchor, and texts whose words weigh too little in every template, are left where they are; so are (text, template) and then
+(window, template) pairs.
 
 A file decides for its directory if it has a licence and its name says so, or a matching window (but for a mere tag) holds half of its words, or it begins with a licence's title. Files
 without a licence take the one of the nearest ancestor directory with a deciding file.
@@ -29,7 +30,7 @@ from functools import cache
 from pyspark.sql import Column, DataFrame, SparkSession
 from pyspark.sql import functions as F
 
-from .common import stage_table, table
+from .common import if_few, stage_table, table
 
 # Texts by which public licences are named or given in files.
 MIT = (
@@ -170,6 +171,23 @@ def text_words(text: Column) -> Column:
     return F.filter(F.split(F.regexp_replace(F.lower(text), "[^a-z0-9]+", " "), " "), lambda w: w != "")
 
 
+def able_words(words: Column, templates=TEMPLATES) -> Column:
+    """The words of a text if they can hold any template at all, else null; by anchors first, then by what the text's words weigh in each template, with all common words taken for granted."""
+    weights = template_weights(templates)[0]
+    masses = [word_masses(own) for *_, own in weights]
+    keys = sorted({w for *_, own in weights for w in anchors(own)})
+    known = sorted({w for own in masses for w in own if w not in COMMON})
+    rows = F.array(*(F.struct(F.lit(sum(m for w, m in own.items() if w in COMMON)).alias("given"), F.array(*(F.struct(F.lit(w).alias("word"), F.lit(m).alias("mass")) for w, m in own.items() if w not in COMMON)).alias("words")) for own in masses))
+    gated = F.filter(F.array(words), lambda w: F.exists(w, lambda x: x.isin(*keys)))
+    met = F.transform(gated, lambda w: F.struct(w.alias("words"), F.array_distinct(F.filter(w, lambda x: x.isin(*known))).alias("hits")))
+
+    def holds(x: Column) -> Column:
+        weigh = lambda t: F.aggregate(F.filter(t["words"], lambda w: F.array_contains(x["hits"], w["word"])), t["given"], lambda a, w: a + w["mass"])
+        return F.exists(rows, lambda t: weigh(t) >= LEAST_COSINE**2 - 1e-9)
+
+    return F.get(F.filter(met, holds), F.lit(0))["words"]
+
+
 def window_scores(texts: DataFrame, templates=TEMPLATES) -> DataFrame:
     """(key, at, size, licence, kind, cosine, n_words): every window with its best template, if that is near enough; ``texts`` has (key, words)."""
     spark = texts.sparkSession
@@ -180,21 +198,21 @@ def window_scores(texts: DataFrame, templates=TEMPLATES) -> DataFrame:
     present = texts.select("key", F.explode(F.array_distinct("words")).alias("word")).join(known, "word")
     able = stage_table(spark, present.groupBy("key", "template").agg(F.sum("mass").alias("mass")).where(F.col("mass") >= least).select("key", "template"), "able")
     # Which windows: the words of such templates, each in all windows that cover it.
-    spots = texts.join(able.select("key").distinct(), "key", "left_semi").select("key", F.posexplode("words").alias("pos", "word")).join(known, "word").join(able, ["key", "template"])
+    spots = texts.select("key", F.posexplode("words").alias("pos", "word")).join(known, "word").join(if_few(able), ["key", "template"])
     low = F.ceil(F.greatest(F.col("pos") - F.col("scale") + 1, F.lit(0)) / F.col("step")).cast("int") * F.col("step")
     high = F.floor(F.col("pos") / F.col("step")).cast("int") * F.col("step")
     covering = spots.select("key", "template", "scale", "word", "mass", F.explode(F.sequence(low, high, F.col("step"))).alias("at")).distinct()
-    windows = covering.groupBy("key", "template", "scale", "at").agg(F.sum("mass").alias("mass")).where(F.col("mass") >= least).select("key", "scale", "at").distinct()
-    cut = windows.join(texts, "key").select("key", "at", "scale", F.size("words").alias("n_words"), F.slice("words", F.col("at") + 1, F.col("scale")).alias("w"))
+    windows = stage_table(spark, covering.groupBy("key", "template", "scale", "at").agg(F.sum("mass").alias("mass")).where(F.col("mass") >= least).select("key", "scale", "at").distinct(), "windows")
+    cut = texts.join(if_few(windows), "key").select("key", "at", "scale", F.size("words").alias("n_words"), F.slice("words", F.col("at") + 1, F.col("scale")).alias("w"))
     pairs = F.zip_with(F.slice("w", 1, F.greatest(F.size("w") - 1, F.lit(0))), F.slice("w", 2, F.size("w")), lambda a, b: F.concat_ws(" ", a, b))
-    terms = cut.select("key", "at", "scale", "n_words", F.size("w").alias("size"), F.explode(F.concat("w", pairs)).alias("term"))
-    counted = terms.groupBy("key", "at", "scale", "term").agg(F.count("*").alias("tf"), F.max("size").alias("size"), F.max("n_words").alias("n_words"))
+    terms = cut.select("key", "at", "scale", "n_words", F.explode(F.concat("w", pairs)).alias("term"))
+    counted = terms.groupBy("key", "at", "scale", "term").agg(F.count("*").alias("tf"), F.max("n_words").alias("n_words"))
     frequency = F.broadcast(spark.createDataFrame(list(idf.items()), "term string, idf double"))
     products = F.broadcast(spark.createDataFrame([(t, k, scale, name, kind, w) for k, (name, kind, scale, own) in enumerate(weights) for t, w in own.items()], "term string, template int, scale int, licence string, kind string, w double"))
     weighted = counted.join(frequency, "term", "left").withColumn("x", (1 + F.log("tf")) * F.coalesce("idf", F.lit(foreign)))
     dots = weighted.join(products, ["term", "scale"]).groupBy("key", "at", "scale", "template", "licence", "kind").agg(F.sum(F.col("x") * F.col("w")).alias("dot"))
-    norms = weighted.groupBy("key", "at", "scale").agg(F.sqrt(F.sum(F.col("x") * F.col("x"))).alias("norm"), F.max("size").alias("size"), F.max("n_words").alias("n_words"))
-    scored = dots.join(norms, ["key", "at", "scale"]).withColumn("cosine", F.round(F.col("dot") / F.col("norm"), 9))
+    norms = weighted.groupBy("key", "at", "scale").agg(F.sqrt(F.sum(F.col("x") * F.col("x"))).alias("norm"), F.max("n_words").alias("n_words"))
+    scored = dots.join(norms, ["key", "at", "scale"]).withColumn("cosine", F.round(F.col("dot") / F.col("norm"), 9)).withColumn("size", F.least(F.col("scale"), F.col("n_words") - F.col("at")))
     return scored.where(F.col("cosine") >= F.when(F.col("kind") == "tag", F.lit(EXACT)).otherwise(F.lit(LEAST_COSINE))).select("key", "at", "size", "licence", "kind", "cosine", "n_words")
 
 
@@ -221,13 +239,17 @@ def upward(directory: Column) -> Column:
 def scan_licences(files: DataFrame, templates=TEMPLATES) -> DataFrame:
     """(file, path, licence, cosine, origin, directory): origin is own, inherited or none; ``files`` has (file, path, text)."""
     spark = files.sparkSession
-    keys = sorted({w for _, _, _, own in template_weights(templates)[0] for w in anchors(own)})
-    # The words of a text stay with it only if there is an anchor among them; the others are never looked at again.
-    gated = files.select("file", "path", "text", F.get(F.filter(F.array(text_words(F.col("text"))), lambda w: F.exists(w, lambda x: x.isin(*keys))), F.lit(0)).alias("words"))
-    keyed = gated.select("file", "path", "words", F.when(F.col("words").isNotNull(), F.md5(F.concat_ws("\n", F.to_json(F.struct("file", "path")), "text"))).alias("key"))
+    # The words of a text stay with it only if it may hold a template; the others are never looked at again.
+    gated = files.select("file", "path", "text", able_words(text_words(F.col("text")), templates).alias("words"))
+    keyed = gated.select("file", "path", "words", F.when(F.col("words").isNotNull(), F.unhex(F.md5(F.concat_ws("\n", F.to_json(F.struct("file", "path")), "text")))).alias("key"))
     rows = stage_table(spark, keyed, "files")
     asked = rows.where("key is not null")
-    scored = stage_table(spark, text_scores(asked.select("key", "words").dropDuplicates(["key"]), templates), "licences")
+    # Equal rows are scored once; where there are none, no text moves.
+    twice = stage_table(spark, asked.groupBy("key").agg(F.count("*").alias("n")).where("n > 1").select("key"), "twice")
+    texts = asked.select("key", "words")
+    if not twice.isEmpty():
+        texts = texts.join(if_few(twice), "key", "left_anti").union(texts.join(if_few(twice), "key", "left_semi").dropDuplicates(["key"]))
+    scored = stage_table(spark, text_scores(texts, templates), "licences")
     nothing = rows.where("key is null").select("file", "path", F.lit(None).cast("string").alias("licence"), F.lit(None).cast("double").alias("cosine"), F.lit(None).cast("boolean").alias("whole"))
     own = asked.join(scored, "key", "left").select("file", "path", "licence", "cosine", "whole").union(nothing).withColumn("home", parent(F.col("path")))
     deciding = own.where(F.col("licence").isNotNull() & F.col("home").isNotNull()).where(F.col("whole") | F.regexp_extract("path", "([^/]*)$", 1).rlike(LICENCE_NAME))
