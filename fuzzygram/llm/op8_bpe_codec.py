@@ -32,9 +32,11 @@ from .common import collector_paused, map_texts, shared_value, slices, stage_tab
 
 #: Words in the compiled lexicon, and cached pieces in a worker process (either bounds memory only; results don't depend on them).
 LEXICON_WORDS = 40_000
-PIECE_CACHE, WORD_CACHE = 100_000, 60_000
+PIECE_CACHE, WORD_CACHE = 600_000, 100_000
+#: Cached pieces where a worker must leave room for other stages, and bytes of text that are encoded together there.
+SMALL_CACHE, SMALL_BYTES = 100_000, 2 << 20
 #: Bytes of text that are encoded together; longest piece that the counts for the lexicon look at (its words have 48 characters at most).
-TEXT_BYTES, LONGEST_PIECE = 2 << 20, 64
+TEXT_BYTES, LONGEST_PIECE = 3 << 20, 64
 
 # Fixed value: the characters that the tokenizers library takes for white space in its split pattern.
 WHITE = r"\t\n\x0b\x0c\r \x85\xa0  -     　"
@@ -157,7 +159,7 @@ class ByteTable:
 class ByteBpe:
     """A byte-level BPE read from a tokenizers file: exact encoding of any text, exact decoding of any ids."""
 
-    def __init__(self, path: str, lexicon: bytes | None = None):
+    def __init__(self, path: str, lexicon: bytes | None = None, pieces: int = PIECE_CACHE):
         import regex
 
         with open(path, encoding="utf-8") as f:
@@ -184,7 +186,7 @@ class ByteBpe:
         self._words = regex.compile(SPLIT).findall
         self._lexicon = Transducer(lexicon) if lexicon else None
         self._seen: dict[str, list[int]] = {}
-        self._pieces = PieceEncoder(self._many, PIECE_CACHE)
+        self._pieces = PieceEncoder(self._many, pieces)
 
     def merge(self, word: str) -> list[int]:
         """Ids of one pre-token by merging the best-ranked pair, leftmost first, until none is left."""
@@ -422,15 +424,15 @@ def build_lexicon(docs: DataFrame, path: str, top: int = LEXICON_WORDS, text_col
     return Transducer.compile((w.encode(), bpe.merge(w)) for w in frequent_words(docs, top, text_col))
 
 
-_CODECS: dict[tuple[str, int], ByteBpe] = {}
+_CODECS: dict[tuple[str, int, int], ByteBpe] = {}
 
 
-def codec(path: str, lexicon) -> ByteBpe:
+def codec(path: str, lexicon, pieces: int = PIECE_CACHE) -> ByteBpe:
     """The codec of this process; ``lexicon`` is a broadcast of the compiled words."""
-    key = (path, lexicon.id if hasattr(lexicon, "id") else id(lexicon))
+    key = (path, lexicon.id if hasattr(lexicon, "id") else id(lexicon), pieces)
     if key not in _CODECS:
         _CODECS.clear()
-        _CODECS[key] = ByteBpe(path, lexicon.value)
+        _CODECS[key] = ByteBpe(path, lexicon.value, pieces)
     return _CODECS[key]
 
 
@@ -455,13 +457,13 @@ def encode_documents(docs: DataFrame, path: str, lexicon: bytes, id_col: str = "
 def codec_digests(docs: DataFrame, path: str, lexicon: bytes, id_col: str = "doc_id", text_col: str = "text", keep: tuple[str, ...] = (), stay: bool = True) -> DataFrame:
     """Encode, then decode those ids: (id, n_tokens, ids_sha256, decoded_sha256), and the named other columns as they were.
 
-    Without ``stay`` a task drops its codec at its end, which costs time and frees the worker's memory for other stages.
+    Without ``stay`` caches are small and a task drops its codec at its end, which costs time and frees the worker's memory for other stages.
     """
     shared = shared_value(docs.sparkSession, lexicon)
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
-        own = codec(path, shared)
-        for batch in slices(batches, "text", TEXT_BYTES):
+        own = codec(path, shared, PIECE_CACHE if stay else SMALL_CACHE)
+        for batch in slices(batches, "text", TEXT_BYTES if stay else SMALL_BYTES):
             with collector_paused():
                 n, ids_sha, text_sha = own.digests([t or "" for t in batch.column("text").to_pylist()])
             yield pa.RecordBatch.from_arrays([batch.column(k) for k in ("id", *(f"keep{i}" for i in range(len(keep))))] + [pa.array(n, pa.int64()), pa.array(ids_sha), pa.array(text_sha)], names=[id_col, *keep, "n_tokens", "ids_sha256", "decoded_sha256"])
