@@ -10,6 +10,7 @@ import pytest
 
 _tokenizer_assets = pytest.importorskip("fuzzygram._tokenizer_assets")
 
+from fuzzygram.llm import common  # noqa: E402
 from fuzzygram.llm import op2_wavelet_store as op2  # noqa: E402
 from fuzzygram.llm import op4_token_counts as op4  # noqa: E402
 from fuzzygram.llm import op8_bpe_codec as op8  # noqa: E402
@@ -162,3 +163,12 @@ def test_wavelet_files_hold_every_document(spark, odd_docs, no_docs, library, tm
         assert (r.start, r.n_tokens) == (at, len(ids)) and r.ids_crc32 == zlib.crc32(np.array(ids, "<u4").tobytes())
         at += len(ids)
     assert op2.read_shards(spark, op2.write_shards(no_docs, BPE, str(tmp_path / "none"))).count() == 0
+
+
+def test_release_shrinks_the_heaps(spark):
+    """A full collection wherever tasks run; with a local master that is this virtual machine."""
+    beans = spark._jvm.java.lang.management.ManagementFactory.getGarbageCollectorMXBeans()
+    full = lambda: sum(b.getCollectionCount() for b in beans if "Old" in b.getName() or "MarkSweep" in b.getName())
+    before = full()
+    common.release(spark)
+    assert full() > before
