@@ -172,3 +172,16 @@ def test_release_shrinks_the_heaps(spark):
     before = full()
     common.release(spark)
     assert full() > before
+
+
+def test_piece_cache_marks_distinct_pieces():
+    """Marking looks at a batch's distinct pieces, keeps those of the last batches, and changes no result."""
+    from fuzzygram.llm.chunks import PieceEncoder
+
+    calls = []
+    own = PieceEncoder(lambda pieces: calls.append(len(pieces)) or [p.encode() for p in pieces], 12)
+    texts = [" ".join(["a", *["bb", "cc", "dd" * 40] * 50, f"n{i}"]) for i in range(30)]
+    assert [own.encode([t])[0] for t in texts] == [t.encode() for t in texts]
+    assert {"bb", "cc"} <= set(own._kept) and len(own._kept) <= 12 + 2 * PieceEncoder.MARKING and max(calls[1:]) == 3
+    own._tidy({"x", "y" * 100})
+    assert "x" in own._marked and "y" * 100 not in own._marked
