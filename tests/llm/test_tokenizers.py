@@ -183,5 +183,6 @@ def test_piece_cache_marks_distinct_pieces():
     texts = [" ".join(["a", *["bb", "cc", "dd" * 40] * 50, f"n{i}"]) for i in range(30)]
     assert [own.encode([t])[0] for t in texts] == [t.encode() for t in texts]
     assert {"bb", "cc"} <= set(own._kept) and len(own._kept) <= 12 + 2 * PieceEncoder.MARKING and max(calls[1:]) == 3
+    own = PieceEncoder(lambda pieces: [p.encode() for p in pieces], 12)
     own._tidy({"x", "y" * 100})
     assert "x" in own._marked and "y" * 100 not in own._marked
