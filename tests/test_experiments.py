@@ -54,3 +54,25 @@ def test_bounds_behave_as_published(spark):
     """The tighter bound never has a lower threshold, and thresholds fall with k."""
     rows = {(r.k, r.method): r.value for r in x.bound_tightness(spark, SF.replace("0.01", "0.001"), ks=(1, 2, 3)).collect()}
     assert all(rows[k, "dp"] >= rows[k, "topk"] for k in (1, 2, 3)) and rows[1, "dp"] > rows[2, "dp"] > rows[3, "dp"]
+
+
+@pytest.mark.parametrize("name", ["accuracy_vs_workload", "build_vs_workload", "build_vs_sample"])
+def test_traces_stay_tables(spark, monkeypatch, name):
+    """A row for each tried gram would fill the driver: experiments count and compare decisions without receiving them."""
+    from fuzzygram.operators.builder import BuildResult
+
+    monkeypatch.setattr(BuildResult, "trace", property(lambda self: pytest.fail("the trace came to the driver")))
+    rows = x.EXPERIMENTS[f"x_{name}"](spark, SF.replace("0.01", "0.001")).collect()
+    assert len(rows) in (8, 12) and all(r.value > 0 for r in rows if r.metric == "evaluated")
+
+
+def test_tables_agree_as_frames_do(spark):
+    import pandas as pd
+
+    from fuzzygram.operators import metrics
+
+    a = pd.DataFrame({"g": ["abc", "abd", "x", "y", "z"], "accepted": [True, False, True, True, True]})
+    b = pd.DataFrame({"g": ["abc", "abd", "x", "w"], "accepted": [True, True, False, True]})
+    tables = [spark.createDataFrame(t, "g string, accepted boolean") for t in (a, b)]
+    assert metrics.decision_agreement(*tables) == metrics.decision_accuracy(a, b)
+    assert metrics.decision_agreement(tables[0].where("false"), tables[1]) == metrics.decision_accuracy(a[:0], b) == 100.0
